@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from chainrelay.llm import decontaminate, mixing, simhash
+from chainrelay.llm import decontaminate, mixing, simhash, substrings
 
 
 def queries() -> dict:
     return {
+        "op2_substrings": substrings.op2_substrings,
         "op5_simhash": simhash.op5_simhash,
         "op6_decontaminate": decontaminate.op6_decontaminate,
         "op9_mix": mixing.op9_mix,
@@ -14,4 +15,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_decontaminate": decontaminate.OP6_SQL, "op9_mix": mixing.mixing_sql()}
+    return {"op2_substrings": substrings.OP2_SQL, "op6_decontaminate": decontaminate.OP6_SQL, "op9_mix": mixing.mixing_sql()}
