@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from chainrelay.llm import decontaminate, mixing, simhash, substrings
+from chainrelay.llm import decontaminate, mixing, simhash, substrings, topk, warc
 
 
 def queries() -> dict:
     return {
         "op2_substrings": substrings.op2_substrings,
+        "op4_topk": topk.op4_topk,
         "op5_simhash": simhash.op5_simhash,
         "op6_decontaminate": decontaminate.op6_decontaminate,
+        "op7_warc": warc.op7_warc,
         "op9_mix": mixing.op9_mix,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_substrings": substrings.OP2_SQL, "op6_decontaminate": decontaminate.OP6_SQL, "op9_mix": mixing.mixing_sql()}
+    return {"op2_substrings": substrings.OP2_SQL, "op4_topk": topk.OP4_SQL, "op6_decontaminate": decontaminate.OP6_SQL, "op7_warc": warc.OP7_SQL, "op9_mix": mixing.mixing_sql()}
