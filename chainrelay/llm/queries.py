@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from chainrelay.llm import decontaminate, mixing, simhash, substrings, topk, warc
+from chainrelay.llm import decontaminate, licences, mixing, simhash, substrings, topk, warc
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op5_simhash": simhash.op5_simhash,
         "op6_decontaminate": decontaminate.op6_decontaminate,
         "op7_warc": warc.op7_warc,
+        "op8_licences": licences.op8_licences,
         "op9_mix": mixing.op9_mix,
     }
 
