@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from chainrelay.llm import decontaminate, licences, mixing, simhash, substrings, topk, warc
+from chainrelay.llm import decontaminate, licences, mixing, pii, simhash, substrings, topk, warc
 
 
 def queries() -> dict:
@@ -14,6 +14,7 @@ def queries() -> dict:
         "op7_warc": warc.op7_warc,
         "op8_licences": licences.op8_licences,
         "op9_mix": mixing.op9_mix,
+        "op10_pii": pii.op10_pii,
     }
 
 
