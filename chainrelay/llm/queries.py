@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from chainrelay.llm import decontaminate, licences, mixing, pii, simhash, substrings, topk, toxicity, warc
+from chainrelay.llm import decontaminate, licences, lines, mixing, pii, simhash, substrings, topk, toxicity, warc
 
 
 def queries() -> dict:
     return {
         "op1_toxicity": toxicity.op1_toxicity,
         "op2_substrings": substrings.op2_substrings,
+        "op3_lines": lines.op3_lines,
         "op4_topk": topk.op4_topk,
         "op5_simhash": simhash.op5_simhash,
         "op6_decontaminate": decontaminate.op6_decontaminate,
