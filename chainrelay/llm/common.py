@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
+from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -26,9 +29,16 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def checkpointed(df: DataFrame) -> DataFrame:
-    """The same rows with their lineage cut; the copy is in the shared checkpoint folder."""
+    """The same rows with their lineage cut; the copy is in the shared checkpoint folder.
+
+    Shuffle files of plans that nothing refers to any more go when the driver's garbage is collected, so that is asked for here: else
+    they stay on the executors' disks until its heap happens to fill.
+    """
     shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    out = df.checkpoint(eager=True)
+    gc.collect()
+    df.sparkSession.sparkContext._jvm.System.gc()
+    return out
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -42,6 +52,37 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
+#: Bits of a residue filter, 16 MB whatever the number of values. Where it is full it spares no work, but nothing is lost by it.
+FILTER_BITS = 1 << 27
+
+
+def _filter_parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    parts: dict[int, np.ndarray] = {}
+    for batch in batches:
+        slot = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64) & np.uint64(FILTER_BITS - 1)
+        part_of = slot >> np.uint64(16)
+        for part in np.unique(part_of).tolist():
+            held = parts.setdefault(part, np.zeros(1 << 16, bool))
+            held[(slot[part_of == part] & np.uint64(0xFFFF)).astype(np.int64)] = True
+    yield pa.RecordBatch.from_arrays([pa.array(list(parts), pa.int32()), pa.array([np.packbits(x).tobytes() for x in parts.values()], pa.binary())], names=["part", "bits"])
+
+
+def residue_filter(values: DataFrame) -> np.ndarray:
+    """One bit for each residue modulo FILTER_BITS that occurs among the values of a one-column frame of hashes (long)."""
+    name = values.columns[0]
+    part = F.shiftrightunsigned(F.col(name).bitwiseAND(F.lit(FILTER_BITS - 1)), 16).cast("int")
+    out = np.zeros(FILTER_BITS // 8, np.uint8)
+    for i, bits in values.repartition(part).mapInArrow(_filter_parts, "part int, bits binary").collect():
+        out[i << 13 : (i + 1) << 13] |= np.frombuffer(bits, np.uint8)
+    return out
+
+
+def may_hold(bits: np.ndarray, values: np.ndarray) -> np.ndarray:
+    """Which of the values (any 64-bit integers) have their bit set."""
+    slot = values.astype(np.int64) & (FILTER_BITS - 1)
+    return (bits[slot >> 3] >> (7 - (slot & 7)).astype(np.uint8)) & 1 > 0
+
+
 def connected_components(edges: DataFrame) -> DataFrame:
     """(a long, b long) links -> (node, root): root is the smallest node that node reaches.
 

@@ -1,7 +1,7 @@
 """Substring dedup by seed and extend: every word in a run of 35 words that also starts elsewhere goes.
 
 Seeds: of every 24 neighbouring 12-word hashes the least is an anchor, so equal runs of 35 words have an equal anchor at an
-equal place. Documents meet on anchors that occur more than once. Extension: each such anchor is grown both ways over the
+equal place. Documents meet on anchors that occur more than once; a filter of fixed size spares the others. Extension: each such anchor is grown both ways over the
 runs that it anchors, at most 24 of them; equal anchors with equal whole surroundings are settled as one class, and only
 where an anchor has several surroundings are its runs compared one by one, a row for each distinct surrounding. So a group of g
 copies costs g rows and not g^2 pairs. Overlapping runs that stay are the maximal repeats.
@@ -20,8 +20,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from chainrelay.llm.common import checkpointed, mix64
+from chainrelay.llm.common import checkpointed, may_hold, mix64, residue_filter
 
 RUN = 35
 GRAM = 12
@@ -122,42 +123,44 @@ def _anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             runs = Runs(texts)
             if len(runs.anchor):
                 text = runs.text_of[runs.anchor]
+                keys = np.array([int.from_bytes(hashlib.md5(t, usedforsecurity=False).digest()[:8], "little") for t in texts], np.uint64)
+                occurs = mix64(keys[text] + (runs.anchor - runs.bounds[text]).astype(np.uint64) * _U(_P))
+                yield pa.RecordBatch.from_arrays([pa.array(runs.hash.view(np.int64)), pa.array(occurs.view(np.int64))], names=["h", "occurs"])
+
+
+def _extended(held):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = held.value
+        for batch in batches:
+            for (texts,) in _chunks(batch.column("text")):
+                runs = Runs(texts)
+                if not len(runs.anchor):
+                    continue
+                on = may_hold(bits, runs.hash)
+                anchor, first, last = runs.anchor[on], runs.first[on], runs.last[on]
+                if not len(anchor):
+                    continue
+                text, count = runs.text_of[anchor], last - first + 1
+                shape = ((anchor - first) << 8 | count).astype(np.uint64)
+                around = mix64(runs.run_hash(first, count + RUN - 1) + shape * _U(_P))
+                each = np.repeat(first, count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+                lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(count))).astype(np.int32)), pa.array(runs.run_hash(each).view(np.int64)))
                 keys = [hashlib.md5(t, usedforsecurity=False).digest() for t in texts]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(runs.hash.view(np.int64)), pa.array(keys, pa.binary()).take(pa.array(text)), pa.array((runs.anchor - runs.bounds[text]).astype(np.int32))], names=["h", "d", "at"]
+                    [pa.array(runs.hash[on].view(np.int64)), pa.array(around.view(np.int64)), pa.array(keys, pa.binary()).take(pa.array(text)), pa.array((first - runs.bounds[text]).astype(np.int32)), lists],
+                    names=["h", "c", "d", "lo", "runs"],
                 )
 
-
-def _extended(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for texts, keys, places in _chunks(batch.column("text"), batch.column("d"), batch.column("places")):
-            runs = Runs(texts)
-            if not len(runs.anchor):
-                continue
-            text = runs.text_of[runs.anchor]
-            sought = np.concatenate([runs.bounds[i] + np.array(p, np.int64) for i, p in enumerate(places)])
-            on = np.isin(runs.anchor, sought)
-            text, anchor, first, last = text[on], runs.anchor[on], runs.first[on], runs.last[on]
-            if not len(text):
-                continue
-            count = last - first + 1
-            shape = ((anchor - first) << 8 | count).astype(np.uint64)
-            around = mix64(runs.run_hash(first, count + RUN - 1) + shape * _U(_P))
-            each = np.repeat(first, count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
-            lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(count))).astype(np.int32)), pa.array(runs.run_hash(each).view(np.int64)))
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(runs.hash[on].view(np.int64)), pa.array(around.view(np.int64)), pa.array(keys, pa.binary()).take(pa.array(text)), pa.array((first - runs.bounds[text]).astype(np.int32)), lists],
-                names=["h", "c", "d", "lo", "runs"],
-            )
+    return run
 
 
 def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        keys, n_words, n_gone, digests, kept_texts = [], [], [], [], []
-        for d, text, copies, marks in zip(*(batch.column(c) for c in ("d", "text", "copies", "marks")), strict=True):
-            words = text.as_py().encode().split()  # bytes: the six ASCII white-space characters only
+        n_words, n_gone, digests, kept_texts = [], [], [], []
+        for text, copies, marks in zip(*(batch.column(c) for c in ("text", "copies", "marks")), strict=True):
+            words = (text.as_py() or "").encode().split()  # bytes: the six ASCII white-space characters only
             gone = np.zeros(len(words) + 1, dtype=np.int64)
-            if copies.as_py() > 1 and len(words) >= RUN:
+            if (copies.as_py() or 1) > 1 and len(words) >= RUN:
                 gone[0] = 1
             else:
                 for m in marks.as_py() or ():
@@ -168,23 +171,23 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             cover = np.cumsum(gone)[:-1] > 0
             kept = [w for w, g in zip(words, cover.tolist(), strict=True) if not g] if cover.any() else words
             out = b" ".join(kept)
-            keys.append(d.as_py())
             n_words.append(len(words))
             n_gone.append(len(words) - len(kept))
             digests.append(hashlib.sha256(out).hexdigest())
             kept_texts.append(out.decode())
-        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.array(n_words, pa.int64()), pa.array(n_gone, pa.int64()), pa.array(digests, pa.string()), pa.array(kept_texts, pa.string())], names=["d", "n_words", "n_removed", "kept_sha256", "kept"])
+        own = [n for n in batch.schema.names if n not in ("copies", "marks")]
+        cols = [pa.array(n_words, pa.int64()), pa.array(n_gone, pa.int64()), pa.array(digests, pa.string()), pa.array(kept_texts, pa.string())]
+        yield pa.RecordBatch.from_arrays([*[batch.column(n) for n in own], *cols], names=[*own, "n_words", "n_removed", "kept_sha256", "kept"])
 
 
 def repeats_removed(docs: DataFrame) -> DataFrame:
-    """(doc_id, text) -> d (md5 of the text), n_words, n_removed, kept_sha256, kept: one row for each distinct text."""
+    """docs with n_words, n_removed, kept_sha256 and kept, a row for each row."""
     known = docs.select("text", F.unhex(F.md5("text")).alias("d")).where("text IS NOT NULL")
-    texts = known.groupBy("d").agg(F.first("text").alias("text"), F.count("*").alias("copies"))
-    anchors = known.select("text").mapInArrow(_anchors, "h long, d binary, at int")
-    occurs = F.xxhash64("d", "at")
-    shared = anchors.groupBy("h").agg(F.min(occurs).alias("a"), F.max(occurs).alias("b")).where("a <> b").select("h")
-    places = anchors.join(shared, "h", "left_semi").groupBy("d").agg(F.collect_set("at").alias("places"))
-    grown = checkpointed(texts.join(places, "d").select("text", "d", "places").mapInArrow(_extended, "h long, c long, d binary, lo int, runs array<long>"))
+    anchors = known.select("text").mapInArrow(_anchors, "h long, occurs long")
+    shared = anchors.groupBy("h").agg(F.min("occurs").alias("a"), F.max("occurs").alias("b")).where("a <> b")
+    held = docs.sparkSession.sparkContext.broadcast(residue_filter(shared.select("h")))
+    # the filter lets some anchors through that aren't shared; these stay alone below
+    grown = checkpointed(known.select("text").mapInArrow(_extended(held), "h long, c long, d binary, lo int, runs array<long>"))
     occurs = F.xxhash64("d", "lo")
     around = checkpointed(grown.groupBy("h", "c").agg(F.min(occurs).alias("a"), F.max(occurs).alias("b"), F.max_by("runs", occurs).alias("runs")))
     several = around.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
@@ -192,20 +195,21 @@ def repeats_removed(docs: DataFrame) -> DataFrame:
     again = single.groupBy("h", "r").agg(F.min("a").alias("a"), F.max("b").alias("b")).where("a <> b").select("h", "r")
     some = single.where("a = b").join(again, ["h", "r"], "left_semi").groupBy("h", "c").agg(F.collect_set("j").alias("js"))
     found = around.where("a <> b").select("h", "c", F.lit(None).cast("array<int>").alias("js")).union(some)
-    marks = grown.select("h", "c", "d", "lo", F.size("runs").alias("n")).join(found, ["h", "c"]).groupBy("d").agg(F.collect_list(F.struct("lo", "n", "js")).alias("marks"))
-    return texts.join(marks, "d", "left").select("d", "text", "copies", "marks").mapInArrow(_cut, "d binary, n_words long, n_removed long, kept_sha256 string, kept string")
+    places = grown.select("h", "c", "d", "lo", F.size("runs").alias("n")).join(found, ["h", "c"])
+    marks = places.groupBy("d").agg(F.collect_set(F.struct("lo", "n", "js")).alias("marks"))
+    copies = known.groupBy("d").agg(F.count("*").alias("copies")).where("copies > 1")
+    about = marks.join(copies, "d", "full").withColumnRenamed("d", "_d")
+    keyed = docs.withColumn("_k", F.unhex(F.md5("text")))
+    both = keyed.join(about, keyed["_k"] == about["_d"], "left").drop("_k", "_d")
+    names = [T.StructField("n_words", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("kept_sha256", T.StringType()), T.StructField("kept", T.StringType())]
+    return both.mapInArrow(_cut, T.StructType([*docs.schema.fields, *names]))
 
 
 def op2_substrings(spark, sf_dir: str) -> DataFrame:
     from chainrelay.llm.common import table
 
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    cut = repeats_removed(docs).drop("kept").withColumnRenamed("d", "_d")
-    own = docs.select("doc_id", F.unhex(F.md5("text")).alias("d"))
-    zero = F.lit(0).cast("long")
-    return own.join(cut, own["d"] == cut["_d"], "left").select(
-        "doc_id", F.coalesce("n_words", zero).alias("n_words"), F.coalesce("n_removed", zero).alias("n_removed"), F.coalesce("kept_sha256", F.sha2(F.lit(""), 256)).alias("kept_sha256")
-    )
+    return repeats_removed(docs).select("doc_id", "n_words", "n_removed", "kept_sha256")
 
 
 OP2_SQL = r"""
