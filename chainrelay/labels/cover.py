@@ -127,7 +127,7 @@ def densest(candidates: DataFrame, how: str = "exact") -> DataFrame:
 
 
 def densest_batch_peel(candidates: DataFrame, eps: float = 0.1) -> DataFrame:
-    """The same within 2 (1 + eps) by rounds: all vertices of at most (1 + eps) x mean degree go at once; the densest stage is kept."""
+    """The same within 2 (1 + eps) by rounds: all vertices of at most (1 + eps) x the mean degree go at once; the densest stage is kept."""
     left = cut(candidates.select("relay", "p_vid", "q_vid").distinct())
     stages, best, turn = [], None, 0
     while not left.isEmpty():
@@ -136,7 +136,7 @@ def densest_batch_peel(candidates: DataFrame, eps: float = 0.1) -> DataFrame:
         stages.append(left)
         one = size.select("relay", F.lit(turn).alias("turn"), (F.col("m") / F.col("n")).alias("density"))
         best = one if best is None else best.union(one)
-        limit = (1 + eps) * F.col("m") / F.col("n")
+        limit = (1 + eps) * 2 * F.col("m") / F.col("n")
         left = cut(left.join(p, ["relay", "p_vid"]).join(q, ["relay", "q_vid"]).join(size, "relay").where((F.col("dp") > limit) & (F.col("dq") > limit)).select("relay", "p_vid", "q_vid"))
         turn += 1
     if best is None:
