@@ -26,7 +26,7 @@ TOP = 5
 #: Queries of one block; with 64 components 2 MB go to each executor.
 BLOCK = 4096
 BINS = 4096
-_NONE = np.iinfo(np.int64).min
+_NONE = np.iinfo(np.int64).min + 1
 
 
 def usable(vectors: DataFrame) -> DataFrame:
@@ -71,7 +71,7 @@ def _scored(batches, q_ids: np.ndarray, q: np.ndarray) -> Iterator[tuple[np.ndar
 
 def _best(held: np.ndarray, s: np.ndarray, k: int) -> np.ndarray:
     both = np.concatenate((held, s), axis=1)
-    return -np.partition(-both, k - 1, axis=1)[:, :k] if both.shape[1] > k else both
+    return np.partition(both, both.shape[1] - k, axis=1)[:, -k:] if both.shape[1] > k else both
 
 
 def _counted(block, state, k):
