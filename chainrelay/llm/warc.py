@@ -1,6 +1,6 @@
 """WARC archives with an index first: a row of path, offset, length, URL and digest for each record as it is written.
 
-Each writing task makes archives of its own, under a name of its own attempt, by a temporary name and a rename; only a finished
+Each record is a gzip member of its own. Each writing task makes archives of its own, under a name of its own attempt, by a temporary name and a rename; only a finished
 task's rows are in the index, so a repeated task leaves at most an unread file. Reading selects index rows, deals them by stretch of
 archive, sorts them by offset, joins ranges that lie near each other and reads each joined range once.
 
@@ -11,6 +11,7 @@ larger than any number. Line breaks in URLs are percent-encoded; a null URL is e
 
 from __future__ import annotations
 
+import gzip
 import hashlib
 import uuid
 from collections.abc import Iterator
@@ -26,6 +27,7 @@ LEAST = 100
 ROLL = 256 << 20
 STRETCH = 32 << 20
 GAP = 64 << 10
+LEVEL = 4
 JOINED = 8 << 20
 INDEX = "path string, offset long, length long, url string, payload_digest string, record_type string, page_id long, refers_to long"
 _DATE = "2024-01-01T00:00:00Z"
@@ -74,10 +76,10 @@ def _written(root: str):
             rows = []
             for page_id, url, html, digest, kind, refers_to in zip(*batch.columns, strict=True):
                 if out is None:
-                    name, at = f"{uuid.uuid4().hex}.warc", 0
+                    name, at = f"{uuid.uuid4().hex}.warc.gz", 0
                     out = store.open_output_stream(f"{base}/{name}.tmp")
                 page_id, url, digest, kind, refers_to = (x.as_py() for x in (page_id, url, digest, kind, refers_to))
-                raw = record(page_id, url, (html.as_py() or "").encode(), digest, kind, refers_to)
+                raw = gzip.compress(record(page_id, url, (html.as_py() or "").encode(), digest, kind, refers_to), LEVEL, mtime=0)
                 out.write(raw)
                 rows.append((f"{root}/{name}", at, len(raw), url, digest, kind, page_id, refers_to))
                 at += len(raw)
@@ -125,7 +127,7 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 store, name = _store(path)
                 file = store.open_input_file(name)
             raw = file.read_at(end - offsets[i], offsets[i])
-            found = [parsed(raw[offsets[k] - offsets[i] : offsets[k] - offsets[i] + lengths[k]]) for k in range(i, j)]
+            found = [parsed(gzip.decompress(raw[offsets[k] - offsets[i] : offsets[k] - offsets[i] + lengths[k]])) for k in range(i, j)]
             yield pa.RecordBatch.from_arrays([pa.array([x[n] for x in found], t) for n, t in zip(names, kinds, strict=True)], names=names)
             i = j
 
