@@ -14,6 +14,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from chainrelay.llm.common import restored, set_aside
+
 SEED = 9
 #: Sources up to this many rows are broadcast; more are joined by a shuffle.
 BROADCAST_ROWS = 100_000
@@ -35,9 +37,9 @@ def rates(docs: DataFrame, targets: dict[str | None, float] | None = None, size:
     else:
         given = counted.sparkSession.createDataFrame([(s, float(w)) for s, w in targets.items()], "s string, weight double")
         weighed = counted.join(given, counted["source"].eqNullSafe(given["s"]), "left").drop("s").fillna(0.0, ["weight"])
-    total = weighed.agg(F.sum("n").alias("all_n"), F.sum("weight").alias("all_weight"))
-    # one row beside a row for each source: a scalar, not a product
-    return weighed.join(F.broadcast(total)).selectExpr("source", "n", f"CASE WHEN all_weight > 0 THEN {float(size)}D * all_n * weight / all_weight / n ELSE 0D END AS rate")
+    all_n, all_weight = weighed.agg(F.sum("n"), F.sum("weight")).first()
+    times = float(size) * all_n / all_weight if all_weight else 0.0
+    return weighed.select("source", "n", (F.lit(times) * F.col("weight") / F.col("n")).alias("rate"))
 
 
 def mixed(docs: DataFrame, targets: dict[str | None, float] | None = None, size: float = 1.0, seed: int = SEED) -> DataFrame:
@@ -49,13 +51,14 @@ def mixed(docs: DataFrame, targets: dict[str | None, float] | None = None, size:
     limits = found.select(F.col("source").alias("_s"), F.expr(f"CASE WHEN rate <= {LARGEST} THEN {steps} ELSE raise_error('a source would be repeated over {int(LARGEST)} times') END").alias("_c"))
     if limits.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
         limits = F.broadcast(limits)
-    drawn = docs.join(limits, docs["source"].eqNullSafe(limits["_s"])).withColumn("_u", uniform(F.lit(seed), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
+    own, names = set_aside(docs, "doc_id", "source")
+    drawn = own.join(limits, own["source"].eqNullSafe(limits["_s"])).withColumn("_u", uniform(F.lit(seed), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
     # so many limits are at or below the number: the smallest k with P(count <= k) above it
     times = F.expr("size(filter(transform(array(_u), u -> transform(_c, c -> c <= u))[0], x -> x))")
     copies = drawn.withColumn("_n", times).where("_n > 0").drop("_s", "_c", "_u").withColumn("copy", F.explode(F.expr("sequence(0, _n - 1)"))).drop("_n")
     key = F.md5(F.concat_ws(":", F.lit(seed), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.col("copy")))
     keyed = copies.withColumn("mix_key", key)
-    return keyed.repartition("mix_key").sortWithinPartitions("mix_key")
+    return restored(keyed, docs, names, "copy", "mix_key").repartition("mix_key").sortWithinPartitions("mix_key")
 
 
 def op9_mix(spark, sf_dir: str) -> DataFrame:

@@ -296,7 +296,10 @@ def _window_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def trained(docs: DataFrame) -> Weights:
-    sample = docs.where("text RLIKE '[0-9@]'").select("text", F.xxhash64("text").alias("h")).sort("h", "text").limit(TRAIN_DOCUMENTS)
+    hashed = docs.select("text", F.xxhash64("text").alias("h"))
+    # where there are very many documents only a share of hashes is looked at, so that what meets in one task stays bounded
+    share = max(1, docs.count() // (100 * TRAIN_DOCUMENTS))
+    sample = hashed.where(F.pmod("h", F.lit(share)) == 0).where("text RLIKE '[0-9@]'").sort("h", "text").limit(TRAIN_DOCUMENTS)
     parts = sample.mapInArrow(_window_rows, "part string").select("part", F.xxhash64("part").alias("h")).distinct().sort("h", "part").limit(TRAIN_WINDOWS)
     return fitted([r[0] for r in parts.collect()])
 

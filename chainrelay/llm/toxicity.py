@@ -181,7 +181,9 @@ def trained(docs: DataFrame, labels: DataFrame) -> Model:
     spark = docs.sparkSession
     hashed = F.xxhash64(F.col("doc_id").cast("string"), F.lit(1))
     usable = labels.where("doc_id IS NOT NULL AND toxic IS NOT NULL").where(~is_held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
-    chosen = usable.withColumn("h", hashed).sort("h", "doc_id").limit(TRAIN_ROWS).select("doc_id", "toxic", F.pmod("h", F.lit(3)).cast("int").alias("part"))
+    # where there are very many labels only a share of hashes is sorted, half more than are wanted
+    share = min(1.0, 1.5 * TRAIN_ROWS / max(1, labels.count()))
+    chosen = usable.withColumn("h", hashed).where(F.pmod(F.xxhash64("h"), F.lit(1 << 30)) < int(share * (1 << 30))).sort("h", "doc_id").limit(TRAIN_ROWS).select("doc_id", "toxic", F.pmod("h", F.lit(3)).cast("int").alias("part"))
     # TRAIN_ROWS bounds what is broadcast
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("part", "toxic", "text").dropDuplicates(["part", "toxic", "text"]).persist()
     try:
