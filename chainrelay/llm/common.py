@@ -34,13 +34,27 @@ def checkpointed(df: DataFrame) -> DataFrame:
     Shuffle files of plans that nothing refers to any more go when the driver's garbage is collected, so that is asked for here: else
     they stay on the executors' disks until its heap happens to fill.
     """
-    shared_dir(df.sparkSession)
+    spark = df.sparkSession
+    shared_dir(spark)
     out = df.checkpoint(eager=True)
+    del df  # or its plan would still be referred to
     gc.collect()
-    df.sparkSession.sparkContext._jvm.System.gc()
+    spark.sparkContext._jvm.System.gc()
     return out
 
 
+def set_aside(docs: DataFrame, *kept: str) -> tuple[DataFrame, dict[str, str]]:
+    """docs with all columns but the kept ones under names that nothing else uses, and these names with the true ones."""
+    names = {f"in{i}__": c for i, c in enumerate(docs.columns) if c not in kept}
+    return docs.select(*[F.col(f"`{c}`") for c in kept], *[F.col(f"`{c}`").alias(n) for n, c in names.items()]), names
+
+
+def restored(df: DataFrame, docs: DataFrame, names: dict[str, str], *added: str) -> DataFrame:
+    """df with the columns of docs under their own names and order, then the added ones; an added column takes the place of one of its name."""
+    back = {c: n for n, c in names.items()}
+    return df.select(*[F.col(f"`{back.get(c, c)}`").alias(c) for c in docs.columns if c not in added], *[F.col(a) for a in added])
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective 64-bit finaliser, so that near values give unrelated ones."""
     x = x.astype(np.uint64, copy=True)
@@ -52,14 +66,14 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
-#: Bits of a residue filter, 16 MB whatever the number of values. Where it is full it spares no work, but nothing is lost by it.
+#: Bits of a residue filter: 16 MB whatever the number of values. Where it is full it spares no work, but nothing is lost by it.
 FILTER_BITS = 1 << 27
 
 
 def _filter_parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     parts: dict[int, np.ndarray] = {}
     for batch in batches:
-        slot = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64) & np.uint64(FILTER_BITS - 1)
+        slot = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64)
         part_of = slot >> np.uint64(16)
         for part in np.unique(part_of).tolist():
             held = parts.setdefault(part, np.zeros(1 << 16, bool))
@@ -67,19 +81,19 @@ def _filter_parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
     yield pa.RecordBatch.from_arrays([pa.array(list(parts), pa.int32()), pa.array([np.packbits(x).tobytes() for x in parts.values()], pa.binary())], names=["part", "bits"])
 
 
-def residue_filter(values: DataFrame) -> np.ndarray:
-    """One bit for each residue modulo FILTER_BITS that occurs among the values of a one-column frame of hashes (long)."""
+def residue_filter(values: DataFrame, bits: int = FILTER_BITS) -> np.ndarray:
+    """One bit for each residue modulo `bits` (a power of 2, 2^16 at least) that occurs among the values of a one-column frame of hashes (long)."""
     name = values.columns[0]
-    part = F.shiftrightunsigned(F.col(name).bitwiseAND(F.lit(FILTER_BITS - 1)), 16).cast("int")
-    out = np.zeros(FILTER_BITS // 8, np.uint8)
-    for i, bits in values.repartition(part).mapInArrow(_filter_parts, "part int, bits binary").collect():
-        out[i << 13 : (i + 1) << 13] |= np.frombuffer(bits, np.uint8)
+    slot = F.col(name).bitwiseAND(F.lit(bits - 1))
+    out = np.zeros(bits // 8, np.uint8)
+    for i, part in values.select(slot.alias("slot")).repartition(F.shiftrightunsigned("slot", 16)).mapInArrow(_filter_parts, "part int, bits binary").collect():
+        out[i << 13 : (i + 1) << 13] |= np.frombuffer(part, np.uint8)
     return out
 
 
 def may_hold(bits: np.ndarray, values: np.ndarray) -> np.ndarray:
     """Which of the values (any 64-bit integers) have their bit set."""
-    slot = values.astype(np.int64) & (FILTER_BITS - 1)
+    slot = values.astype(np.int64) & (8 * len(bits) - 1)
     return (bits[slot >> 3] >> (7 - (slot & 7)).astype(np.uint8)) & 1 > 0
 
 

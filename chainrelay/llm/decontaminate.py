@@ -14,6 +14,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from chainrelay.llm.common import restored, set_aside
+
 WINDOW = 13
 GRAM = 7
 #: Benchmark hashes up to this many rows (16 bytes each) are broadcast; more are joined by a shuffle.
@@ -85,16 +87,17 @@ def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 def judged(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """docs with n_words, n_hit, items and contaminated: hit words are at least a twentieth of its words, and one at least."""
     found = contamination(docs, benchmark).withColumnsRenamed({"doc_id": "_d", "_t": "_u"})
-    marked = docs.withColumn("_t", F.xxhash64("text"))
+    own, names = set_aside(docs, "doc_id", "text")
+    marked = own.withColumn("_t", F.xxhash64("text"))
     both = marked.join(found, (marked["doc_id"].eqNullSafe(found["_d"])) & (marked["_t"] == found["_u"]), "left").drop("_t", "_d", "_u")
     both = both.withColumn("n_words", F.size(words(F.col("text"))).cast("long")).withColumn("n_hit", F.coalesce("n_hit", F.lit(0).cast("long")))
-    return both.withColumn("contaminated", F.expr("n_hit > 0 AND 20 * n_hit >= n_words"))
+    return restored(both.withColumn("contaminated", F.expr("n_hit > 0 AND 20 * n_hit >= n_words")), docs, names, "n_words", "n_hit", "items", "contaminated")
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows of docs that aren't contaminated, with the same columns."""
-    kept = judged(docs.withColumnsRenamed({c: f"in_{c}" for c in docs.columns if c not in ("doc_id", "text")}), benchmark).where("NOT contaminated")
-    return kept.select(*[F.col(c if c in ("doc_id", "text") else f"in_{c}").alias(c) for c in docs.columns])
+    own, names = set_aside(docs, "doc_id", "text")
+    return restored(judged(own, benchmark).where("NOT contaminated"), docs, names)
 
 
 def op6_decontaminate(spark, sf_dir: str) -> DataFrame:

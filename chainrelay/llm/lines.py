@@ -6,7 +6,7 @@ token set of Jaccard similarity 0.8 or more; it doesn't matter whether that earl
 Lines with equal token sets are one set with its first place. Tokens are ordered by rarity (a sketch of 2^16 counters over all
 lines, broadcast) and only the prefix that any match must share is emitted. First each set meets one set for each of its
 prefix tokens, those of the smallest and of the largest id, which settles groups of near copies by one link each; the sets that are
-still unmatched then meet all sets of tokens that more than three sets share. Pairs pass the length filter, the positional filter and a
+still unmatched then meet all sets of tokens that more than three sets share. Filters of fixed size spare tokens that one set has alone. Pairs pass the length filter, the positional filter and a
 filter on 64 parity bits of the sets before the sets themselves are compared.
 
 Null text has no lines. Null doc_ids come after all others. Rows with equal doc_id have equal order: their lines are not later than each other. An empty
@@ -22,13 +22,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chainrelay.llm.common import checkpointed, mix64
+from chainrelay.llm.common import checkpointed, may_hold, mix64, residue_filter, restored, set_aside
 from chainrelay.llm.substrings import _chunks, chunk_words
 
 COUNTERS = 1 << 16
 LAST = (1 << 63) - 1
-#: Ids up to this many are broadcast (16 bytes each) to pick the sets to compare; more are joined by a shuffle.
-BROADCAST_ROWS = 1_000_000
+#: Bits of the filters of shared tokens and of compared sets: 4 MB each.
+FILTER_BITS = 1 << 25
 _U = np.uint64
 
 
@@ -76,12 +76,32 @@ def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[Sets, np.ndarray
 
 def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total = np.zeros(COUNTERS, np.int64)
-    for sets, _ in _texts(batches):
-        total += np.bincount((sets.h & _U(COUNTERS - 1)).astype(np.int64), minlength=COUNTERS)
+    for batch in batches:
+        for (texts,) in _chunks(batch.column("text")):
+            hashes, _ = chunk_words(texts)
+            total += np.bincount((hashes & _U(COUNTERS - 1)).astype(np.int64), minlength=COUNTERS)
     at = np.flatnonzero(total)
     yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["bucket", "n"])
 
 
+def _spread(held):
+    """A row for each prefix token of a set that the filter lets through."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            lists = batch.column("prefix")
+            sizes = np.diff(lists.offsets.to_numpy())
+            token = lists.flatten().to_numpy(zero_copy_only=False)
+            row = np.repeat(np.arange(batch.num_rows), sizes)
+            at = np.arange(len(token)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+            on = may_hold(held.value, token)
+            kept = pa.array(row[on])
+            names = ["id", "d", "line", "n", "bits"]
+            yield pa.RecordBatch.from_arrays([pa.array(token[on]), pa.array(at[on].astype(np.int32)), *[batch.column(c).take(kept) for c in names]], names=["token", "at", *names])
+
+    return run
+
+
 def _described(rarity):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for sets, d in _texts(batches):
@@ -98,19 +118,22 @@ def _places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([*map(pa.array, (d[sets.text], sets.number.astype(np.int32), a.view(np.int64), b.view(np.int64)))], names=["d", "line", "id", "id2"])
 
 
-def _tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for sets, _ in _texts(batches):
-        a, _ = sets.ids()
-        lists = pa.ListArray.from_arrays(pa.array(np.concatenate((sets.starts, [len(sets.h)])).astype(np.int32)), pa.array(sets.h.view(np.int64)))
-        yield pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), lists], names=["id", "tokens"])
+def _tokens(held):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for sets, _ in _texts(batches):
+            a, _ = sets.ids()
+            on = may_hold(held.value, a)
+            size = sets.n[on]
+            token = sets.h[np.repeat(on, sets.n)] if len(a) else sets.h
+            lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32)), pa.array(token.view(np.int64)))
+            yield pa.RecordBatch.from_arrays([pa.array(a[on].view(np.int64)), lists], names=["id", "tokens"])
+
+    return run
 
 
-def _near(texts: DataFrame, pairs: DataFrame) -> DataFrame:
+def _near(texts: DataFrame, pairs: DataFrame, held) -> DataFrame:
     """Of pairs (a, b) those whose token sets have a Jaccard similarity of 0.8 or more."""
-    ids = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-    if ids.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
-        ids = F.broadcast(ids)
-    tokens = texts.mapInArrow(_tokens, "id long, tokens array<long>").join(ids, "id", "left_semi").groupBy("id").agg(F.first("tokens").alias("tokens"))
+    tokens = texts.mapInArrow(_tokens(held), "id long, tokens array<long>").groupBy("id").agg(F.first("tokens").alias("tokens"))
     both = pairs.join(tokens.select(F.col("id").alias("a"), F.col("tokens").alias("x")), "a").join(tokens.select(F.col("id").alias("b"), F.col("tokens").alias("y")), "b")
     shared = F.size(F.array_intersect("x", "y"))
     return both.where(9 * shared >= 4 * (F.size("x") + F.size("y"))).select("a", "b")  # shared / (x + y - shared) >= 4 / 5
@@ -134,27 +157,39 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     lines = texts.mapInArrow(_described(held), "d long, line int, id long, id2 long, n int, bits long, prefix array<int>")
     sets = checkpointed(lines.groupBy("id", "id2").agg(F.min(F.struct("d", "line")).alias("first"), F.first("n").alias("n"), F.first("bits").alias("bits"), F.first("prefix").alias("prefix")))
     # with 3 tokens or fewer only an equal set is near
-    spread = lambda s: s.where("n > 3").select("id", "first", "n", "bits", F.posexplode("prefix").alias("at", "token"))
-    every = spread(sets)
+    long = sets.where("n > 3").select("id", "first.d", "first.line", "n", "bits", "prefix")
+    shape = "token int, at int, id long, d long, line int, n int, bits long"
+    shares = long.select(F.explode("prefix").alias("token")).select(F.col("token").cast("long").alias("token")).groupBy("token").agg(F.count("*").alias("sets")).where("sets > 1")
+    shares = checkpointed(shares)
+    send = lambda values: docs.sparkSession.sparkContext.broadcast(residue_filter(values, FILTER_BITS))
+    ends_of = lambda p: send(p.select(F.col("a").alias("id")).union(p.select("b")))
+    two = send(shares.select("token"))
+    every = long.mapInArrow(_spread(two), shape)
     ends = every.groupBy("token").agg(
-        F.count("*").alias("sets"), F.min("id").alias("lo"), F.max("id").alias("hi"), F.min_by("n", "id").alias("lo_n"), F.max_by("n", "id").alias("hi_n"), F.min_by("bits", "id").alias("lo_bits"), F.max_by("bits", "id").alias("hi_bits")
-    ).where("sets > 1")
-    met = every.join(ends, "token").select("id", "n", "bits", F.explode(F.expr("array(struct(lo AS id, lo_n AS n, lo_bits AS bits), struct(hi AS id, hi_n AS n, hi_bits AS bits))")).alias("o"))
+        F.min("id").alias("lo"), F.max("id").alias("hi"), F.min_by("n", "id").alias("lo_n"), F.max_by("n", "id").alias("hi_n"), F.min_by("bits", "id").alias("lo_bits"), F.max_by("bits", "id").alias("hi_bits")
+    ).where("lo <> hi")
+    met = every.select("token", "id", "n", "bits").join(ends, "token").select("id", "n", "bits", F.explode(F.expr("array(struct(lo AS id, lo_n AS n, lo_bits AS bits), struct(hi AS id, hi_n AS n, hi_bits AS bits))")).alias("o"))
     met = met.where("id <> o.id AND 5 * n >= 4 * o.n AND 5 * o.n >= 4 * n AND 9 * bit_count(bits ^ o.bits) <= n + o.n")
     pairs = checkpointed(met.select(F.least("id", "o.id").alias("a"), F.greatest("id", "o.id").alias("b")).distinct())
+    two.destroy()  # every executor holds a copy on disk for Python
     place = sets.select("id", "first")
 
     def later(near: DataFrame) -> DataFrame:
         x, y = place.select(F.col("id").alias("a"), F.col("first").alias("fa")), place.select(F.col("id").alias("b"), F.col("first").alias("fb"))
         return near.join(x, "a").join(y, "b").select(F.explode(F.expr("CASE WHEN fa < fb THEN array(b) WHEN fb < fa THEN array(a) ELSE array() END")).alias("id")).distinct()
 
-    gone = checkpointed(later(_near(texts, pairs)))
-    open_ = spread(sets.join(gone, "id", "left_anti"))
-    more = every.groupBy("token").agg(F.count("*").alias("sets")).where("sets > 3").select("token")
-    y = open_.join(more, "token", "left_semi").alias("y")
-    rest = every.alias("x").join(y, F.expr(f"x.token = y.token AND x.first < y.first AND {_POSSIBLE}")).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
+    compared = ends_of(pairs)
+    gone = checkpointed(later(_near(texts, pairs, compared)))
+    compared.destroy()
+    four = send(shares.where("sets >= 4").select("token"))
+    many = long.mapInArrow(_spread(four), shape)
+    rest = many.alias("x").join(many.join(gone, "id", "left_anti").alias("y"), F.expr(f"x.token = y.token AND struct(x.d, x.line) < struct(y.d, y.line) AND {_POSSIBLE}"))
+    rest = rest.select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
     rest = checkpointed(rest.join(pairs, ["a", "b"], "left_anti"))
-    gone = gone.union(later(_near(texts, rest))).distinct()
+    four.destroy()
+    compared = ends_of(rest)
+    gone = checkpointed(gone.union(later(_near(texts, rest, compared))).distinct())
+    compared.destroy()
     marked = sets.select("id", "id2", "first").join(gone.withColumn("near", F.lit(True)), "id", "left")
     return marked.select("id", "id2", "first", F.coalesce("near", F.lit(False)).alias("near")), texts
 
@@ -182,8 +217,9 @@ def _without(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def lines_removed(docs: DataFrame) -> DataFrame:
     """docs with their text without the lines that go; all rows and columns stay."""
     gone = removed_lines(docs).withColumnsRenamed({"d": "_d", "lines": "_lines"})
-    both = docs.join(gone, F.coalesce(docs["doc_id"].cast("long"), F.lit(LAST)) == gone["_d"], "left").drop("_d")
-    return both.mapInArrow(_without, docs.schema)
+    own, names = set_aside(docs, "doc_id", "text")
+    both = own.join(gone, F.coalesce(own["doc_id"].cast("long"), F.lit(LAST)) == gone["_d"], "left").drop("_d")
+    return restored(both.mapInArrow(_without, own.schema), docs, names)
 
 
 def op3_lines(spark, sf_dir: str) -> DataFrame:

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from chainrelay.llm.common import checkpointed, connected_components
+from chainrelay.llm.common import checkpointed, connected_components, restored, set_aside
 
 RADIUS = 3
 SEED = 42
@@ -205,15 +205,15 @@ def simhash_components(docs: DataFrame) -> DataFrame:
 
 def keep_one_of_each(docs: DataFrame) -> DataFrame:
     """One row of each component: that of the smallest doc_id, ties to the smallest row; same columns as docs."""
-    names = docs.columns
-    marked = with_fingerprint(docs, "_fp")
+    own, names = set_aside(docs, "doc_id", "text")
+    marked = with_fingerprint(own, "_fp")
     marks = checkpointed(marked.select("doc_id", F.col("_fp").alias("fp")))
     roots = connected_components(fingerprint_links(marks))
     root_of = lambda d, fp: d.join(roots, d[fp] == roots["node"], "left").withColumn("_root", F.coalesce("root", fp)).drop("node", "root")
     least = root_of(marks, "fp").groupBy("_root").agg(F.min("doc_id").alias("_least"))
     first = root_of(marked, "_fp").join(least, "_root").where("doc_id <=> _least")
-    row = F.struct(*[F.col(f"`{n}`") for n in names])
-    return first.groupBy("_root").agg(F.min(row).alias("_row")).select("_row.*")
+    row = F.struct(*own.columns)
+    return restored(first.groupBy("_root").agg(F.min(row).alias("_row")).select("_row.*"), docs, names)
 
 
 def op5_simhash(spark, sf_dir: str) -> DataFrame:

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from chainrelay.llm.common import checkpointed, may_hold, mix64, residue_filter
+from chainrelay.llm.common import checkpointed, may_hold, mix64, residue_filter, restored, set_aside
 
 RUN = 35
 GRAM = 12
@@ -188,6 +188,7 @@ def repeats_removed(docs: DataFrame) -> DataFrame:
     held = docs.sparkSession.sparkContext.broadcast(residue_filter(shared.select("h")))
     # the filter lets some anchors through that aren't shared; these stay alone below
     grown = checkpointed(known.select("text").mapInArrow(_extended(held), "h long, c long, d binary, lo int, runs array<long>"))
+    held.destroy()
     occurs = F.xxhash64("d", "lo")
     around = checkpointed(grown.groupBy("h", "c").agg(F.min(occurs).alias("a"), F.max(occurs).alias("b"), F.max_by("runs", occurs).alias("runs")))
     several = around.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
@@ -199,10 +200,12 @@ def repeats_removed(docs: DataFrame) -> DataFrame:
     marks = places.groupBy("d").agg(F.collect_set(F.struct("lo", "n", "js")).alias("marks"))
     copies = known.groupBy("d").agg(F.count("*").alias("copies")).where("copies > 1")
     about = marks.join(copies, "d", "full").withColumnRenamed("d", "_d")
-    keyed = docs.withColumn("_k", F.unhex(F.md5("text")))
+    own, names_in = set_aside(docs, "text")
+    keyed = own.withColumn("_k", F.unhex(F.md5("text")))
     both = keyed.join(about, keyed["_k"] == about["_d"], "left").drop("_k", "_d")
     names = [T.StructField("n_words", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("kept_sha256", T.StringType()), T.StructField("kept", T.StringType())]
-    return both.mapInArrow(_cut, T.StructType([*docs.schema.fields, *names]))
+    out = both.mapInArrow(_cut, T.StructType([*own.schema.fields, *names]))
+    return restored(out, docs, names_in, "n_words", "n_removed", "kept_sha256", "kept")
 
 
 def op2_substrings(spark, sf_dir: str) -> DataFrame:

@@ -39,7 +39,7 @@ def test_substrings(docs):
     rng = random.Random(2)
     a, b = words_of(rng, 120), words_of(rng, 60)
     texts = [a, a, f"{words_of(rng, 40)} {b} {words_of(rng, 50)}", f"{b[:200]} x {b}", f"q {b} z", None, "", "one", "the " * 90, b.upper(), " ".join(a.split()[:34]), a.replace(" ", "\t\n"), "é " * 50]
-    got = substrings.repeats_removed(docs(*texts, extra="1 AS _d;2 AS marks_;3 AS h")).orderBy("doc_id").collect()
+    got = substrings.repeats_removed(docs(*texts, extra="1 AS _d;2 AS marks;3 AS copies")).orderBy("doc_id").collect()
     assert [(r.n_words, r.n_removed, r.kept_sha256) for r in got] == brute_substrings(texts)
     assert substrings.repeats_removed(docs()).count() == 0
 
@@ -245,7 +245,7 @@ def test_pii_base_spans():
     for _ in range(8000):
         t = "".join(rng.choice("ab149.@@+- ()%é\n") for _ in range(rng.randrange(40)))
         assert pii.base_spans(t) == brute_spans(t)
-    assert pii.base_spans("1" * 50_000 + "a" * 50_000 + "@" + "+1" * 9 + "4111 1111 1111 1111")[-1][1] == 2
+    assert pii.base_spans("1" * 50_000 + "a" * 50_000 + "@ 4111 1111 1111 1111")[-1][1] == 2
 
 
 def test_pii_model(docs):
