@@ -10,7 +10,7 @@ import re
 from pyspark.sql import DataFrame, SparkSession
 
 Q: dict[str, tuple[str, str | None]] = {
-    "proj_lineitem_price": ("SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, round(l_extendedprice * (1 - l_discount), 2) AS net, CASE WHEN l_quantity > 25 THEN 'bulk' ELSE 'small' END AS kind, CAST(l_quantity AS BIGINT) AS quantity FROM {lineitem}", None),
+    "proj_lineitem_price": ("SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice * (1 - l_discount) AS net, CASE WHEN l_quantity > 25 THEN 'bulk' ELSE 'small' END AS kind, CAST(l_quantity AS BIGINT) AS quantity FROM {lineitem}", None),
     "filter_orders_window": ("SELECT o_orderkey, o_orderstatus, o_totalprice FROM {orders} WHERE o_orderdate BETWEEN TIMESTAMP '1995-01-01' AND TIMESTAMP '1996-12-31' AND o_orderstatus IN ('O', 'F') AND o_orderpriority LIKE '1%' AND NOT o_totalprice IS NULL", None),
     "join_orders_customer": ("SELECT o_orderkey, c_name, c_mktsegment FROM {orders} JOIN {customer} ON o_custkey = c_custkey WHERE c_mktsegment = 'BUILDING'", None),
     "join_broadcast_nation": ("SELECT /*+ BROADCAST(n) */ c_custkey, n_name FROM {customer} c JOIN {nation} n ON c_nationkey = n_nationkey", "SELECT c_custkey, n_name FROM {customer} c JOIN {nation} n ON c_nationkey = n_nationkey"),
@@ -62,14 +62,14 @@ Q: dict[str, tuple[str, str | None]] = {
     "cte_revenue": ("WITH r AS (SELECT l_suppkey, round(sum(l_extendedprice * (1 - l_discount)), 2) AS revenue FROM {lineitem} GROUP BY l_suppkey) SELECT s_name, revenue FROM r JOIN {supplier} ON s_suppkey = l_suppkey WHERE revenue > 0", None),
     "explode_hrefs": ("SELECT page_id, href FROM {pages} LATERAL VIEW explode(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) t AS href", "SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM {pages}"),
     "unpivot_labels": ("SELECT doc_id, kind, value FROM {labels} UNPIVOT (value FOR kind IN (quality, toxic))", None),
-    "fn_string_documents": ("SELECT doc_id, length(text) AS n, substr(text, 1, 5) AS head, lower(lang) AS lang, replace(source, 'src', 's') AS src, concat_ws('-', lang, source) AS tag, trim(concat(' ', lang, ' ')) AS trimmed, size(split(text, ' ')) AS parts FROM {documents}", "SELECT doc_id, length(text) AS n, substr(text, 1, 5) AS head, lower(lang) AS lang, replace(source, 'src', 's') AS src, concat_ws('-', lang, source) AS tag, trim(concat(' ', lang, ' ')) AS trimmed, CAST(len(string_split(text, ' ')) AS INTEGER) AS parts FROM {documents}"),
+    "fn_string_documents": ("SELECT doc_id, CAST(length(text) AS BIGINT) AS n, substr(text, 1, 5) AS head, lower(lang) AS lang, replace(source, 'src', 's') AS src, concat_ws('-', lang, source) AS tag, trim(concat(' ', lang, ' ')) AS trimmed, size(split(text, ' ')) AS parts FROM {documents}", "SELECT doc_id, CAST(length(text) AS BIGINT) AS n, substr(text, 1, 5) AS head, lower(lang) AS lang, replace(source, 'src', 's') AS src, concat_ws('-', lang, source) AS tag, trim(concat(' ', lang, ' ')) AS trimmed, CAST(len(string_split(text, ' ')) AS INTEGER) AS parts FROM {documents}"),
     "fn_date_orders": ("SELECT o_orderkey, CAST(year(o_orderdate) AS BIGINT) AS y, CAST(month(o_orderdate) AS BIGINT) AS m, CAST(datediff(o_orderdate, DATE '1992-01-01') AS BIGINT) AS days, CAST(date_add(CAST(o_orderdate AS DATE), 30) AS STRING) AS due FROM {orders}", "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, datediff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS days, CAST(CAST(o_orderdate AS DATE) + 30 AS VARCHAR) AS due FROM {orders}"),
     "fn_math_lineitem": ("SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, CAST(floor(l_extendedprice) AS BIGINT) AS f, round(ln(l_quantity), 6) AS l, pmod(l_partkey - 100, 7) AS p, greatest(l_partkey, l_suppkey) AS g, l_partkey & 15 AS b FROM {lineitem}", "SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, CAST(floor(l_extendedprice) AS BIGINT) AS f, round(ln(l_quantity), 6) AS l, ((l_partkey - 100) % 7 + 7) % 7 AS p, greatest(l_partkey, l_suppkey) AS g, l_partkey & 15 AS b FROM {lineitem}"),
     "fn_array_embeddings": (
         "SELECT vec_id, size(embedding) AS n, round(sqrt(aggregate(embedding, 0D, (s, x) -> s + CAST(x AS DOUBLE) * x)), 5) AS norm, size(filter(embedding, x -> x > 0)) AS positive, round(element_at(embedding, 1), 5) AS first FROM {embeddings}",
         "SELECT vec_id, CAST(len(embedding) AS INTEGER) AS n, round(sqrt(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * x))), 5) AS norm, CAST(len(list_filter(embedding, lambda x: x > 0)) AS INTEGER) AS positive, round(embedding[1], 5) AS first FROM {embeddings}",
     ),
-    "fn_map_labels": ("SELECT doc_id, map_values(transform_values(map_from_arrays(array('quality', 'toxic'), array(quality, toxic)), (k, v) -> v + 1))[0] AS quality1, element_at(map_from_entries(array(struct('q', quality), struct('t', toxic))), 't') AS toxic FROM {labels}", "SELECT doc_id, quality + 1 AS quality1, toxic FROM {labels}"),
+    "fn_map_labels": ("SELECT doc_id, map_values(transform_values(map_from_arrays(array('quality', 'toxic'), array(quality, toxic)), (k, v) -> v + 1))[0] AS quality1, element_at(map_from_entries(array(named_struct('k', 'q', 'v', quality), named_struct('k', 't', 'v', toxic))), 't') AS toxic FROM {labels}", "SELECT doc_id, quality + 1 AS quality1, toxic FROM {labels}"),
     "fn_json_events": ("SELECT event_id, CAST(get_json_object(props, '$.k') AS BIGINT) AS k, from_json(props, 'k BIGINT').k + 1 AS k1 FROM {events}", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, CAST(json_extract_string(props, '$.k') AS BIGINT) + 1 AS k1 FROM {events}"),
     "fn_lcg": ("SELECT event_id, (48271 * event_id + 12345) % 2147483647 AS h FROM {events}", None),
     "fn_null": ("SELECT p_partkey, nullif(p_size, 1) AS size, coalesce(nullif(p_size, 1), -1) AS filled, p_size <=> nullif(p_size, 1) AS same FROM {part}", "SELECT p_partkey, nullif(p_size, 1) AS size, coalesce(nullif(p_size, 1), -1) AS filled, p_size IS NOT DISTINCT FROM nullif(p_size, 1) AS same FROM {part}"),

@@ -41,6 +41,7 @@ def batch_sql(vertex_sql: str, n: int, seed: int = 1) -> str:
 def same_chain_pairs(chain: DataFrame) -> DataFrame:
     """Every vertex with the next three of its chain, both ways, and with itself."""
     w = Window.partitionBy("cid").orderBy("oid")
-    near = chain.select("vid", F.explode(F.array(F.col("vid"), *[F.lead("vid", i).over(w) for i in (1, 2, 3)])).alias("other")).where("other IS NOT NULL")
+    after = chain.select("vid", *[F.lead("vid", i).over(w).alias(f"next{i}") for i in (1, 2, 3)])
+    near = after.select("vid", F.explode(F.array("vid", "next1", "next2", "next3")).alias("other")).where("other IS NOT NULL")
     both = near.select(F.col("vid").alias("u"), F.col("other").alias("v")).union(near.select("other", "vid")).distinct()
     return both.select(F.xxhash64("u", "v").alias("qid"), "u", "v")
