@@ -381,7 +381,7 @@ register(
     "reach_same_chain", lambda s, d: answer.reach_scan(batches.same_chain_pairs(turns(s, d).chain), store.Index(turns(s, d).chain, turns(s, d).contour, s.createDataFrame([], "vid long, cid long, oid int, relay long, entry_oid int"), s.createDataFrame([], "vid long, cid long, oid int, relay long, exit_oid int"))).select("u", "v", "reachable"),
     f"WITH c AS ({T_F.chain_sql}) SELECT a.vid AS u, b.vid AS v, a.oid <= b.oid AS reachable FROM c a JOIN c b ON a.cid = b.cid AND abs(a.oid - b.oid) <= 3",
 )
-for _name, _mode, _set, _f in (("closure_seminaive", "seminaive", turns, T_F), ("closure_squaring", "squaring", small, S_F)):
+for _name, _mode, _set, _f in (("closure_seminaive", "seminaive", small, S_F), ("closure_squaring", "squaring", turns, T_F)):
     register(_name, lambda s, d, m=_mode, x=_set: closure(x(s, d).edges, m), f"{sources.closure_cte(_f)} SELECT src, dst FROM t")
 register("segments_out_shape", lambda s, d: _segments(events(s, d).index().seg_out, events(s, d).index().label_out, "entry_oid"), checks("disjoint", "labels_kept"))
 register("segments_in_shape", lambda s, d: _segments(events(s, d).index().seg_in, events(s, d).index().label_in, "exit_oid"), checks("disjoint", "labels_kept"))
