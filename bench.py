@@ -38,7 +38,7 @@ def main() -> None:
     done = lambda df: df.write.format("noop").mode("overwrite").save()
     sizes: dict[str, float] = {}
     # 100,000 pairs on a graph of events with its natural chains, as many as the paper's batches
-    f = sources.event_lag(400)
+    f = sources.event_lag(200)
     x = Setting(spark, sf_dir, f, "bench")
     edges, vertices = x.edges, x.vertices
     chain = timed("chains_greedy", lambda: cut(chains_greedy(vertices, edges)))
