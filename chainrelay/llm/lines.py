@@ -7,7 +7,7 @@ Lines with equal token sets are one set with its first place. Tokens are ordered
 lines, broadcast) and only the prefix that any match must share is emitted. First each set meets one set for each of its
 prefix tokens, those of the smallest and of the largest id, which settles groups of near copies by one link each; the sets that are
 still unmatched then meet all sets of tokens that more than three sets share. Filters of fixed size spare tokens that one set has alone. Pairs pass the length filter, the positional filter and a
-filter on 64 parity bits of the sets before the sets themselves are compared.
+filters on 64, then on 256 parity bits of the sets before the sets themselves are compared.
 
 Null text has no lines. Null doc_ids come after all others. Rows with equal doc_id have equal order: their lines are not later than each other. An empty
 table gives an empty result; extra columns pass through lines_removed.
@@ -29,6 +29,7 @@ COUNTERS = 1 << 16
 LAST = (1 << 63) - 1
 #: Bits of the filters of shared tokens and of compared sets: 4 MB each.
 FILTER_BITS = 1 << 25
+PARITY = ("bits", "bits1", "bits2", "bits3")
 _U = np.uint64
 
 
@@ -56,8 +57,12 @@ class Sets:
             return np.zeros(0, np.uint64), np.zeros(0, np.uint64)
         return tuple(mix64(np.add.reduceat(mix64(self.h ^ _U(c)), self.starts) + self.n.astype(np.uint64)) for c in (0x1F123BB5159A55E5, 0x7C0FFEE123456789))
 
-    def parity(self) -> np.ndarray:
-        return np.bitwise_xor.reduceat(_U(1) << (self.h >> _U(58)), self.starts) if len(self.h) else self.h
+    def parity(self) -> list[np.ndarray]:
+        """256 parity bits: 4 words of which the first is replaced by the exclusive or of all, which has 64 parity bits of its own."""
+        if not len(self.h):
+            return [self.h] * 4
+        bit, word = _U(1) << ((self.h >> _U(56)) & _U(63)), self.h >> _U(62)
+        return [np.bitwise_xor.reduceat(x, self.starts) for x in (bit, *(np.where(word == _U(w), bit, _U(0)) for w in (1, 2, 3)))]
 
     def prefixes(self, rarity: np.ndarray) -> pa.ListArray:
         owner = np.repeat(np.arange(len(self.n)), self.n)
@@ -84,7 +89,7 @@ def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["bucket", "n"])
 
 
-def _spread(held):
+def _spread(held, *more):
     """A row for each prefix token of a set that the filter lets through."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -96,7 +101,7 @@ def _spread(held):
             at = np.arange(len(token)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
             on = may_hold(held.value, token)
             kept = pa.array(row[on])
-            names = ["id", "d", "line", "n", "bits"]
+            names = ["id", "d", "line", "n", "bits", *more]
             yield pa.RecordBatch.from_arrays([pa.array(token[on]), pa.array(at[on].astype(np.int32)), *[batch.column(c).take(kept) for c in names]], names=["token", "at", *names])
 
     return run
@@ -106,8 +111,8 @@ def _described(rarity):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for sets, d in _texts(batches):
             a, b = sets.ids()
-            cols = [d[sets.text], sets.number.astype(np.int32), a.view(np.int64), b.view(np.int64), sets.n.astype(np.int32), sets.parity().view(np.int64)]
-            yield pa.RecordBatch.from_arrays([*map(pa.array, cols), sets.prefixes(rarity.value)], names=["d", "line", "id", "id2", "n", "bits", "prefix"])
+            cols = [d[sets.text], sets.number.astype(np.int32), a.view(np.int64), b.view(np.int64), sets.n.astype(np.int32), *(w.view(np.int64) for w in sets.parity())]
+            yield pa.RecordBatch.from_arrays([*map(pa.array, cols), sets.prefixes(rarity.value)], names=["d", "line", "id", "id2", "n", *PARITY, "prefix"])
 
     return run
 
@@ -131,6 +136,15 @@ def _tokens(held):
     return run
 
 
+def _alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """Of pairs (a, b) those whose 256 parity bits differ in no more places than near sets may; long sets pass 64 bits by chance, few pass these."""
+    words = [sets.select(F.col("id").alias(end), F.struct("n", *PARITY).alias(name)) for end, name in (("a", "x"), ("b", "y"))]
+    both = pairs.join(words[0], "a").join(words[1], "b")
+    off = [f"(x.{w} ^ y.{w})" for w in PARITY]
+    places = " + ".join(f"bit_count({w})" for w in (" ^ ".join(off), *off[1:]))
+    return both.where(f"9 * ({places}) <= x.n + y.n").select("a", "b")
+
+
 def _near(texts: DataFrame, pairs: DataFrame, held) -> DataFrame:
     """Of pairs (a, b) those whose token sets have a Jaccard similarity of 0.8 or more."""
     tokens = texts.mapInArrow(_tokens(held), "id long, tokens array<long>").groupBy("id").agg(F.first("tokens").alias("tokens"))
@@ -154,8 +168,8 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     for bucket, n in counts:
         rarity[bucket] = n
     held = docs.sparkSession.sparkContext.broadcast(rarity)
-    lines = texts.mapInArrow(_described(held), "d long, line int, id long, id2 long, n int, bits long, prefix array<int>")
-    sets = checkpointed(lines.groupBy("id", "id2").agg(F.min(F.struct("d", "line")).alias("first"), F.first("n").alias("n"), F.first("bits").alias("bits"), F.first("prefix").alias("prefix")))
+    lines = texts.mapInArrow(_described(held), f"d long, line int, id long, id2 long, n int, {' long, '.join(PARITY)} long, prefix array<int>")
+    sets = checkpointed(lines.groupBy("id", "id2").agg(F.min(F.struct("d", "line")).alias("first"), *[F.first(c).alias(c) for c in ("n", *PARITY, "prefix")]))
     # with 3 tokens or fewer only an equal set is near
     long = sets.where("n > 3").select("id", "first.d", "first.line", "n", "bits", "prefix")
     shape = "token int, at int, id long, d long, line int, n int, bits long"
@@ -170,7 +184,7 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     ).where("lo <> hi")
     met = every.select("token", "id", "n", "bits").join(ends, "token").select("id", "n", "bits", F.explode(F.expr("array(struct(lo AS id, lo_n AS n, lo_bits AS bits), struct(hi AS id, hi_n AS n, hi_bits AS bits))")).alias("o"))
     met = met.where("id <> o.id AND 5 * n >= 4 * o.n AND 5 * o.n >= 4 * n AND 9 * bit_count(bits ^ o.bits) <= n + o.n")
-    pairs = checkpointed(met.select(F.least("id", "o.id").alias("a"), F.greatest("id", "o.id").alias("b")).distinct())
+    pairs = checkpointed(_alike(met.select(F.least("id", "o.id").alias("a"), F.greatest("id", "o.id").alias("b")).distinct(), sets))
     two.destroy()  # every executor holds a copy on disk for Python
     place = sets.select("id", "first")
 
@@ -182,10 +196,12 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     gone = checkpointed(later(_near(texts, pairs, compared)))
     compared.destroy()
     four = send(shares.where("sets >= 4").select("token"))
-    many = long.mapInArrow(_spread(four), shape)
-    rest = many.alias("x").join(many.join(gone, "id", "left_anti").alias("y"), F.expr(f"x.token = y.token AND struct(x.d, x.line) < struct(y.d, y.line) AND {_POSSIBLE}"))
+    known = long.join(gone.withColumn("found", F.lit(True)), "id", "left").withColumn("found", F.coalesce("found", F.lit(False)))
+    many = known.mapInArrow(_spread(four, "found"), f"{shape}, found boolean")
+    # the two sides are one exchange, so the test of found mustn't be pushed below it: it names both
+    rest = many.alias("x").join(many.alias("y"), F.expr(f"x.token = y.token AND struct(x.d, x.line) < struct(y.d, y.line) AND NOT (y.found AND x.n > 0) AND {_POSSIBLE}"))
     rest = rest.select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
-    rest = checkpointed(rest.join(pairs, ["a", "b"], "left_anti"))
+    rest = checkpointed(_alike(rest.join(pairs, ["a", "b"], "left_anti"), sets))
     four.destroy()
     compared = ends_of(rest)
     gone = checkpointed(gone.union(later(_near(texts, rest, compared))).distinct())
