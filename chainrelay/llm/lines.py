@@ -27,12 +27,25 @@ from chainrelay.llm.substrings import _chunks, chunk_words
 
 COUNTERS = 1 << 16
 LAST = (1 << 63) - 1
+#: The last join takes the tokens in so many rounds, so that the rows of one round at a time are on disk.
+BLOCKS = 4
 #: Bits of the filters of shared tokens and of compared sets: 4 MB each.
 FILTER_BITS = 1 << 25
 PARITY = ("bits", "bits1", "bits2", "bits3")
 _U = np.uint64
 
 
+def _sorted(major: np.ndarray, rank: np.ndarray, h: np.ndarray) -> np.ndarray:
+    """The order by (major, rank, h), rank below 2^16: by one packed word each, and by the three where two packed words tie."""
+    if len(h) and int(major[-1]) < 1 << 20:
+        key = major.astype(np.uint64) << _U(44) | rank.astype(np.uint64) << _U(28) | h >> _U(36)
+        order = np.argsort(key)
+        key, full = key[order], h[order]
+        if not np.any((key[1:] == key[:-1]) & (full[1:] != full[:-1])):
+            return order
+    return np.lexsort((h, rank, major))
+
+
 class Sets:
     """Token sets of the lines of some texts: hashes sorted by line, one row for each distinct token of a line."""
 
@@ -42,7 +55,7 @@ class Sets:
         flat = [x for p in parts for x in p]
         hashes, bounds = chunk_words(flat)
         line = np.repeat(np.arange(len(flat)), np.diff(bounds))
-        order = np.lexsort((hashes, line))
+        order = _sorted(line, hashes >> _U(48), hashes << _U(16))
         h, line = hashes[order], line[order]
         fresh = np.ones(len(h), bool)
         fresh[1:] = (h[1:] != h[:-1]) | (line[1:] != line[:-1])
@@ -66,7 +79,7 @@ class Sets:
 
     def prefixes(self, rarity: np.ndarray) -> pa.ListArray:
         owner = np.repeat(np.arange(len(self.n)), self.n)
-        order = np.lexsort((self.h, rarity[(self.h & _U(COUNTERS - 1)).astype(np.int64)], owner))
+        order = _sorted(owner, rarity[(self.h & _U(COUNTERS - 1)).astype(np.int64)], self.h)
         keep = self.n - (4 * self.n + 4) // 5 + 1
         rank = np.arange(len(order)) - np.repeat(self.starts, self.n)
         taken = order[rank < np.repeat(keep, self.n)]
@@ -89,8 +102,8 @@ def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["bucket", "n"])
 
 
-def _spread(held, *more):
-    """A row for each prefix token of a set that the filter lets through."""
+def _spread(held, *more, block=None):
+    """A row for each prefix token of a set that the filter lets through; with a block, only for the tokens of that residue modulo BLOCKS."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -100,8 +113,10 @@ def _spread(held, *more):
             row = np.repeat(np.arange(batch.num_rows), sizes)
             at = np.arange(len(token)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
             on = may_hold(held.value, token)
+            if block is not None:
+                on &= token % BLOCKS == block
             kept = pa.array(row[on])
-            names = ["id", "d", "line", "n", "bits", *more]
+            names = ["id", "n", "bits", *more]
             yield pa.RecordBatch.from_arrays([pa.array(token[on]), pa.array(at[on].astype(np.int32)), *[batch.column(c).take(kept) for c in names]], names=["token", "at", *names])
 
     return run
@@ -123,9 +138,11 @@ def _places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([*map(pa.array, (d[sets.text], sets.number.astype(np.int32), a.view(np.int64), b.view(np.int64)))], names=["d", "line", "id", "id2"])
 
 
-def _tokens(held):
+def _tokens(held, first_docs):
+    """Sets that held lets through, of texts whose d first_docs lets through: a set's first place is enough."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for sets, _ in _texts(batches):
+        for sets, _ in _texts(b.filter(pa.array(may_hold(first_docs.value, b.column("d").to_numpy()))) for b in batches):
             a, _ = sets.ids()
             on = may_hold(held.value, a)
             size = sets.n[on]
@@ -137,20 +154,23 @@ def _tokens(held):
 
 
 def _alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """Of pairs (a, b) those whose 256 parity bits differ in no more places than near sets may; long sets pass 64 bits by chance, few pass these."""
-    words = [sets.select(F.col("id").alias(end), F.struct("n", *PARITY).alias(name)) for end, name in (("a", "x"), ("b", "y"))]
+    """Of pairs (a, b) those whose 256 parity bits differ in no more places than near sets may, with their first places (fa, fb).
+
+    Long sets pass 64 bits by chance, few pass these.
+    """
+    words = [sets.select(F.col("id").alias(end), F.struct("n", *PARITY).alias(name), F.col("first").alias(f"f{end}")) for end, name in (("a", "x"), ("b", "y"))]
     both = pairs.join(words[0], "a").join(words[1], "b")
     off = [f"(x.{w} ^ y.{w})" for w in PARITY]
     places = " + ".join(f"bit_count({w})" for w in (" ^ ".join(off), *off[1:]))
-    return both.where(f"9 * ({places}) <= x.n + y.n").select("a", "b")
+    return both.where(f"9 * ({places}) <= x.n + y.n").select("a", "b", "fa", "fb")
 
 
-def _near(texts: DataFrame, pairs: DataFrame, held) -> DataFrame:
+def _near(texts: DataFrame, pairs: DataFrame, *held) -> DataFrame:
     """Of pairs (a, b) those whose token sets have a Jaccard similarity of 0.8 or more."""
-    tokens = texts.mapInArrow(_tokens(held), "id long, tokens array<long>").groupBy("id").agg(F.first("tokens").alias("tokens"))
+    tokens = texts.mapInArrow(_tokens(*held), "id long, tokens array<long>").groupBy("id").agg(F.first("tokens").alias("tokens"))
     both = pairs.join(tokens.select(F.col("id").alias("a"), F.col("tokens").alias("x")), "a").join(tokens.select(F.col("id").alias("b"), F.col("tokens").alias("y")), "b")
     shared = F.size(F.array_intersect("x", "y"))
-    return both.where(9 * shared >= 4 * (F.size("x") + F.size("y"))).select("a", "b")  # shared / (x + y - shared) >= 4 / 5
+    return both.where(9 * shared >= 4 * (F.size("x") + F.size("y"))).select("a", "b", "fa", "fb")  # shared / (x + y - shared) >= 4 / 5
 
 
 #: Of two sets: 4/5 <= n/m <= 5/4; enough tokens may be left after the shared one; parity bits differ in no more places than the sets may.
@@ -167,16 +187,27 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     rarity = np.zeros(COUNTERS, np.int64)
     for bucket, n in counts:
         rarity[bucket] = n
-    held = docs.sparkSession.sparkContext.broadcast(rarity)
+    rank = np.empty(COUNTERS, np.uint16)
+    rank[np.argsort(rarity, kind="stable")] = np.arange(COUNTERS)
+    held = docs.sparkSession.sparkContext.broadcast(rank)
     lines = texts.mapInArrow(_described(held), f"d long, line int, id long, id2 long, n int, {' long, '.join(PARITY)} long, prefix array<int>")
     sets = checkpointed(lines.groupBy("id", "id2").agg(F.min(F.struct("d", "line")).alias("first"), *[F.first(c).alias(c) for c in ("n", *PARITY, "prefix")]))
     # with 3 tokens or fewer only an equal set is near
-    long = sets.where("n > 3").select("id", "first.d", "first.line", "n", "bits", "prefix")
-    shape = "token int, at int, id long, d long, line int, n int, bits long"
+    long = sets.where("n > 3").select("id", "n", "bits", "prefix")
+    shape = "token int, at int, id long, n int, bits long"
     shares = long.select(F.explode("prefix").alias("token")).select(F.col("token").cast("long").alias("token")).groupBy("token").agg(F.count("*").alias("sets")).where("sets > 1")
     shares = checkpointed(shares)
     send = lambda values: docs.sparkSession.sparkContext.broadcast(residue_filter(values, FILTER_BITS))
-    ends_of = lambda p: send(p.select(F.col("a").alias("id")).union(p.select("b")))
+
+    def later(pairs: DataFrame) -> DataFrame:
+        """The ids of the later sets of those pairs that are near."""
+        held = [send(pairs.select(F.explode(F.array(*ends)).alias("v"))) for ends in (("a", "b"), ("fa.d", "fb.d"))]
+        end = F.expr("CASE WHEN fa < fb THEN b WHEN fb < fa THEN a END").alias("id")
+        found = checkpointed(_near(texts, pairs, *held).select(end).where("id IS NOT NULL").distinct())
+        for filled in held:  # every executor holds a copy on disk for Python
+            filled.destroy()
+        return found
+
     two = send(shares.select("token"))
     every = long.mapInArrow(_spread(two), shape)
     ends = every.groupBy("token").agg(
@@ -185,27 +216,20 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     met = every.select("token", "id", "n", "bits").join(ends, "token").select("id", "n", "bits", F.explode(F.expr("array(struct(lo AS id, lo_n AS n, lo_bits AS bits), struct(hi AS id, hi_n AS n, hi_bits AS bits))")).alias("o"))
     met = met.where("id <> o.id AND 5 * n >= 4 * o.n AND 5 * o.n >= 4 * n AND 9 * bit_count(bits ^ o.bits) <= n + o.n")
     pairs = checkpointed(_alike(met.select(F.least("id", "o.id").alias("a"), F.greatest("id", "o.id").alias("b")).distinct(), sets))
-    two.destroy()  # every executor holds a copy on disk for Python
-    place = sets.select("id", "first")
-
-    def later(near: DataFrame) -> DataFrame:
-        x, y = place.select(F.col("id").alias("a"), F.col("first").alias("fa")), place.select(F.col("id").alias("b"), F.col("first").alias("fb"))
-        return near.join(x, "a").join(y, "b").select(F.explode(F.expr("CASE WHEN fa < fb THEN array(b) WHEN fb < fa THEN array(a) ELSE array() END")).alias("id")).distinct()
-
-    compared = ends_of(pairs)
-    gone = checkpointed(later(_near(texts, pairs, compared)))
-    compared.destroy()
+    two.destroy()
+    gone = later(pairs)
     four = send(shares.where("sets >= 4").select("token"))
     known = long.join(gone.withColumn("found", F.lit(True)), "id", "left").withColumn("found", F.coalesce("found", F.lit(False)))
-    many = known.mapInArrow(_spread(four, "found"), f"{shape}, found boolean")
-    # the two sides are one exchange, so the test of found mustn't be pushed below it: it names both
-    rest = many.alias("x").join(many.alias("y"), F.expr(f"x.token = y.token AND struct(x.d, x.line) < struct(y.d, y.line) AND NOT (y.found AND x.n > 0) AND {_POSSIBLE}"))
-    rest = rest.select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
-    rest = checkpointed(_alike(rest.join(pairs, ["a", "b"], "left_anti"), sets))
+    compared = pairs
+    for block in range(BLOCKS):
+        many = known.mapInArrow(_spread(four, "found", block=block), f"{shape}, found boolean")
+        # the two sides are one exchange: no test is of one side alone. Two sets that both go already needn't be compared.
+        rest = many.alias("x").join(many.alias("y"), F.expr(f"x.token = y.token AND x.id < y.id AND NOT (x.found AND y.found) AND {_POSSIBLE}"))
+        rest = rest.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct().join(compared, ["a", "b"], "left_anti")
+        compared = compared.union(checkpointed(_alike(rest, sets)))
     four.destroy()
-    compared = ends_of(rest)
-    gone = checkpointed(gone.union(later(_near(texts, rest, compared))).distinct())
-    compared.destroy()
+    rest = checkpointed(compared.join(pairs, ["a", "b"], "left_anti"))
+    gone = gone.union(later(rest)).distinct()
     marked = sets.select("id", "id2", "first").join(gone.withColumn("near", F.lit(True)), "id", "left")
     return marked.select("id", "id2", "first", F.coalesce("near", F.lit(False)).alias("near")), texts
 
