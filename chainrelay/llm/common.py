@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import gc
 import tempfile
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -43,6 +44,17 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return out
 
 
+def written(df: DataFrame) -> DataFrame:
+    """As checkpointed, by a Parquet table: joins with it know its size, and read the columns that they name alone."""
+    spark, schema = df.sparkSession, df.schema
+    path = f"{shared_dir(spark).rstrip('/')}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    del df
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+    return spark.read.schema(schema).parquet(path)
+
+
 def set_aside(docs: DataFrame, *kept: str) -> tuple[DataFrame, dict[str, str]]:
     """docs with all columns but the kept ones under names that nothing else uses, and these names with the true ones."""
     names = {f"in{i}__": c for i, c in enumerate(docs.columns) if c not in kept}

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chainrelay.llm.common import checkpointed, may_hold, mix64, residue_filter, restored, set_aside
+from chainrelay.llm.common import may_hold, mix64, residue_filter, restored, set_aside, written
 from chainrelay.llm.substrings import _chunks, chunk_words
 
 COUNTERS = 1 << 16
@@ -156,9 +156,10 @@ def _tokens(held, first_docs):
 def _alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """Of pairs (a, b) those whose 256 parity bits differ in no more places than near sets may, with their first places (fa, fb).
 
-    Long sets pass 64 bits by chance, few pass these.
+    Long sets pass 64 bits by chance, few pass these. Sets of no pair are left out first, by a broadcast where the pairs are few.
     """
-    words = [sets.select(F.col("id").alias(end), F.struct("n", *PARITY).alias(name), F.col("first").alias(f"f{end}")) for end, name in (("a", "x"), ("b", "y"))]
+    used = written(sets.select("id", "n", *PARITY, "first").join(pairs.select(F.explode(F.array("a", "b")).alias("id")), "id", "left_semi"))
+    words = [used.select(F.col("id").alias(end), F.struct("n", *PARITY).alias(name), F.col("first").alias(f"f{end}")) for end, name in (("a", "x"), ("b", "y"))]
     both = pairs.join(words[0], "a").join(words[1], "b")
     off = [f"(x.{w} ^ y.{w})" for w in PARITY]
     places = " + ".join(f"bit_count({w})" for w in (" ^ ".join(off), *off[1:]))
@@ -191,19 +192,19 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     rank[np.argsort(rarity, kind="stable")] = np.arange(COUNTERS)
     held = docs.sparkSession.sparkContext.broadcast(rank)
     lines = texts.mapInArrow(_described(held), f"d long, line int, id long, id2 long, n int, {' long, '.join(PARITY)} long, prefix array<int>")
-    sets = checkpointed(lines.groupBy("id", "id2").agg(F.min(F.struct("d", "line")).alias("first"), *[F.first(c).alias(c) for c in ("n", *PARITY, "prefix")]))
+    sets = written(lines.groupBy("id", "id2").agg(F.min(F.struct("d", "line")).alias("first"), *[F.first(c).alias(c) for c in ("n", *PARITY, "prefix")]))
     # with 3 tokens or fewer only an equal set is near
     long = sets.where("n > 3").select("id", "n", "bits", "prefix")
     shape = "token int, at int, id long, n int, bits long"
     shares = long.select(F.explode("prefix").alias("token")).select(F.col("token").cast("long").alias("token")).groupBy("token").agg(F.count("*").alias("sets")).where("sets > 1")
-    shares = checkpointed(shares)
+    shares = written(shares)
     send = lambda values: docs.sparkSession.sparkContext.broadcast(residue_filter(values, FILTER_BITS))
 
     def later(pairs: DataFrame) -> DataFrame:
         """The ids of the later sets of those pairs that are near."""
         held = [send(pairs.select(F.explode(F.array(*ends)).alias("v"))) for ends in (("a", "b"), ("fa.d", "fb.d"))]
         end = F.expr("CASE WHEN fa < fb THEN b WHEN fb < fa THEN a END").alias("id")
-        found = checkpointed(_near(texts, pairs, *held).select(end).where("id IS NOT NULL").distinct())
+        found = written(_near(texts, pairs, *held).select(end).where("id IS NOT NULL").distinct())
         for filled in held:  # every executor holds a copy on disk for Python
             filled.destroy()
         return found
@@ -215,20 +216,20 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     ).where("lo <> hi")
     met = every.select("token", "id", "n", "bits").join(ends, "token").select("id", "n", "bits", F.explode(F.expr("array(struct(lo AS id, lo_n AS n, lo_bits AS bits), struct(hi AS id, hi_n AS n, hi_bits AS bits))")).alias("o"))
     met = met.where("id <> o.id AND 5 * n >= 4 * o.n AND 5 * o.n >= 4 * n AND 9 * bit_count(bits ^ o.bits) <= n + o.n")
-    pairs = checkpointed(_alike(met.select(F.least("id", "o.id").alias("a"), F.greatest("id", "o.id").alias("b")).distinct(), sets))
+    pairs = written(_alike(written(met.select(F.least("id", "o.id").alias("a"), F.greatest("id", "o.id").alias("b")).distinct()), sets))
     two.destroy()
     gone = later(pairs)
     four = send(shares.where("sets >= 4").select("token"))
     known = long.join(gone.withColumn("found", F.lit(True)), "id", "left").withColumn("found", F.coalesce("found", F.lit(False)))
-    compared = pairs
+    found = None
     for block in range(BLOCKS):
         many = known.mapInArrow(_spread(four, "found", block=block), f"{shape}, found boolean")
         # the two sides are one exchange: no test is of one side alone. Two sets that both go already needn't be compared.
         rest = many.alias("x").join(many.alias("y"), F.expr(f"x.token = y.token AND x.id < y.id AND NOT (x.found AND y.found) AND {_POSSIBLE}"))
-        rest = rest.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct().join(compared, ["a", "b"], "left_anti")
-        compared = compared.union(checkpointed(_alike(rest, sets)))
+        rest = written(rest.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct())
+        found = rest if found is None else found.union(rest)
     four.destroy()
-    rest = checkpointed(compared.join(pairs, ["a", "b"], "left_anti"))
+    rest = written(_alike(written(found.distinct().join(pairs, ["a", "b"], "left_anti")), sets))
     gone = gone.union(later(rest)).distinct()
     marked = sets.select("id", "id2", "first").join(gone.withColumn("near", F.lit(True)), "id", "left")
     return marked.select("id", "id2", "first", F.coalesce("near", F.lit(False)).alias("near")), texts
