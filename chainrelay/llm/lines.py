@@ -5,7 +5,7 @@ token set of Jaccard similarity 0.8 or more; it doesn't matter whether that earl
 
 Lines with equal token sets are one set with its first place. Tokens are ordered by rarity (a sketch of 2^16 counters over all
 lines, broadcast) and only the prefix that any match must share is emitted. First each set meets one set for each of its
-prefix tokens, those of the smallest and of the largest id, which settles groups of near copies by one link each; the sets that are
+prefix tokens, the earliest and that of the smallest id, which settles groups of near copies by one link each; the sets that are
 still unmatched then meet all sets of tokens that more than three sets share. Filters of fixed size spare tokens that one set has alone. Pairs pass the length filter, the positional filter and a
 filters on 64, then on 256 parity bits of the sets before the sets themselves are compared.
 
@@ -116,7 +116,7 @@ def _spread(held, *more, block=None):
             if block is not None:
                 on &= token % BLOCKS == block
             kept = pa.array(row[on])
-            names = ["id", "n", "bits", *more]
+            names = ["id", "d", "line", "n", "bits", *more]
             yield pa.RecordBatch.from_arrays([pa.array(token[on]), pa.array(at[on].astype(np.int32)), *[batch.column(c).take(kept) for c in names]], names=["token", "at", *names])
 
     return run
@@ -161,9 +161,7 @@ def _alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     used = written(sets.select("id", "n", *PARITY, "first").join(pairs.select(F.explode(F.array("a", "b")).alias("id")), "id", "left_semi"))
     words = [used.select(F.col("id").alias(end), F.struct("n", *PARITY).alias(name), F.col("first").alias(f"f{end}")) for end, name in (("a", "x"), ("b", "y"))]
     both = pairs.join(words[0], "a").join(words[1], "b")
-    off = [f"(x.{w} ^ y.{w})" for w in PARITY]
-    places = " + ".join(f"bit_count({w})" for w in (" ^ ".join(off), *off[1:]))
-    return both.where(f"9 * ({places}) <= x.n + y.n").select("a", "b", "fa", "fb")
+    return both.where(f"9 * ({_OFF}) <= x.n + y.n").select("a", "b", "fa", "fb")
 
 
 def _near(texts: DataFrame, pairs: DataFrame, *held) -> DataFrame:
@@ -174,10 +172,13 @@ def _near(texts: DataFrame, pairs: DataFrame, *held) -> DataFrame:
     return both.where(9 * shared >= 4 * (F.size("x") + F.size("y"))).select("a", "b", "fa", "fb")  # shared / (x + y - shared) >= 4 / 5
 
 
+_XOR = [f"(x.{w} ^ y.{w})" for w in PARITY]
+#: In how many of their 256 parity bits two sets differ.
+_OFF = " + ".join(f"bit_count({w})" for w in (" ^ ".join(_XOR), *_XOR[1:]))
 #: Of two sets: 4/5 <= n/m <= 5/4; enough tokens may be left after the shared one; parity bits differ in no more places than the sets may.
 _POSSIBLE = (
     "5 * x.n >= 4 * y.n AND 5 * y.n >= 4 * x.n AND 9 * (1 + least(x.at, y.at) + least(x.n - x.at - 1, y.n - y.at - 1)) >= 4 * (x.n + y.n)"
-    " AND 9 * bit_count(x.bits ^ y.bits) <= x.n + y.n"
+    f" AND 9 * bit_count(x.bits ^ y.bits) <= x.n + y.n AND 9 * ({_OFF}) <= x.n + y.n"
 )
 
 
@@ -194,15 +195,15 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     lines = texts.mapInArrow(_described(held), f"d long, line int, id long, id2 long, n int, {' long, '.join(PARITY)} long, prefix array<int>")
     sets = written(lines.groupBy("id", "id2").agg(F.min(F.struct("d", "line")).alias("first"), *[F.first(c).alias(c) for c in ("n", *PARITY, "prefix")]))
     # with 3 tokens or fewer only an equal set is near
-    long = sets.where("n > 3").select("id", "n", "bits", "prefix")
-    shape = "token int, at int, id long, n int, bits long"
+    long = sets.where("n > 3").select("id", "first.d", "first.line", "n", *PARITY, "prefix")
+    shape = "token int, at int, id long, d long, line int, n int, bits long"
     shares = long.select(F.explode("prefix").alias("token")).select(F.col("token").cast("long").alias("token")).groupBy("token").agg(F.count("*").alias("sets")).where("sets > 1")
     shares = written(shares)
     send = lambda values: docs.sparkSession.sparkContext.broadcast(residue_filter(values, FILTER_BITS))
 
     def later(pairs: DataFrame) -> DataFrame:
         """The ids of the later sets of those pairs that are near."""
-        held = [send(pairs.select(F.explode(F.array(*ends)).alias("v"))) for ends in (("a", "b"), ("fa.d", "fb.d"))]
+        held = [send(pairs.select(F.explode(F.array(*ends)).alias("v")).distinct()) for ends in (("a", "b"), ("fa.d", "fb.d"))]
         end = F.expr("CASE WHEN fa < fb THEN b WHEN fb < fa THEN a END").alias("id")
         found = written(_near(texts, pairs, *held).select(end).where("id IS NOT NULL").distinct())
         for filled in held:  # every executor holds a copy on disk for Python
@@ -211,10 +212,10 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
 
     two = send(shares.select("token"))
     every = long.mapInArrow(_spread(two), shape)
-    ends = every.groupBy("token").agg(
-        F.min("id").alias("lo"), F.max("id").alias("hi"), F.min_by("n", "id").alias("lo_n"), F.max_by("n", "id").alias("hi_n"), F.min_by("bits", "id").alias("lo_bits"), F.max_by("bits", "id").alias("hi_bits")
-    ).where("lo <> hi")
-    met = every.select("token", "id", "n", "bits").join(ends, "token").select("id", "n", "bits", F.explode(F.expr("array(struct(lo AS id, lo_n AS n, lo_bits AS bits), struct(hi AS id, hi_n AS n, hi_bits AS bits))")).alias("o"))
+    early = F.expr("shiftleft(d, 20) | least(line, 1048575)")  # the order of places where no bits are lost; any set may be the hub
+    by = {"lo": early, "any": F.col("id")}
+    ends = every.groupBy("token").agg(*[F.min_by(c, key).alias(f"{end}_{c}") for end, key in by.items() for c in ("id", "n", "bits")])
+    met = every.select("token", "id", "n", "bits").join(ends, "token").select("id", "n", "bits", F.explode(F.expr("array(struct(lo_id AS id, lo_n AS n, lo_bits AS bits), struct(any_id AS id, any_n AS n, any_bits AS bits))")).alias("o"))
     met = met.where("id <> o.id AND 5 * n >= 4 * o.n AND 5 * o.n >= 4 * n AND 9 * bit_count(bits ^ o.bits) <= n + o.n")
     pairs = written(_alike(written(met.select(F.least("id", "o.id").alias("a"), F.greatest("id", "o.id").alias("b")).distinct()), sets))
     two.destroy()
@@ -223,10 +224,10 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     known = long.join(gone.withColumn("found", F.lit(True)), "id", "left").withColumn("found", F.coalesce("found", F.lit(False)))
     found = None
     for block in range(BLOCKS):
-        many = known.mapInArrow(_spread(four, "found", block=block), f"{shape}, found boolean")
-        # the two sides are one exchange: no test is of one side alone. Two sets that both go already needn't be compared.
-        rest = many.alias("x").join(many.alias("y"), F.expr(f"x.token = y.token AND x.id < y.id AND NOT (x.found AND y.found) AND {_POSSIBLE}"))
-        rest = written(rest.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct())
+        many = known.mapInArrow(_spread(four, *PARITY[1:], "found", block=block), f"{shape}, {' long, '.join(PARITY[1:])} long, found boolean")
+        # the two sides are one exchange: no test is of one side alone. A later set that goes already needn't be compared.
+        rest = many.alias("x").join(many.alias("y"), F.expr(f"x.token = y.token AND struct(x.d, x.line) < struct(y.d, y.line) AND NOT (y.found AND x.n > 0) AND {_POSSIBLE}"))
+        rest = written(rest.select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct())
         found = rest if found is None else found.union(rest)
     four.destroy()
     rest = written(_alike(written(found.distinct().join(pairs, ["a", "b"], "left_anti")), sets))
