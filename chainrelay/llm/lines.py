@@ -6,7 +6,7 @@ token set of Jaccard similarity 0.8 or more; it doesn't matter whether that earl
 Lines with equal token sets are one set with its first place. Tokens are ordered by rarity (a sketch of 2^16 counters over all
 lines, broadcast) and only the prefix that any match must share is emitted. First each set meets one set for each of its
 prefix tokens, the earliest and that of the smallest id, which settles groups of near copies by one link each; the sets that are
-still unmatched then meet all sets of tokens that more than three sets share. Filters of fixed size spare tokens that one set has alone. Pairs pass the length filter, the positional filter and a
+still unmatched then meet all sets of their shared tokens; no link depends on the first step. Filters of fixed size spare tokens that one set has alone. Pairs pass the length filter, the positional filter and a
 filters on 64, then on 256 parity bits of the sets before the sets themselves are compared.
 
 Null text has no lines. Null doc_ids come after all others. Rows with equal doc_id have equal order: their lines are not later than each other. An empty
@@ -220,16 +220,16 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     pairs = written(_alike(written(met.select(F.least("id", "o.id").alias("a"), F.greatest("id", "o.id").alias("b")).distinct()), sets))
     two.destroy()
     gone = later(pairs)
-    four = send(shares.where("sets >= 4").select("token"))
+    shared = send(shares.select("token"))  # every token again: the two hubs may be one set, or their columns of tied places
     known = long.join(gone.withColumn("found", F.lit(True)), "id", "left").withColumn("found", F.coalesce("found", F.lit(False)))
     found = None
     for block in range(BLOCKS):
-        many = known.mapInArrow(_spread(four, *PARITY[1:], "found", block=block), f"{shape}, {' long, '.join(PARITY[1:])} long, found boolean")
+        many = known.mapInArrow(_spread(shared, *PARITY[1:], "found", block=block), f"{shape}, {' long, '.join(PARITY[1:])} long, found boolean")
         # the two sides are one exchange: no test is of one side alone. A later set that goes already needn't be compared.
         rest = many.alias("x").join(many.alias("y"), F.expr(f"x.token = y.token AND struct(x.d, x.line) < struct(y.d, y.line) AND NOT (y.found AND x.n > 0) AND {_POSSIBLE}"))
         rest = written(rest.select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct())
         found = rest if found is None else found.union(rest)
-    four.destroy()
+    shared.destroy()
     rest = written(_alike(written(found.distinct().join(pairs, ["a", "b"], "left_anti")), sets))
     gone = gone.union(later(rest)).distinct()
     marked = sets.select("id", "id2", "first").join(gone.withColumn("near", F.lit(True)), "id", "left")
