@@ -9,8 +9,9 @@ prefix tokens, the earliest and that of the smallest id, which settles groups of
 still unmatched then meet all sets of their shared tokens; no link depends on the first step. Filters of fixed size spare tokens that one set has alone. Pairs pass the length filter, the positional filter and a
 filters on 64, then on 256 parity bits of the sets before the sets themselves are compared.
 
-Null text has no lines. Null doc_ids come after all others. Rows with equal doc_id have equal order: their lines are not later than each other. An empty
-table gives an empty result; extra columns pass through lines_removed.
+Null text has no lines. Null doc_ids come after all others. Rows with equal doc_id have equal order: of their lines those of smaller number are
+earlier, those of equal number aren't later than each other. A row is known by (doc_id, hash of text), so a line goes from its own text alone. An
+empty table gives an empty result; extra columns pass through lines_removed.
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from chainrelay.llm.common import may_hold, mix64, residue_filter, restored, set_aside, written
@@ -92,6 +93,11 @@ def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[Sets, np.ndarray
             yield Sets(texts), np.array(ids, np.int64)
 
 
+def _row_key(doc_id: Column, text: Column) -> tuple[Column, Column]:
+    """d (doc_id, nulls as the largest long) and t (hash of the text): rows where both are equal lose the same lines."""
+    return F.coalesce(doc_id.cast("long"), F.lit(LAST)).alias("d"), F.xxhash64(text).alias("t")
+
+
 def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total = np.zeros(COUNTERS, np.int64)
     for batch in batches:
@@ -133,9 +139,12 @@ def _described(rarity):
 
 
 def _places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for sets, d in _texts(batches):
-        a, b = sets.ids()
-        yield pa.RecordBatch.from_arrays([*map(pa.array, (d[sets.text], sets.number.astype(np.int32), a.view(np.int64), b.view(np.int64)))], names=["d", "line", "id", "id2"])
+    for batch in batches:
+        for texts, d, t in _chunks(batch.column("text"), batch.column("d"), batch.column("t")):
+            sets = Sets(texts)
+            a, b = sets.ids()
+            cols = [np.array(d, np.int64)[sets.text], np.array(t, np.int64)[sets.text], sets.number.astype(np.int32), a.view(np.int64), b.view(np.int64)]
+            yield pa.RecordBatch.from_arrays([*map(pa.array, cols)], names=["d", "t", "line", "id", "id2"])
 
 
 def _tokens(held, first_docs):
@@ -184,7 +193,7 @@ _POSSIBLE = (
 
 def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(sets, texts): sets has each distinct token set's id, id2, first place (d, line) and whether an earlier set is near."""
-    texts = docs.where("text IS NOT NULL").select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("d"), "text")
+    texts = docs.where("text IS NOT NULL").select(*_row_key(F.col("doc_id"), F.col("text")), "text")
     counts = texts.mapInArrow(_counted, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n")).collect()  # COUNTERS rows at most
     rarity = np.zeros(COUNTERS, np.int64)
     for bucket, n in counts:
@@ -237,11 +246,11 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 
 def removed_lines(docs: DataFrame) -> DataFrame:
-    """d (doc_id, nulls as the largest long), lines: the sorted numbers of the lines that go; documents that lose none are left out."""
+    """d, t (see _row_key), lines: the sorted numbers of the lines that go; documents that lose none are left out."""
     sets, texts = removed_sets(docs)
-    places = texts.mapInArrow(_places, "d long, line int, id long, id2 long")
-    gone = places.join(sets, ["id", "id2"]).where("near OR struct(d, line) > first").select("d", "line")
-    return gone.groupBy("d").agg(F.array_sort(F.collect_set("line")).alias("lines"))
+    places = texts.mapInArrow(_places, "d long, t long, line int, id long, id2 long")
+    gone = places.join(sets, ["id", "id2"]).where("near OR struct(d, line) > first").select("d", "t", "line")
+    return gone.groupBy("d", "t").agg(F.array_sort(F.collect_set("line")).alias("lines"))
 
 
 def _without(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -258,9 +267,9 @@ def _without(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def lines_removed(docs: DataFrame) -> DataFrame:
     """docs with their text without the lines that go; all rows and columns stay."""
-    gone = removed_lines(docs).withColumnsRenamed({"d": "_d", "lines": "_lines"})
+    gone = removed_lines(docs).withColumnRenamed("lines", "_lines")
     own, names = set_aside(docs, "doc_id", "text")
-    both = own.join(gone, F.coalesce(own["doc_id"].cast("long"), F.lit(LAST)) == gone["_d"], "left").drop("_d")
+    both = own.select("*", *_row_key(own["doc_id"], own["text"])).join(gone, ["d", "t"], "left").drop("d", "t")
     return restored(both.mapInArrow(_without, own.schema), docs, names)
 
 
@@ -271,5 +280,5 @@ def op3_lines(spark, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     gone = removed_lines(docs)
     n_lines = F.coalesce(F.size(F.filter(F.split("text", "\n", -1), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))).cast("long"), F.lit(0).cast("long"))
-    both = docs.select("doc_id", n_lines.alias("n_lines"), F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("d")).join(gone, "d", "left")
+    both = docs.select("doc_id", n_lines.alias("n_lines"), *_row_key(F.col("doc_id"), F.col("text"))).join(gone, ["d", "t"], "left")
     return both.select("doc_id", "n_lines", F.coalesce(F.size("lines").cast("long"), F.lit(0).cast("long")).alias("n_removed"), F.coalesce(F.array_join("lines", ","), F.lit("")).alias("removed"))

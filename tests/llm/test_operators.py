@@ -77,6 +77,19 @@ def test_lines(docs):
     assert sorted(r.text for r in twice) == ["", "a b c d e f", "a b c d e f"]
 
 
+def test_lines_of_texts_that_share_a_doc_id(spark, docs, tmp_path):
+    """A line that goes from one text stays in another text of the same doc_id, or of no doc_id."""
+    old = "one two three four five"
+    texts = [(1, f"{old}\nx y z"), (7, f"p q r\n{old}"), (7, "clean first line\nclean second line\nlast"), (None, f"{old}\nfree"), (None, "other\nwords here"), (None, None), (None, "other\nwords here")]
+    want = [texts[0][1], "p q r", texts[2][1], "free", texts[4][1], None, texts[6][1]]
+    got = lines.lines_removed(docs(*texts, extra="monotonically_increasing_id() AS at;3 AS d;4 AS t")).collect()
+    assert rows(spark.createDataFrame([(r.doc_id, r.text) for r in got], "a long, b string"), "a", "b") == sorted([(d, w) for (d, _), w in zip(texts, want, strict=True)], key=repr)
+    docs(*texts).write.parquet(f"file://{tmp_path}/documents.parquet")
+    got = lines.op3_lines(spark, f"file://{tmp_path}")
+    n = [(1, 2, 0, ""), (7, 2, 1, "1"), (7, 3, 0, ""), (None, 2, 1, "0"), (None, 2, 0, ""), (None, 0, 0, ""), (None, 2, 0, "")]
+    assert rows(got, "doc_id", "n_lines", "n_removed", "removed") == sorted(n, key=repr)
+
+
 # ---- 4
 def test_topk(spark):
     rng = np.random.default_rng(4)
