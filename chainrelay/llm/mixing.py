@@ -19,7 +19,7 @@ from chainrelay.llm.common import restored, set_aside
 SEED = 9
 #: Sources up to this many rows are broadcast; more are joined by a shuffle.
 BROADCAST_ROWS = 100_000
-#: Larger rates are inverted whole documents at a time: floor(rate / LARGEST) certain copies and a Poisson rest would not be Poisson, so they are refused.
+#: Up to this rate the distribution is summed from 0; beyond it exp(-rate) nears the least double, so the sum starts 12 deviations below the mean and is scaled to 1.
 LARGEST = 500.0
 
 
@@ -47,15 +47,19 @@ def mixed(docs: DataFrame, targets: dict[str | None, float] | None = None, size:
     found = rates(docs, targets, size)
     # P(count <= k) for k from 0 until the tail is below 2^-52; the term count is over the mean by 12 deviations
     last = "CAST(rate + 12 * sqrt(rate) + 20 AS INT)"
-    steps = f"aggregate(sequence(1, {last}), named_struct('p', exp(-rate), 'c', array(exp(-rate))), (s, k) -> named_struct('p', s.p * rate / k, 'c', concat(s.c, array(element_at(s.c, -1) + s.p * rate / k))), s -> s.c)"
-    limits = found.select(F.col("source").alias("_s"), F.expr(f"CASE WHEN rate <= {LARGEST} THEN {steps} ELSE raise_error('a source would be repeated over {int(LARGEST)} times') END").alias("_c"))
+    steps = lambda k, p, done: f"aggregate(sequence({k}, {last}), named_struct('p', {p}, 'c', array({p})), (s, k) -> named_struct('p', s.p * rate / k, 'c', concat(s.c, array(element_at(s.c, -1) + s.p * rate / k))), s -> {done})"
+    # what is left out below is under 2^-64, less than the numbers tell apart
+    least = f"CASE WHEN rate <= {LARGEST} THEN 0 ELSE CAST(rate - 12 * sqrt(rate) - 20 AS INT) END"
+    near = steps("_least + 1", "1D", "transform(s.c, c -> c / element_at(s.c, -1))")
+    found = found.withColumn("_least", F.expr(least))
+    limits = found.select(F.col("source").alias("_s"), "_least", F.expr(f"CASE WHEN rate <= {LARGEST} THEN {steps(1, 'exp(-rate)', 's.c')} ELSE {near} END").alias("_c"))
     if limits.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
         limits = F.broadcast(limits)
     own, names = set_aside(docs, "doc_id", "source")
     drawn = own.join(limits, own["source"].eqNullSafe(limits["_s"])).withColumn("_u", uniform(F.lit(seed), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
     # so many limits are at or below the number: the smallest k with P(count <= k) above it
-    times = F.expr("size(filter(transform(array(_u), u -> transform(_c, c -> c <= u))[0], x -> x))")
-    copies = drawn.withColumn("_n", times).where("_n > 0").drop("_s", "_c", "_u").withColumn("copy", F.explode(F.expr("sequence(0, _n - 1)"))).drop("_n")
+    times = F.expr("_least + size(filter(transform(array(_u), u -> transform(_c, c -> c <= u))[0], x -> x))")
+    copies = drawn.withColumn("_n", times).where("_n > 0").drop("_s", "_c", "_u", "_least").withColumn("copy", F.explode(F.expr("sequence(0, _n - 1)"))).drop("_n")
     key = F.md5(F.concat_ws(":", F.lit(seed), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.col("copy")))
     keyed = copies.withColumn("mix_key", key)
     return restored(keyed, docs, names, "copy", "mix_key").repartition("mix_key").sortWithinPartitions("mix_key")

@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import math
 import random
 import re
 import zlib
@@ -243,6 +244,20 @@ def test_mixing(docs):
     assert counts[2] > 100 and counts[4] > 20  # mean 2: a quarter has two, a tenth four
 
 
+@pytest.mark.parametrize("rate", [499, 501, 700, 2000, 30000])
+def test_mixing_inverts_large_rates(docs, rate):
+    """Every document's count is the inverse of the Poisson distribution at its number, whatever the rate."""
+    ids = [*range(11), None]
+    got = collections.Counter(r.doc_id for r in mixing.mixed(docs(*[(i, "x") for i in ids]), size=float(rate)).select("doc_id").collect())
+    for i in ids:
+        u = (int(hashlib.md5(f"{mixing.SEED}:{'' if i is None else i}".encode()).hexdigest()[:12], 16) + 0.5) / 2**48
+        k, below = 0, math.exp(-rate)
+        while below <= u:
+            k += 1
+            below += math.exp(k * math.log(rate) - rate - math.lgamma(k + 1))
+        assert got[i] == k
+
+
 # ---- 10
 PATTERNS = (r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", r"[0-9]([\x20-]?[0-9])+", r"\+[0-9][\x20().0-9-]+[0-9]")
 
