@@ -1,7 +1,7 @@
 """Personal data by fixed patterns and a semi-Markov conditional random field.
 
 The base finds emails, IPv4 addresses, card and phone numbers by pattern and check. The model adds spans in other spellings: in
-windows around digits, at-signs and spelt dots it proposes candidate segments of at most LONGEST tokens, scores each whole span by
+stretches around numbers and all spellings of emails it proposes candidate segments of at most LONGEST tokens, scores each whole span by
 features of its shape, its checks and its neighbours, and a dynamic programme over the tokens picks the best set of segments
 and types jointly; spans that overlap a base span are left out, so base spans stay as they are.
 
@@ -28,7 +28,7 @@ TRAIN_WINDOWS = 600
 EPOCHS = 6
 LONGEST = 24
 MARGIN = 32
-#: A window is cut where it passes this many characters, so very long runs of digits stay bounded in work.
+#: A window that weights are fitted on is cut where it passes this many characters, so that work on very long runs of digits stays bounded.
 WINDOW = 400
 
 _DOMAIN = re.compile(r"@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]+)+")
@@ -38,7 +38,12 @@ _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _HINT = re.compile(r"[0-9@]|[ \[(<{]dot[ \])>}]")
 _TOKEN = re.compile(r"[A-Za-z]+|[0-9]+|[^A-Za-z0-9]", re.S)
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
-_LOOSE = re.compile(r"[A-Za-z0-9][A-Za-z0-9._%+-]*(?:@|\s?[\[(<{]\s?(?:at|@)\s?[\])>}]\s?| at | @ )[A-Za-z0-9-]+(?:(?:\.|\s?[\[(<{]\s?(?:dot|\.)\s?[\])>}]\s?| dot )[A-Za-z0-9-]+)+")
+_AT = r"(?:@|\s?[\[(<{]\s?(?:at|@)\s?[\])>}]\s?| at | @ )"
+_HOST = r"[A-Za-z0-9-]++(?:(?:\.|\s?[\[(<{]\s?(?:dot|\.)\s?[\])>}]\s?| dot )[A-Za-z0-9-]++)+"
+#: A local part starts with a letter or digit that none stands before, and isn't tried again at its other ends: long runs stay linear.
+_LOOSE = re.compile(f"(?<![A-Za-z0-9])[A-Za-z0-9][A-Za-z0-9._%+-]*+{_AT}{_HOST}")
+#: An at-sign in any spelling with a host after it, looked for at every place, as two may share a blank.
+_AT_HOST = re.compile(f"(?={_AT}({_HOST}))")
 _NUMERIC = re.compile(r"[+(]?[0-9][0-9\x20().\-/\[\]]*[0-9]")
 
 
@@ -81,8 +86,34 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
+def _sources(text: str) -> Iterator[tuple[int, int]]:
+    """(start, end) of all that candidates() takes segments from: every spelling of an email, every run of numbers of 7 characters."""
+    for m in _AT_HOST.finditer(text):
+        start = m.start()
+        while start > 0 and text[start - 1] in _LOCAL:
+            start -= 1
+        if start < m.start():
+            yield start, m.end(1)
+    for m in _NUMERIC.finditer(text):
+        if m.end() - m.start() >= 7:
+            yield m.span()
+
+
+def stretches(text: str) -> Iterator[tuple[int, str]]:
+    """The text around candidates with MARGIN characters on both sides, apart from each other, as (offset, text)."""
+    low = high = 0
+    for s, e in sorted(_sources(text)):
+        if s - MARGIN > high or e + MARGIN - low > WINDOW:
+            if high:
+                yield low, text[low:high]
+            low = max(0, s - MARGIN, high)
+        high = max(high, e + MARGIN)
+    if high:
+        yield low, text[low:high]
+
+
 def windows(text: str) -> Iterator[tuple[int, str]]:
-    """Stretches around digits and at-signs, apart from each other, as (offset, text)."""
+    """Stretches around digits and at-signs to fit the weights on, apart from each other, as (offset, text)."""
     low = high = None
     for m in _HINT.finditer(text):
         s, e = max(0, m.start() - MARGIN), m.end() + MARGIN
@@ -278,11 +309,9 @@ def fitted(samples: list[str]) -> Weights:
 
 def all_spans(text: str, weights: Weights) -> tuple[list, list]:
     """Base spans, and base spans with those that the model adds."""
-    if not _HINT.search(text):
-        return [], []
     base = base_spans(text)
     more = list(base)
-    for offset, part in windows(text) if weights else ():
+    for offset, part in stretches(text) if weights else ():
         for s, k, e in decoded(part, weights):
             s, e = s + offset, e + offset
             if not any(x < e and s < y for x, _, y in more):

@@ -287,6 +287,25 @@ def test_pii_model(docs):
     assert pii.find(docs()).count() == 0
 
 
+PII_TEXTS = [f"write to user{i}.x@mail{i % 5}.example.com or +1 ({200 + i}) 555-{1000 + i} from 10.0.{i}.{i + 1} with 4111 1111 1111 1111 now" for i in range(60)]
+
+
+def pii_weights():
+    return pii.fitted([w for t in PII_TEXTS for _, w in pii.windows(t)])
+
+
+def test_pii_spellings_without_other_hints():
+    weights = pii_weights()
+    for a, d in [(" at ", " dot "), (" [at] ", " [dot] "), ("[at]", "."), (" (at) ", "."), (" at ", "."), (" [at] ", ".")]:
+        name = f"jane{a}mail{d}example{d}com"
+        text = f"please write to {name} today"
+        assert [(16, 16 + len(name))] == [(s, e) for _, part in pii.stretches(text) for _, _, k, s, e in pii.candidates(part)[1] if k == 0]
+        if (a, d) in ((" [at] ", "."), (" (at) ", "."), ("[at]", "."), (" at ", " dot ")):
+            assert pii.all_spans(text, weights)[1] == [(16, 0, 16 + len(name))], name
+    assert list(pii.stretches("look at that at the end. go")) == []
+    assert list(pii.stretches("go at at x.com"))[0][1] == "go at at x.com"
+
+
 def test_semi_markov_sums():
     """Probabilities of segments by the two-way sums are those of all segmentations, one by one."""
     import itertools
