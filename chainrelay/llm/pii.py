@@ -13,6 +13,7 @@ windows the model adds nothing. Null text is empty. Offsets count code points. R
 from __future__ import annotations
 
 import hashlib
+import heapq
 import math
 import random
 import re
@@ -100,13 +101,13 @@ def _sources(text: str) -> Iterator[tuple[int, int]]:
 
 
 def stretches(text: str) -> Iterator[tuple[int, str]]:
-    """The text around candidates with MARGIN characters on both sides, apart from each other, as (offset, text)."""
+    """The text around candidates with MARGIN characters on both sides, apart from each other, as (offset, text); none cuts a candidate."""
     low = high = 0
     for s, e in sorted(_sources(text)):
-        if s - MARGIN > high or e + MARGIN - low > WINDOW:
+        if s - MARGIN > high:
             if high:
                 yield low, text[low:high]
-            low = max(0, s - MARGIN, high)
+            low = max(0, s - MARGIN)
         high = max(high, e + MARGIN)
     if high:
         yield low, text[low:high]
@@ -149,36 +150,51 @@ def _shape(kind: int, text: str, s: int, e: int) -> list[str]:
 _CUES = {"tel", "phone", "call", "fax", "mobile", "card", "visa", "number", "mail", "email", "contact", "ip", "host", "server", "version", "id", "order", "isbn"}
 
 
-def candidates(text: str, gold: set | tuple = ()) -> tuple[int, list[tuple[int, int, int, int, int]]]:
-    """Number of tokens; (first token, end token, kind, start, end) of every segment worth a score."""
+Segment = tuple[int, int, int, int, int]
+
+
+def segments(text: str, gold: set | tuple = ()) -> tuple[int, Iterator[Segment]]:
+    """Number of tokens; in order (first token, end token, kind, start, end) of every segment worth a score, not held at once."""
     ends = [m.end() for m in _TOKEN.finditer(text)]
     starts = [0, *ends[:-1]]
     first, last = {s: i for i, s in enumerate(starts)}, {e: i + 1 for i, e in enumerate(ends)}
-    out = {(first[s], last[e], k, s, e) for s, k, e in gold if s in first and e in last}
+    whole = {(first[s], last[e], k, s, e) for s, k, e in gold if s in first and e in last}
     for m in _LOOSE.finditer(text):
         if m.start() in first and m.end() in last and last[m.end()] - first[m.start()] <= LONGEST:
-            out.add((first[m.start()], last[m.end()], 0, m.start(), m.end()))
-    for m in _NUMERIC.finditer(text):
-        if m.end() - m.start() < 7 or m.start() not in first or m.end() not in last:
-            continue
-        i0, j0 = first[m.start()], last[m.end()]
-        opens = [i for i in range(i0, j0) if text[starts[i]] in "+(0123456789"]
-        closes = [j for j in range(i0 + 1, j0 + 1) if text[ends[j - 1] - 1] in "0123456789"]
-        for i in opens:
-            for j in closes:
-                if not i < j <= i + LONGEST:
-                    continue
-                s, e = starts[i], ends[j - 1]
-                n = sum(c in "0123456789" for c in text[s:e])
-                if n < 4 or n > 19:
+            whole.add((first[m.start()], last[m.end()], 0, m.start(), m.end()))
+
+    def numeric() -> Iterator[Segment]:
+        for m in _NUMERIC.finditer(text):
+            if m.end() - m.start() < 7 or m.start() not in first or m.end() not in last:
+                continue
+            j0 = last[m.end()]
+            for i in range(first[m.start()], j0):
+                s = starts[i]
+                if text[s] not in "+(0123456789":
                     continue
-                if text.count(".", s, e) == 3 and n <= 12:
-                    out.add((i, j, 1, s, e))
-                if n >= 12:
-                    out.add((i, j, 2, s, e))
-                if 7 <= n <= 15:
-                    out.add((i, j, 3, s, e))
-    return len(ends), sorted(out)
+                for j in range(i + 1, min(i + LONGEST, j0) + 1):
+                    e = ends[j - 1]
+                    if e - s > 19 + LONGEST:  # over 19 digits, as all other tokens here are single characters
+                        break
+                    if text[e - 1] not in "0123456789":
+                        continue
+                    n = sum(c in "0123456789" for c in text[s:e])
+                    if n < 4 or n > 19:
+                        continue
+                    if text.count(".", s, e) == 3 and n <= 12:
+                        yield i, j, 1, s, e
+                    if n >= 12:
+                        yield i, j, 2, s, e
+                    if 7 <= n <= 15:
+                        yield i, j, 3, s, e
+
+    return len(ends), heapq.merge(sorted(whole), numeric())
+
+
+def candidates(text: str, gold: set | tuple = ()) -> tuple[int, list[Segment]]:
+    """As segments, in a list and each once."""
+    n, found = segments(text, gold)
+    return n, sorted(set(found))
 
 
 Weights = dict[str, float]
@@ -186,19 +202,18 @@ Weights = dict[str, float]
 
 def decoded(text: str, weights: Weights) -> list[tuple[int, int, int]]:
     """(start, kind, end) of the best segmentation of a window; plain tokens score 0."""
-    n, found = candidates(text)
-    if not found:
-        return []
+    n, found = segments(text)
+    c = next(found, None)
     by_end: dict[int, list] = {}
-    for c in found:
-        by_end.setdefault(c[1], []).append(c)
     best, back = [0.0] * (n + 1), [None] * (n + 1)
-    for j in range(1, n + 1):
-        best[j] = best[j - 1]
-        for c in by_end.get(j, ()):
-            score = best[c[0]] + sum(weights.get(f, 0.0) for f in _shape(c[2], text, c[3], c[4]))
+    for j in range(n + 1):
+        best[j] = best[j - 1] if j else 0.0
+        for score, x in by_end.pop(j, ()):
             if score > best[j] + 1e-12:
-                best[j], back[j] = score, c
+                best[j], back[j] = score, x
+        while c is not None and c[0] == j:
+            by_end.setdefault(c[1], []).append((best[j] + sum(weights.get(f, 0.0) for f in _shape(c[2], text, c[3], c[4])), c))
+            c = next(found, None)
     out, j = [], n
     while j > 0:
         if back[j] is None:

@@ -306,6 +306,17 @@ def test_pii_spellings_without_other_hints():
     assert list(pii.stretches("go at at x.com"))[0][1] == "go at at x.com"
 
 
+def test_pii_dense_and_long_texts_are_not_cut():
+    weights = pii_weights()
+    long = "christopher.montgomery [at] engineering-dept [dot] example [dot] com"
+    text = "x " * 40 + long
+    assert pii.all_spans(text, weights)[1] == [(80, 0, 80 + len(long))]
+    name = "jane [at] mail [dot] example [dot] com"
+    text = "".join(f"{name} , " for _ in range(200))
+    assert [(s, e) for s, _, e in pii.all_spans(text, weights)[1]] == [(i * (len(name) + 3), i * (len(name) + 3) + len(name)) for i in range(200)]
+    assert pii.all_spans("1" * 50_000 + "a" * 50_000 + " at " + "5 " * 50_000, weights)[0] == []
+
+
 def test_semi_markov_sums():
     """Probabilities of segments by the two-way sums are those of all segmentations, one by one."""
     import itertools
