@@ -4,7 +4,7 @@ Words that no template has end a match; every stretch of template words that is
 state after each word gives the longest suffix that is a run of some template (matching statistics). Runs of MATCH words
 or more, as long as they grow, are long matches; matches of one template that follow each other in the document
 and in the template, with at most GAP words between, chain into a span. A template's cover is the share of its words in its
-best span; covers of LABEL_AT or more give its label, and the score is the greatest cover. A base phrase gives its label and score 1.
+best span; a span with a cover of LABEL_AT or more gives its label if it holds the label's distinguishing words (MARKS), and the score is the greatest cover. A base phrase gives its label and score 1.
 
 Words: A-Z lower-cased, then runs of anything but ASCII punctuation, space and controls. Null text is empty: no words, no
 labels, score 0. Texts are read whole, in memory in proportion to one text. Repeated rows get equal results; other columns aren't read.
@@ -37,15 +37,51 @@ TEMPLATES = [
     ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies"),
     ("gpl-3", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or at your option any later version"),
     ("gpl-3", "this work is licensed under the gnu general public license version 3"),
+    ("gpl-2", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 2 of the license or at your option any later version"),
+    ("lgpl-2.1", "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation either version 2 1 of the license or at your option any later version"),
+    ("lgpl-3", "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation either version 3 of the license or at your option any later version"),
+    ("agpl-3", "this program is free software you can redistribute it and or modify it under the terms of the gnu affero general public license as published by the free software foundation either version 3 of the license or at your option any later version"),
+    ("gpl-2", "this work is licensed under the gnu general public license version 2"),
+    ("lgpl-2.1", "this work is licensed under the gnu lesser general public license version 2 1"),
+    ("lgpl-3", "this work is licensed under the gnu lesser general public license version 3"),
+    ("agpl-3", "this work is licensed under the gnu affero general public license version 3"),
     ("mpl-2", "this source code form is subject to the terms of the mozilla public license v 2 0 if a copy of the mpl was not distributed with this file you can obtain one at"),
     ("unlicense", "this is free and unencumbered software released into the public domain anyone is free to copy modify publish use compile sell or distribute this software either in source code form or as a compiled binary for any purpose commercial or non commercial and by any means"),
     ("cc-by", "this work is licensed under a creative commons attribution 4 0 international license"),
     ("cc-by-sa", "this work is licensed under a creative commons attribution sharealike 4 0 international license"),
     ("cc-by-nc", "this work is licensed under a creative commons attribution noncommercial 4 0 international license"),
+    ("cc-by-nd", "this work is licensed under a creative commons attribution noderivatives 4 0 international license"),
+    ("cc-by-nc-sa", "this work is licensed under a creative commons attribution noncommercial sharealike 4 0 international license"),
+    ("cc-by-nc-nd", "this work is licensed under a creative commons attribution noncommercial noderivatives 4 0 international license"),
     ("cc-by-nc", "licensed under cc by nc 4 0"),
+    ("cc0", "to the extent possible under law the author has waived all copyright and related or neighboring rights to this work"),
+    ("cc0", "this work is licensed under the creative commons cc0 1 0 universal license"),
     ("arr", "all rights reserved no part of this publication may be reproduced distributed or transmitted in any form or by any means without the prior written permission of the publisher"),
 ]
 
+_GNU = {"gpl": "gnu general public license", "lgpl": "gnu lesser general public license", "agpl": "gnu affero general public license"}
+_AFTER = ("4 0", "3 0", "2 5", "2 0", "1 0", "international", "unported", "license")
+
+
+def _gnu(family: str, version: str) -> list[tuple[str, ...]]:
+    return [(_GNU[family],), tuple(f"{before}{version}" for before in ("either version ", "foundation version ", "license version ", "license v", "license v "))]
+
+
+def _cc(*kinds: str) -> list[tuple[str, ...]]:
+    return [tuple(f"creative commons attribution{k and ' ' + k} {a}" for k in kinds for a in _AFTER)]
+
+
+#: Labels whose templates share most words with those of others: of each tuple a span, or the SLACK words after it, must hold one phrase.
+MARKS = {
+    "apache-2": [("apache license version 2", "apache license v2", "apache license 2 0")],
+    "mpl-2": [("mozilla public license v 2", "mozilla public license version 2")],
+    "gpl-2": _gnu("gpl", "2"), "gpl-3": _gnu("gpl", "3"), "lgpl-2.1": _gnu("lgpl", "2 1"), "lgpl-3": _gnu("lgpl", "3"), "agpl-3": _gnu("agpl", "3"),
+    "cc-by": _cc(""), "cc-by-sa": _cc("sharealike", "share alike"), "cc-by-nd": _cc("noderivatives", "noderivs", "no derivatives"),
+    "cc-by-nc": [(*_cc("noncommercial", "non commercial")[0], "cc by nc 4 0")], "cc-by-nc-sa": _cc("noncommercial sharealike", "non commercial share alike"),
+    "cc-by-nc-nd": _cc("noncommercial noderivatives", "noncommercial noderivs", "non commercial no derivatives"), "cc0": [("waived all copyright and related", "commons cc0")],
+}
+SLACK = 3
+
 _WORD = bytes.maketrans(bytes(range(128)), bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(128)))
 
 
@@ -169,15 +205,24 @@ def base_places(ws: list[bytes]) -> list[tuple[int, str]]:
     return out
 
 
+def told_apart(label: str, ws: list[bytes]) -> bool:
+    """Whether the words hold the distinguishing phrases of the label."""
+    flat = b" " + b" ".join(ws) + b" "
+    return all(any(f" {phrase} ".encode() in flat for phrase in phrases) for phrases in MARKS.get(label, ()))
+
+
 def scanned(text: str | None) -> tuple:
     ws = words(text)
     base = base_places(ws)
     covers: dict[str, float] = {}
-    for label, _, _, cover in spans(ws):
+    more: set[str] = set()
+    for label, s, e, cover in spans(ws):
         covers[label] = max(cover, covers.get(label, 0.0))
+        if cover >= LABEL_AT and told_apart(label, ws[s : e + SLACK]):
+            more.add(label)
     labels = {label for _, label in base}
     score = 1.0 if base else max(covers.values(), default=0.0)
-    more = labels | {label for label, cover in covers.items() if cover >= LABEL_AT}
+    more |= labels
     at = [w for w, _ in base]
     return len(ws), len(base), min(at, default=None), max(at, default=None), ",".join(sorted(labels)), ",".join(sorted(more)), score
 

@@ -232,6 +232,18 @@ def test_licences(docs):
     assert licences.found_spans(docs(texts[3])).first().label == "mit" and licences.scan(docs()).count() == 0
 
 
+def test_licences_of_one_family_are_told_apart():
+    notice = "This {} is free software; you can redistribute it and/or modify it under the terms of the GNU {} as published by the Free Software Foundation; either version {} of the License, or (at your option) any later version."
+    gnu = [("program", "General Public License", "2", "gpl-2"), ("program", "General Public License", "3", "gpl-3"), ("library", "Lesser General Public License", "2.1", "lgpl-2.1"), ("library", "Lesser General Public License", "3", "lgpl-3"), ("program", "Affero General Public License", "3", "agpl-3")]
+    texts = {notice.format(*g[:3]): g[3] for g in gnu}
+    texts |= {f"This work is licensed under the GNU General Public License version {v}": f"gpl-{v}" for v in "23"}
+    cc = [("Attribution", "cc-by"), ("Attribution-ShareAlike", "cc-by-sa"), ("Attribution-NonCommercial", "cc-by-nc"), ("Attribution-NoDerivatives", "cc-by-nd"), ("Attribution-NonCommercial-ShareAlike", "cc-by-nc-sa"), ("Attribution-NonCommercial-NoDerivatives", "cc-by-nc-nd")]
+    texts |= {f"This work is licensed under a Creative Commons {name} 4.0 International License": label for name, label in cc}
+    texts |= {"To the extent possible under law, the author has waived all copyright and related or neighboring rights to this work.": "cc0"}
+    texts |= {"This work is licensed under the terms of our shop": "", "This work is licensed under a private agreement": "", "licensed under the Apache License, Version 1.1": "", "licensed under the Apache License, Version 2.0": "apache-2"}
+    assert {t: licences.scanned(t)[5] for t in texts} == texts
+
+
 # ---- 9
 def test_mixing(docs):
     df = docs(*[f"text {i}" for i in range(600)], (None, "no id"), extra="1 AS _s;2 AS n;3 AS rate")
