@@ -206,11 +206,14 @@ def bench_passages() -> Fixture:
 
     def edges(spark, sf):
         docs, items = table(spark, sf, "documents"), table(spark, sf, "benchmark")
-        probe = lambda c: F.expr(f"element_at(split({c}, ' '), 3)")
-        # a shared word joins them; containment is checked on these only
+        # a word between two others stands whole in any text that contains the passage: the longest such word joins them, and containment is
+        # checked on these only; the few items without one meet all documents
+        inner = r"filter(slice(split(text, '\\s+'), 2, greatest(size(split(text, '\\s+')) - 2, 0)), x -> x <> '')"
+        passages = items.select("item_id", F.col("text").alias("passage"), F.expr(f"array_max(transform({inner}, x -> struct(length(x) AS n, x AS w))).w").alias("w")).where("passage IS NOT NULL")
         words = docs.select("doc_id", "text", F.explode(F.array_distinct(F.split("text", r"\s+"))).alias("w"))
-        met = words.join(items.select("item_id", F.col("text").alias("passage"), probe("text").alias("w")), "w").where("contains(text, passage)")
-        return base.edges(spark, sf).union(met.select((F.col("item_id") + item).alias("src"), F.col("doc_id").alias("dst")).distinct())
+        met = words.join(passages.where("w IS NOT NULL"), "w").where("contains(text, passage)").select("item_id", "doc_id")
+        short = docs.join(F.broadcast(passages.where("w IS NULL")), F.expr("contains(text, passage)")).select("item_id", "doc_id")
+        return base.edges(spark, sf).union(met.union(short).select((F.col("item_id") + item).alias("src"), F.col("doc_id").alias("dst")).distinct())
 
     def vertices(spark, sf):
         tags = table(spark, sf, "labels").select("doc_id", F.expr("CASE WHEN toxic = 1 THEN 'toxic' WHEN quality = 1 THEN 'good' ELSE 'plain' END").alias("tag"))

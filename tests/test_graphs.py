@@ -143,3 +143,17 @@ def test_store_round_trip(spark, tmp_path):
         assert sorted(map(tuple, getattr(index, part).collect())) == sorted(map(tuple, getattr(back, part).collect()))
     assert answer.reaches(back, 4, 7) and not answer.reaches(back, 0, 7)
     assert not e.where(F.col("src") == 99).count()
+
+
+def test_passages_meet_every_document_that_contains_them(spark, tmp_path):
+    """Short items, items with double blanks, line breaks or tabs, and an item that ends inside a word."""
+    from chainrelay.sources import edges as sources
+
+    docs = ["solo star", "we see one two threes here", "a b  c d", "say x y\nz now", "tab p\tq r s", "double  blank", "none of it"]
+    items = ["solo", "one two three", "a b  c", "x y\nz", "p\tq r", "e  b", "absent words stay away", None, "see one"]
+    frame = spark.createDataFrame([(i, "s", "en", t, len(t)) for i, t in enumerate(docs)], "doc_id long, source string, lang string, text string, n_chars long")
+    frame.write.parquet(f"file://{tmp_path}/documents.parquet")
+    spark.createDataFrame(list(enumerate(items)), "item_id long, text string").write.parquet(f"file://{tmp_path}/benchmark.parquet")
+    item = 7 * sources.LAYER
+    got = sources.bench_passages().edges(spark, f"file://{tmp_path}").where(F.col("src") >= item).collect()
+    assert sorted((r.src - item, r.dst) for r in got) == [(i, d) for i, x in enumerate(items) for d, t in enumerate(docs) if x is not None and x in t]
