@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import gc
 import tempfile
 import uuid
@@ -9,6 +11,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -44,15 +47,50 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return out
 
 
-def written(df: DataFrame) -> DataFrame:
-    """As checkpointed, by a Parquet table: joins with it know its size, and read the columns that they name alone."""
-    spark, schema = df.sparkSession, df.schema
-    path = f"{shared_dir(spark).rstrip('/')}/table-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    del df
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-    return spark.read.schema(schema).parquet(path)
+def store_of(uri: str) -> tuple[fs.FileSystem, str]:
+    """The file system of a path, and the path there; a path without a scheme is a local one."""
+    return fs.FileSystem.from_uri(uri if "://" in uri else uri.replace("file:", "file://", 1) if uri.startswith("file:/") else f"file://{uri}")
+
+
+def removed(uri: str) -> None:
+    """Removes a folder, if it is there."""
+    store, path = store_of(uri)
+    with contextlib.suppress(FileNotFoundError):
+        store.delete_dir(path)
+
+
+#: A setting of the running session: the shuffle files of a query go when it ends, so that they needn't wait for the driver's garbage collector.
+CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+class Scratch:
+    """Parquet tables below the shared folder: joins with them know their size, and read the columns that they name alone.
+
+    A table is dropped when it isn't needed any more, all that are left go when the application ends.
+    """
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.root, self.paths = spark, f"{shared_dir(spark).rstrip('/')}/tables-{uuid.uuid4().hex}", {}
+        atexit.register(self._close)
+
+    def _close(self) -> None:
+        with contextlib.suppress(Exception):
+            removed(self.root)
+
+    def kept(self, name: str, df: DataFrame) -> DataFrame:
+        path, schema, before = f"{self.root}/{name}-{uuid.uuid4().hex}", df.schema, self.spark.conf.get(CLEAN, "false")
+        self.spark.conf.set(CLEAN, "true")
+        try:
+            df.write.parquet(path)
+        finally:
+            self.spark.conf.set(CLEAN, before)
+        self.drop(name)
+        self.paths[name] = path
+        return self.spark.read.schema(schema).parquet(path)
+
+    def drop(self, name: str) -> None:
+        if name in self.paths:
+            removed(self.paths.pop(name))
 
 
 def set_aside(docs: DataFrame, *kept: str) -> tuple[DataFrame, dict[str, str]]:

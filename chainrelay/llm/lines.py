@@ -3,15 +3,18 @@
 A line's tokens are the set of its words (runs without ASCII white space). A line goes if an earlier line, by doc_id and line number, has a
 token set of Jaccard similarity 0.8 or more; it doesn't matter whether that earlier line stays. Blank lines have no tokens and stay.
 
-Lines with equal token sets are one set with its first place. Tokens are ordered by rarity (a sketch of 2^16 counters over all
-lines, broadcast) and only the prefix that any match must share is emitted. First each set meets one set for each of its
-prefix tokens, the earliest and that of the smallest id, which settles groups of near copies by one link each; the sets that are
-still unmatched then meet all sets of their shared tokens; no link depends on the first step. Filters of fixed size spare tokens that one set has alone. Pairs pass the length filter, the positional filter and a
-filters on 64, then on 256 parity bits of the sets before the sets themselves are compared.
+Lines with equal token sets are one set with its first place, and a number that grows with that place. Tokens are ordered by rarity (a
+sketch of 2^16 counters over all lines, broadcast) and only the prefix that any match must share is emitted, as 32 bytes of key, size, position,
+parity bits and number. A key is a token; where a token has more than HOT sets, it is lengthened by each later token of the prefix, as near sets
+share that one too, up to LEVELS tokens, and what is still hot is dealt over a grid of cells. Which keys are lengthened has no part in the result.
+
+A set goes as soon as one earlier near set is known, so a round hands on no more than the next few earlier sets of each key that pass the length, positional
+and parity filters: one in the first round, STEP times as many in each later one. They are verified, the sets
+that went are dropped, and the next round has the keys of those alone that have more partners to try. So g near copies cost g pairs and not g^2, and no partner of a set that stays is left out.
 
 Null text has no lines. Null doc_ids come after all others. Rows with equal doc_id have equal order: of their lines those of smaller number are
 earlier, those of equal number aren't later than each other. A row is known by (doc_id, hash of text), so a line goes from its own text alone. An
-empty table gives an empty result; extra columns pass through lines_removed.
+empty table gives an empty result; extra columns pass through lines_removed. doc_id must be a number.
 """
 
 from __future__ import annotations
@@ -23,16 +26,25 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from chainrelay.llm.common import may_hold, mix64, residue_filter, restored, set_aside, written
+from chainrelay.llm.common import Scratch, may_hold, mix64, residue_filter, restored, set_aside
 from chainrelay.llm.substrings import _chunks, chunk_words
 
 COUNTERS = 1 << 16
 LAST = (1 << 63) - 1
-#: The last join takes the tokens in so many rounds, so that the rows of one round at a time are on disk.
-BLOCKS = 4
-#: Bits of the filters of shared tokens and of compared sets: 4 MB each.
+#: Sets that share a key before it is lengthened, and the tokens of the longest key: near sets of 4 tokens or more share 4.
+HOT, LEVELS = 4096, 4
+#: Hot keys of LEVELS tokens are dealt over CELLS * (CELLS + 1) / 2 cells, each pair of sets in one of them.
+CELLS = 8
+#: Keys are counted on one in SAMPLED sets, which is enough to see the hot ones.
+SAMPLED = 16
+#: A round tries STEP times as many earlier sets of a key as the one before.
+STEP = 8
+#: Groups of more sets are compared in blocks of earlier sets, so that a set is done with once it has its partners.
+BIG = 512
+PAIRS = 1 << 18
+#: Bits of the filters of keys, sets and documents: 4 MB each.
 FILTER_BITS = 1 << 25
-PARITY = ("bits", "bits1", "bits2", "bits3")
+TOP = 4095
 _U = np.uint64
 
 
@@ -72,21 +84,28 @@ class Sets:
         return tuple(mix64(np.add.reduceat(mix64(self.h ^ _U(c)), self.starts) + self.n.astype(np.uint64)) for c in (0x1F123BB5159A55E5, 0x7C0FFEE123456789))
 
     def parity(self) -> list[np.ndarray]:
-        """256 parity bits: 4 words of which the first is replaced by the exclusive or of all, which has 64 parity bits of its own."""
+        """64 parity bits of all tokens, and those of half of the tokens: 128 bits of their own for sets of over 64 tokens, else the second is 0."""
         if not len(self.h):
-            return [self.h] * 4
-        bit, word = _U(1) << ((self.h >> _U(56)) & _U(63)), self.h >> _U(62)
-        return [np.bitwise_xor.reduceat(x, self.starts) for x in (bit, *(np.where(word == _U(w), bit, _U(0)) for w in (1, 2, 3)))]
+            return [self.h] * 2
+        bit = _U(1) << ((self.h >> _U(56)) & _U(63))
+        half = np.bitwise_xor.reduceat(np.where(self.h >> _U(63) > 0, bit, _U(0)), self.starts)
+        return [np.bitwise_xor.reduceat(bit, self.starts), np.where(self.n > 64, half, _U(0))]
 
     def prefixes(self, rarity: np.ndarray) -> pa.ListArray:
+        """The rarest tokens of each set: those of its prefix and LEVELS - 1 more, as 32 bits."""
         owner = np.repeat(np.arange(len(self.n)), self.n)
         order = _sorted(owner, rarity[(self.h & _U(COUNTERS - 1)).astype(np.int64)], self.h)
-        keep = self.n - (4 * self.n + 4) // 5 + 1
-        rank = np.arange(len(order)) - np.repeat(self.starts, self.n)
-        taken = order[rank < np.repeat(keep, self.n)]
+        keep = np.minimum(self.n, _prefix(self.n) + LEVELS - 1)
+        at = np.arange(len(order)) - np.repeat(self.starts, self.n)
+        taken = order[at < np.repeat(keep, self.n)]
         return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(keep))).astype(np.int32)), pa.array((self.h[taken] >> _U(32)).astype(np.uint32).view(np.int32)))
 
 
+def _prefix(n: np.ndarray) -> np.ndarray:
+    """Of the tokens by rarity so many must hold one of any near set's: 4/5 of the tokens are shared at least."""
+    return n - (4 * n + 4) // 5 + 1
+
+
 def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[Sets, np.ndarray]]:
     for batch in batches:
         for texts, ids in _chunks(batch.column("text"), batch.column("d")):
@@ -108,22 +127,188 @@ def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["bucket", "n"])
 
 
-def _spread(held, *more, block=None):
-    """A row for each prefix token of a set that the filter lets through; with a block, only for the tokens of that residue modulo BLOCKS."""
+def _keys(n: np.ndarray, sizes: np.ndarray, tokens: np.ndarray, number: np.ndarray, hot: list, level: int | None = None) -> tuple[np.ndarray, ...]:
+    """(row, at, key) of every key of some sets; with a level only the keys of so many tokens, whether they are hot or not.
+
+    n: tokens, sizes and tokens: rarest tokens, number: of each set. hot: a filter of hot keys, or None, for each length of key.
+    """
+    start, keep = np.cumsum(sizes) - sizes, _prefix(n)
+    row = np.repeat(np.arange(len(n)), keep)
+    at = np.arange(len(row)) - np.repeat(np.cumsum(keep) - keep, keep)
+    key = mix64(tokens[start[row] + at].astype(np.int64).view(np.uint64))
+    out = []
+    for length in range(1, LEVELS + 1):
+        if level == length:
+            return row, at, key
+        on = may_hold(hot[length - 1], key.view(np.int64)) if length <= len(hot) and hot[length - 1] is not None else np.zeros(len(key), bool)
+        if level is None:
+            out.append((row[~on], at[~on], key[~on]))
+        row, at, key = row[on], at[on], key[on]
+        if length == LEVELS:
+            break
+        more = np.minimum(keep[row] + length, sizes[row]) - at - 1
+        at = np.repeat(at, more) + 1 + np.arange(more.sum()) - np.repeat(np.cumsum(more) - more, more)
+        row, key = np.repeat(row, more), np.repeat(key, more)
+        key = mix64(key * _U(3) + tokens[start[row] + at].astype(np.int64).view(np.uint64))
+    if len(row):  # hot at full length
+        own = (mix64(number.view(np.uint64)) % _U(CELLS)).astype(np.int64)[row]
+        for cell in range(CELLS):
+            out.append((row, at, mix64(key + (np.minimum(own, cell) * CELLS + np.maximum(own, cell) + 1).astype(np.uint64))))
+    return tuple(map(np.concatenate, zip(*out, strict=True))) if out else (row, at, key)
+
+
+def _lists(batch: pa.RecordBatch) -> tuple[np.ndarray, ...]:
+    lists, as_np = batch.column("prefix"), lambda c: batch.column(c).to_numpy()
+    return as_np("n").astype(np.int64), np.diff(lists.offsets.to_numpy()), lists.flatten().to_numpy(zero_copy_only=False), as_np("ord")
+
+
+def _counted_keys(hot, level: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array(_keys(*_lists(batch), hot.value, level)[2].view(np.int64))], names=["key"])
+
+    return run
+
+
+def _spread(hot, wanted):
+    """(k, b0, b1, ord): a row for each key of a set, only for keys that wanted lets through; k is 40 bits of the key, 12 of the size, 12 of the position."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(0, batch.num_rows, 1000):
+                part = batch.slice(i, 1000)
+                n, sizes, tokens, number = _lists(part)
+                row, at, key = _keys(n, sizes, tokens, number, hot.value)
+                key >>= _U(24)
+                if wanted is not None:
+                    on = may_hold(wanted.value, key.view(np.int64))
+                    row, at, key = row[on], at[on], key[on]
+                k = key << _U(24) | (np.minimum(n, TOP)[row] << 12 | np.minimum(at, TOP)).astype(np.uint64)
+                at_row = pa.array(row)
+                yield pa.RecordBatch.from_arrays([pa.array(k.view(np.int64)), *[part.column(c).take(at_row) for c in ("b0", "b1", "ord")]], names=["k", "b0", "b1", "ord"])
+
+    return run
+
+
+def _pass(k: np.ndarray, b0: np.ndarray, b1: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Whether the sets of rows i and j, of one key, may be near by their sizes, positions and parity bits. Sizes from TOP on aren't known, so these pass."""
+    ni, nj = (k[i] >> 12) & TOP, (k[j] >> 12) & TOP
+    open_ = (ni == TOP) | (nj == TOP)
+    x0, x1 = b0[i] ^ b0[j], b1[i] ^ b1[j]
+    long = (ni > 64) & (nj > 64)
+    off = np.where(long, np.bitwise_count(x0 ^ x1).astype(np.int64) + np.bitwise_count(x1), np.bitwise_count(x0))
+    ai, aj = k[i] & TOP, k[j] & TOP
+    left = np.minimum(ai, aj) + np.minimum(ni - ai, nj - aj)  # shared tokens up to this one, and after it
+    size = (5 * ni >= 4 * nj) & (5 * nj >= 4 * ni)
+    return size & (open_ | ((9 * off <= ni + nj) & (9 * left >= 4 * (ni + nj))))
+
+
+def _ranked(later: np.ndarray, earlier: np.ndarray, low: int, high: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of (row, number) pairs those of rank low to high by number in their row, and whether the row has more."""
+    order = np.lexsort((earlier, later))
+    later, earlier = later[order], earlier[order]
+    head = np.flatnonzero(np.concatenate(([True], later[1:] != later[:-1]))) if len(later) else np.zeros(0, np.int64)
+    sizes = np.diff(np.concatenate((head, [len(later)])))
+    rank = np.arange(len(later)) - np.repeat(head, sizes)
+    on = (rank >= low) & (rank < high)
+    return later[on], earlier[on], (np.repeat(sizes, sizes) > high)[on]
+
+
+def _small(k, b0, b1, number, alone, probe, low: int, high: int) -> Iterator[tuple[np.ndarray, ...]]:
+    """(row, number of an earlier set, whether there are more) in groups of rows sorted by k, but for rows that are `alone`."""
+    kn = k >> 12
+    top = np.minimum(5 * (kn & TOP) // 4, TOP)
+    count = np.searchsorted(kn, (kn & ~np.int64(TOP)) | top, side="right") - np.arange(len(k)) - 1
+    count[alone] = 0
+    group = np.flatnonzero(np.concatenate(([True], (kn >> 12)[1:] != (kn >> 12)[:-1], [True])))
+    done = np.concatenate(([0], np.cumsum(count)))
+    at = 0
+    while at < len(group) - 1:
+        to = max(at + 1, int(np.searchsorted(done[group], done[group[at]] + PAIRS, side="right")) - 1)
+        s, e = group[at], group[to]
+        at = to
+        if done[e] == done[s]:
+            continue
+        c = count[s:e]
+        i = np.repeat(np.arange(s, e), c)
+        j = i + 1 + np.arange(len(i)) - np.repeat(done[s:e] - done[s], c)
+        swap = number[i] > number[j]
+        near = _pass(k, b0, b1, i, j) & (number[i] != number[j])
+        later, earlier = np.where(swap, i, j)[near], np.where(swap, j, i)[near]
+        if probe is not None:
+            on = probe[later]
+            later, earlier = later[on], earlier[on]
+        if len(later):
+            yield _ranked(later, number[earlier], low, high)
+
+
+def _big(k, b0, b1, number, probe, low: int, high: int) -> Iterator[tuple[np.ndarray, ...]]:
+    """As _small, for one large group: earlier sets in blocks by number; a set with its partners isn't compared any more."""
+    order = np.argsort(number, kind="stable")
+    rank, number_of = np.arange(len(order)), number[order]
+    todo = rank if probe is None else rank[probe[order]]
+    seen = np.zeros(len(order), np.int64)
+    begin, width = 0, 64
+    while begin < len(order) and len(todo):
+        block = np.arange(begin, min(len(order), begin + width))
+        begin, width = begin + width, min(2 * width, 4096)
+        todo = todo[todo > block[0]]
+        step = max(1, PAIRS // len(block))
+        for s in range(0, len(todo), step):
+            rows = todo[s : s + step]
+            i, j = np.repeat(rows, len(block)), np.tile(block, len(rows))
+            on = number_of[j] < number_of[i]
+            i, j = i[on], j[on]
+            on = _pass(k, b0, b1, order[i], order[j])
+            i, j = i[on], j[on]  # by row, then place
+            if not len(i):
+                continue
+            who, first, n = np.unique(i, return_index=True, return_counts=True)
+            place = seen[i] + np.arange(len(i)) - np.repeat(first, n)
+            seen[who] += n
+            kept = (place >= low) & (place < high)
+            # whether more follow isn't known yet where the block ends first; a row that has its partners is done with and may have more
+            yield order[i[kept]], number_of[j[kept]], (seen[i] >= high)[kept]
+        todo = todo[seen[todo] < high]
+
+
+def _met(probes, low: int, high: int):
+    """(b, a, key, more) for each set b of a key and its earlier sets a that pass the filters, of rank low to high by place; more: there may be others.
+
+    The rows of a key come together; groups of up to BIG rows are held several at a time, a larger one (HOT bounds it, but for keys that are hot at full length) alone.
+    """
+    names = ["b", "a", "key", "more"]
+
+    def found(k, b0, b1, number) -> Iterator[pa.RecordBatch]:
+        key = k >> 24
+        head = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
+        size = np.diff(np.concatenate((head, [len(key)])))
+        probe = None if probes is None else may_hold(probes.value, number)
+        large = np.repeat(size, size) > BIG
+        out = list(_small(k, b0, b1, number, large, probe, low, high)) if not large.all() else []
+        for s, n in zip(head[size > BIG].tolist(), size[size > BIG].tolist(), strict=True):
+            part = slice(s, s + n)
+            for rows, earlier, more in _big(k[part], b0[part], b1[part], number[part], None if probe is None else probe[part], low, high):
+                out.append((rows + s, earlier, more))
+        for rows, earlier, more in out:
+            yield pa.RecordBatch.from_arrays([pa.array(number[rows]), pa.array(earlier), pa.array(key[rows]), pa.array(more)], names=names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[list[np.ndarray]] = []
+        rows = 0
         for batch in batches:
-            lists = batch.column("prefix")
-            sizes = np.diff(lists.offsets.to_numpy())
-            token = lists.flatten().to_numpy(zero_copy_only=False)
-            row = np.repeat(np.arange(batch.num_rows), sizes)
-            at = np.arange(len(token)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
-            on = may_hold(held.value, token)
-            if block is not None:
-                on &= token % BLOCKS == block
-            kept = pa.array(row[on])
-            names = ["id", "d", "line", "n", "bits", *more]
-            yield pa.RecordBatch.from_arrays([pa.array(token[on]), pa.array(at[on].astype(np.int32)), *[batch.column(c).take(kept) for c in names]], names=["token", "at", *names])
+            if not batch.num_rows:
+                continue
+            held.append([batch.column(c).to_numpy() for c in ("k", "b0", "b1", "ord")])
+            rows += batch.num_rows
+            if rows < 50_000 or held[0][0][0] >> 24 == held[-1][0][-1] >> 24:
+                continue
+            cols = [np.concatenate(c) for c in zip(*held, strict=True)]
+            cut = int(np.searchsorted(cols[0], cols[0][-1] >> 24 << 24))
+            yield from found(*[c[:cut] for c in cols])
+            held, rows = [[c[cut:].copy() for c in cols]], len(cols[0]) - cut
+        if rows:
+            yield from found(*[np.concatenate(c) for c in zip(*held, strict=True)])
 
     return run
 
@@ -133,18 +318,25 @@ def _described(rarity):
         for sets, d in _texts(batches):
             a, b = sets.ids()
             cols = [d[sets.text], sets.number.astype(np.int32), a.view(np.int64), b.view(np.int64), sets.n.astype(np.int32), *(w.view(np.int64) for w in sets.parity())]
-            yield pa.RecordBatch.from_arrays([*map(pa.array, cols), sets.prefixes(rarity.value)], names=["d", "line", "id", "id2", "n", *PARITY, "prefix"])
+            yield pa.RecordBatch.from_arrays([*map(pa.array, cols), sets.prefixes(rarity.value)], names=["d", "line", "id", "id2", "n", "b0", "b1", "prefix"])
 
     return run
 
 
-def _places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for texts, d, t in _chunks(batch.column("text"), batch.column("d"), batch.column("t")):
-            sets = Sets(texts)
-            a, b = sets.ids()
-            cols = [np.array(d, np.int64)[sets.text], np.array(t, np.int64)[sets.text], sets.number.astype(np.int32), a.view(np.int64), b.view(np.int64)]
-            yield pa.RecordBatch.from_arrays([*map(pa.array, cols)], names=["d", "t", "line", "id", "id2"])
+def _places(held):
+    """The places of lines whose set held lets through."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for texts, d, t in _chunks(batch.column("text"), batch.column("d"), batch.column("t")):
+                sets = Sets(texts)
+                a, b = sets.ids()
+                on = may_hold(held.value, a.view(np.int64))
+                text = sets.text[on]
+                cols = [np.array(d, np.int64)[text], np.array(t, np.int64)[text], sets.number[on].astype(np.int32), a[on].view(np.int64), b[on].view(np.int64)]
+                yield pa.RecordBatch.from_arrays([*map(pa.array, cols)], names=["d", "t", "line", "id", "id2"])
+
+    return run
 
 
 def _tokens(held, first_docs):
@@ -153,46 +345,51 @@ def _tokens(held, first_docs):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for sets, _ in _texts(b.filter(pa.array(may_hold(first_docs.value, b.column("d").to_numpy()))) for b in batches):
             a, _ = sets.ids()
-            on = may_hold(held.value, a)
-            size = sets.n[on]
-            token = sets.h[np.repeat(on, sets.n)] if len(a) else sets.h
-            lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32)), pa.array(token.view(np.int64)))
-            yield pa.RecordBatch.from_arrays([pa.array(a[on].view(np.int64)), lists], names=["id", "tokens"])
+            at = np.flatnonzero(may_hold(held.value, a.view(np.int64)))
+            at = at[np.unique(a[at], return_index=True)[1]]
+            size = sets.n[at]
+            each = np.repeat(sets.starts[at], size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
+            lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32)), pa.array(sets.h[each].view(np.int64)))
+            yield pa.RecordBatch.from_arrays([pa.array(a[at].view(np.int64)), lists], names=["id", "tokens"])
 
     return run
 
 
-def _alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """Of pairs (a, b) those whose 256 parity bits differ in no more places than near sets may, with their first places (fa, fb).
-
-    Long sets pass 64 bits by chance, few pass these. Sets of no pair are left out first, by a broadcast where the pairs are few.
-    """
-    used = written(sets.select("id", "n", *PARITY, "first").join(pairs.select(F.explode(F.array("a", "b")).alias("id")), "id", "left_semi"))
-    words = [used.select(F.col("id").alias(end), F.struct("n", *PARITY).alias(name), F.col("first").alias(f"f{end}")) for end, name in (("a", "x"), ("b", "y"))]
-    both = pairs.join(words[0], "a").join(words[1], "b")
-    return both.where(f"9 * ({_OFF}) <= x.n + y.n").select("a", "b", "fa", "fb")
-
-
-def _near(texts: DataFrame, pairs: DataFrame, *held) -> DataFrame:
-    """Of pairs (a, b) those whose token sets have a Jaccard similarity of 0.8 or more."""
+def _near(texts: DataFrame, pairs: DataFrame, sets: DataFrame, tables: Scratch) -> DataFrame:
+    """Of pairs (b, a) of numbers, the b's of which some a is at an earlier place and has a Jaccard similarity of 0.8 or more."""
+    ends = pairs.select(F.explode(F.array("a", "b")).alias("ord")).distinct()
+    used = tables.kept("used", sets.select("ord", "id", "first").join(ends, "ord"))
+    send = lambda values: sets.sparkSession.sparkContext.broadcast(residue_filter(values, FILTER_BITS))
+    held = [send(used.select("id")), send(used.select("first.d").distinct())]
     tokens = texts.mapInArrow(_tokens(*held), "id long, tokens array<long>").groupBy("id").agg(F.first("tokens").alias("tokens"))
-    both = pairs.join(tokens.select(F.col("id").alias("a"), F.col("tokens").alias("x")), "a").join(tokens.select(F.col("id").alias("b"), F.col("tokens").alias("y")), "b")
-    shared = F.size(F.array_intersect("x", "y"))
-    return both.where(9 * shared >= 4 * (F.size("x") + F.size("y"))).select("a", "b", "fa", "fb")  # shared / (x + y - shared) >= 4 / 5
-
-
-_XOR = [f"(x.{w} ^ y.{w})" for w in PARITY]
-#: In how many of their 256 parity bits two sets differ.
-_OFF = " + ".join(f"bit_count({w})" for w in (" ^ ".join(_XOR), *_XOR[1:]))
-#: Of two sets: 4/5 <= n/m <= 5/4; enough tokens may be left after the shared one; parity bits differ in no more places than the sets may.
-_POSSIBLE = (
-    "5 * x.n >= 4 * y.n AND 5 * y.n >= 4 * x.n AND 9 * (1 + least(x.at, y.at) + least(x.n - x.at - 1, y.n - y.at - 1)) >= 4 * (x.n + y.n)"
-    f" AND 9 * bit_count(x.bits ^ y.bits) <= x.n + y.n AND 9 * ({_OFF}) <= x.n + y.n"
-)
-
-
-def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(sets, texts): sets has each distinct token set's id, id2, first place (d, line) and whether an earlier set is near."""
+    known = tables.kept("tokens", used.join(tokens, "id").select("ord", "first", "tokens"))
+    for filled in held:  # every executor holds a copy on disk for Python
+        filled.destroy()
+    both = pairs
+    for end, name in (("a", "x"), ("b", "y")):
+        both = both.join(known.select(F.col("ord").alias(end), F.struct("first", "tokens").alias(name)), end)
+    shared = F.size(F.array_intersect("x.tokens", "y.tokens"))
+    return both.where(F.expr("x.first < y.first")).where(9 * shared >= 4 * (F.size("x.tokens") + F.size("y.tokens"))).select("b").distinct()  # shared / (x + y - shared) >= 4 / 5
+
+
+def _hot_keys(long: DataFrame, hot: int, sampled: int) -> list:
+    """For each length of key a filter of those that more than `hot` sets share, judged by one in `sampled` sets; none where there are none."""
+    spark, out = long.sparkSession, []
+    some = long.where(F.col("ord") % sampled == 0).select("ord", "n", "prefix")
+    for level in range(1, LEVELS + 1):
+        counts = some.mapInArrow(_counted_keys(spark.sparkContext.broadcast(out), level), "key long").groupBy("key").agg(F.count("*").alias("sets"))
+        bits = residue_filter(counts.where(F.col("sets") * sampled > hot).select("key"), FILTER_BITS)
+        if not bits.any():
+            break
+        out.append(bits)
+    return out
+
+
+def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tuple[DataFrame, DataFrame]:
+    """(sets, texts): sets has id, id2, first place (d, line), whether an earlier set is near and whether it has several places, of those where either holds."""
+    spark = docs.sparkSession
+    send = lambda values, bits=FILTER_BITS: spark.sparkContext.broadcast(residue_filter(values, bits))
+    tables = Scratch(spark)
     texts = docs.where("text IS NOT NULL").select(*_row_key(F.col("doc_id"), F.col("text")), "text")
     counts = texts.mapInArrow(_counted, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n")).collect()  # COUNTERS rows at most
     rarity = np.zeros(COUNTERS, np.int64)
@@ -200,55 +397,42 @@ def removed_sets(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
         rarity[bucket] = n
     rank = np.empty(COUNTERS, np.uint16)
     rank[np.argsort(rarity, kind="stable")] = np.arange(COUNTERS)
-    held = docs.sparkSession.sparkContext.broadcast(rank)
-    lines = texts.mapInArrow(_described(held), f"d long, line int, id long, id2 long, n int, {' long, '.join(PARITY)} long, prefix array<int>")
-    sets = written(lines.groupBy("id", "id2").agg(F.min(F.struct("d", "line")).alias("first"), *[F.first(c).alias(c) for c in ("n", *PARITY, "prefix")]))
-    # with 3 tokens or fewer only an equal set is near
-    long = sets.where("n > 3").select("id", "first.d", "first.line", "n", *PARITY, "prefix")
-    shape = "token int, at int, id long, d long, line int, n int, bits long"
-    shares = long.select(F.explode("prefix").alias("token")).select(F.col("token").cast("long").alias("token")).groupBy("token").agg(F.count("*").alias("sets")).where("sets > 1")
-    shares = written(shares)
-    send = lambda values: docs.sparkSession.sparkContext.broadcast(residue_filter(values, FILTER_BITS))
-
-    def later(pairs: DataFrame) -> DataFrame:
-        """The ids of the later sets of those pairs that are near."""
-        held = [send(pairs.select(F.explode(F.array(*ends)).alias("v")).distinct()) for ends in (("a", "b"), ("fa.d", "fb.d"))]
-        end = F.expr("CASE WHEN fa < fb THEN b WHEN fb < fa THEN a END").alias("id")
-        found = written(_near(texts, pairs, *held).select(end).where("id IS NOT NULL").distinct())
-        for filled in held:  # every executor holds a copy on disk for Python
-            filled.destroy()
-        return found
-
-    two = send(shares.select("token"))
-    every = long.mapInArrow(_spread(two), shape)
-    early = F.expr("shiftleft(d, 20) | least(line, 1048575)")  # the order of places where no bits are lost; any set may be the hub
-    by = {"lo": early, "any": F.col("id")}
-    ends = every.groupBy("token").agg(*[F.min_by(c, key).alias(f"{end}_{c}") for end, key in by.items() for c in ("id", "n", "bits")])
-    met = every.select("token", "id", "n", "bits").join(ends, "token").select("id", "n", "bits", F.explode(F.expr("array(struct(lo_id AS id, lo_n AS n, lo_bits AS bits), struct(any_id AS id, any_n AS n, any_bits AS bits))")).alias("o"))
-    met = met.where("id <> o.id AND 5 * n >= 4 * o.n AND 5 * o.n >= 4 * n AND 9 * bit_count(bits ^ o.bits) <= n + o.n")
-    pairs = written(_alike(written(met.select(F.least("id", "o.id").alias("a"), F.greatest("id", "o.id").alias("b")).distinct()), sets))
-    two.destroy()
-    gone = later(pairs)
-    shared = send(shares.select("token"))  # every token again: the two hubs may be one set, or their columns of tied places
-    known = long.join(gone.withColumn("found", F.lit(True)), "id", "left").withColumn("found", F.coalesce("found", F.lit(False)))
-    found = None
-    for block in range(BLOCKS):
-        many = known.mapInArrow(_spread(shared, *PARITY[1:], "found", block=block), f"{shape}, {' long, '.join(PARITY[1:])} long, found boolean")
-        # the two sides are one exchange: no test is of one side alone. A later set that goes already needn't be compared.
-        rest = many.alias("x").join(many.alias("y"), F.expr(f"x.token = y.token AND struct(x.d, x.line) < struct(y.d, y.line) AND NOT (y.found AND x.n > 0) AND {_POSSIBLE}"))
-        rest = written(rest.select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct())
-        found = rest if found is None else found.union(rest)
-    shared.destroy()
-    rest = written(_alike(written(found.distinct().join(pairs, ["a", "b"], "left_anti")), sets))
-    gone = gone.union(later(rest)).distinct()
-    marked = sets.select("id", "id2", "first").join(gone.withColumn("near", F.lit(True)), "id", "left")
-    return marked.select("id", "id2", "first", F.coalesce("near", F.lit(False)).alias("near")), texts
+    held = spark.sparkContext.broadcast(rank)
+    lines = texts.mapInArrow(_described(held), "d long, line int, id long, id2 long, n int, b0 long, b1 long, prefix array<int>")
+    one = tables.kept("one", lines.groupBy("id", "id2").agg(F.min(F.struct("d", "line")).alias("first"), (F.count("*") > 1).alias("many"), *[F.first(c).alias(c) for c in ("n", "b0", "b1", "prefix")]))
+    # numbers grow with the first places; they are fixed by being written
+    sets = tables.kept("sets", one.sort("first.d", "first.line").withColumn("ord", F.monotonically_increasing_id()))
+    tables.drop("one")
+    long = sets.where("n > 3").select("ord", "n", "b0", "b1", "prefix")  # with 3 tokens or fewer only an equal set is near
+    hot_keys = spark.sparkContext.broadcast(_hot_keys(long, hot, sampled))
+    gone = wanted = probes = None
+    low, high = 0, 1
+    # stated, as work for each byte is large: merging small partitions would leave few tasks
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    while True:
+        rows = long.mapInArrow(_spread(hot_keys, wanted), "k long, b0 long, b1 long, ord long")
+        dealt = rows.repartition(tasks, F.shiftright("k", 24)).sortWithinPartitions("k")
+        met = tables.kept(f"met{low}", dealt.mapInArrow(_met(probes, low, high), "b long, a long, key long, more boolean"))
+        near = tables.kept(f"near{low}", _near(texts, tables.kept(f"pairs{low}", met.select("b", "a").distinct()), sets, tables))
+        gone = near if gone is None else gone.union(near)
+        more = tables.kept("more", met.where("more").select("b", "key").distinct().join(near, "b", "left_anti"))
+        for name in (f"met{low}", f"pairs{low}", "used", "tokens"):
+            tables.drop(name)
+        if more.isEmpty():
+            break
+        wanted, probes = send(more.select("key").distinct()), send(more.select("b").distinct())
+        low, high = high, high + STEP * (high - low)
+    marked = sets.select("ord", "id", "id2", "first", "many").join(gone.select(F.col("b").alias("ord")).distinct().withColumn("near", F.lit(True)), "ord", "left")
+    out = tables.kept("marked", marked.where("near OR many").select("id", "id2", "first", F.coalesce("near", F.lit(False)).alias("near")))
+    tables.drop("sets")
+    return out, texts
 
 
 def removed_lines(docs: DataFrame) -> DataFrame:
     """d, t (see _row_key), lines: the sorted numbers of the lines that go; documents that lose none are left out."""
     sets, texts = removed_sets(docs)
-    places = texts.mapInArrow(_places, "d long, t long, line int, id long, id2 long")
+    held = docs.sparkSession.sparkContext.broadcast(residue_filter(sets.select("id")))
+    places = texts.mapInArrow(_places(held), "d long, t long, line int, id long, id2 long")
     gone = places.join(sets, ["id", "id2"]).where("near OR struct(d, line) > first").select("d", "t", "line")
     return gone.groupBy("d", "t").agg(F.array_sort(F.collect_set("line")).alias("lines"))
 

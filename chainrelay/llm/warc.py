@@ -17,11 +17,10 @@ import uuid
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyarrow import fs
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chainrelay.llm.common import shared_dir
+from chainrelay.llm.common import shared_dir, store_of
 
 LEAST = 100
 ROLL = 256 << 20
@@ -33,10 +32,6 @@ INDEX = "path string, offset long, length long, url string, payload_digest strin
 _DATE = "2024-01-01T00:00:00Z"
 
 
-def _store(uri: str) -> tuple[fs.FileSystem, str]:
-    return fs.FileSystem.from_uri(uri if "://" in uri else uri.replace("file:", "file://", 1) if uri.startswith("file:/") else f"file://{uri}")
-
-
 def record(page_id, url, payload: bytes, digest: str, kind: str, refers_to) -> bytes:
     http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(payload)
     body = http + payload if kind == "response" else http
@@ -69,7 +64,7 @@ def parsed(raw: bytes) -> dict:
 
 def _written(root: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        store, base = _store(root)
+        store, base = store_of(root)
         store.create_dir(base, recursive=True)
         out, name, at = None, "", 0
         for batch in batches:
@@ -124,7 +119,7 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 end, j = offsets[j] + lengths[j], j + 1
             if paths[i] != path:
                 path = paths[i]
-                store, name = _store(path)
+                store, name = store_of(path)
                 file = store.open_input_file(name)
             raw = file.read_at(end - offsets[i], offsets[i])
             found = [parsed(gzip.decompress(raw[offsets[k] - offsets[i] : offsets[k] - offsets[i] + lengths[k]])) for k in range(i, j)]
