@@ -9,7 +9,7 @@ parity bits and number. A key is a token; where a token has more than HOT sets,
 share that one too, up to LEVELS tokens, and what is still hot is dealt over a grid of cells. Which keys are lengthened has no part in the result.
 
 A set goes as soon as one earlier near set is known, so a round hands on no more than the next few earlier sets of each key that pass the length, positional
-and parity filters: one in the first round, STEP times as many in each later one. They are verified, the sets
+and parity filters, those whose parity bits are nearest first: FIRST in the first round, STEP times as many in each later one. They are verified, the sets
 that went are dropped, and the next round has the keys of those alone that have more partners to try. So g near copies cost g pairs and not g^2, and no partner of a set that stays is left out.
 
 Null text has no lines. Null doc_ids come after all others. Rows with equal doc_id have equal order: of their lines those of smaller number are
@@ -37,11 +37,12 @@ HOT, LEVELS = 4096, 4
 CELLS = 8
 #: Keys are counted on one in SAMPLED sets, which is enough to see the hot ones.
 SAMPLED = 16
-#: A round tries STEP times as many earlier sets of a key as the one before.
-STEP = 8
+#: The first round tries so many earlier sets of each key, a later one STEP times as many as the one before.
+FIRST, STEP = 2, 16
 #: Groups of more sets are compared in blocks of earlier sets, so that a set is done with once it has its partners.
-BIG = 512
-PAIRS = 1 << 18
+BIG = 2048
+#: Pairs whose bits are compared at once, and of groups that are ranked at once.
+PAIRS, HELD = 1 << 18, 1 << 21
 #: Bits of the filters of keys, sets and documents: 4 MB each.
 FILTER_BITS = 1 << 25
 TOP = 4095
@@ -84,12 +85,11 @@ class Sets:
         return tuple(mix64(np.add.reduceat(mix64(self.h ^ _U(c)), self.starts) + self.n.astype(np.uint64)) for c in (0x1F123BB5159A55E5, 0x7C0FFEE123456789))
 
     def parity(self) -> list[np.ndarray]:
-        """64 parity bits of all tokens, and those of half of the tokens: 128 bits of their own for sets of over 64 tokens, else the second is 0."""
+        """64 parity bits of all tokens, and those of one half of the tokens: together 128 bits."""
         if not len(self.h):
             return [self.h] * 2
-        bit = _U(1) << ((self.h >> _U(56)) & _U(63))
-        half = np.bitwise_xor.reduceat(np.where(self.h >> _U(63) > 0, bit, _U(0)), self.starts)
-        return [np.bitwise_xor.reduceat(bit, self.starts), np.where(self.n > 64, half, _U(0))]
+        bit = _U(1) << ((self.h >> _U(55)) & _U(63))
+        return [np.bitwise_xor.reduceat(bit, self.starts), np.bitwise_xor.reduceat(np.where(self.h >> _U(61) & _U(1) > 0, bit, _U(0)), self.starts)]
 
     def prefixes(self, rarity: np.ndarray) -> pa.ListArray:
         """The rarest tokens of each set: those of its prefix and LEVELS - 1 more, as 32 bits."""
@@ -190,63 +190,73 @@ def _spread(hot, wanted):
     return run
 
 
-def _pass(k: np.ndarray, b0: np.ndarray, b1: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
-    """Whether the sets of rows i and j, of one key, may be near by their sizes, positions and parity bits. Sizes from TOP on aren't known, so these pass."""
-    ni, nj = (k[i] >> 12) & TOP, (k[j] >> 12) & TOP
-    open_ = (ni == TOP) | (nj == TOP)
-    x0, x1 = b0[i] ^ b0[j], b1[i] ^ b1[j]
-    long = (ni > 64) & (nj > 64)
-    off = np.where(long, np.bitwise_count(x0 ^ x1).astype(np.int64) + np.bitwise_count(x1), np.bitwise_count(x0))
-    ai, aj = k[i] & TOP, k[j] & TOP
-    left = np.minimum(ai, aj) + np.minimum(ni - ai, nj - aj)  # shared tokens up to this one, and after it
-    size = (5 * ni >= 4 * nj) & (5 * nj >= 4 * ni)
-    return size & (open_ | ((9 * off <= ni + nj) & (9 * left >= 4 * (ni + nj))))
-
-
-def _ranked(later: np.ndarray, earlier: np.ndarray, low: int, high: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Of (row, number) pairs those of rank low to high by number in their row, and whether the row has more."""
-    order = np.lexsort((earlier, later))
-    later, earlier = later[order], earlier[order]
-    head = np.flatnonzero(np.concatenate(([True], later[1:] != later[:-1]))) if len(later) else np.zeros(0, np.int64)
-    sizes = np.diff(np.concatenate((head, [len(later)])))
-    rank = np.arange(len(later)) - np.repeat(head, sizes)
-    on = (rank >= low) & (rank < high)
-    return later[on], earlier[on], (np.repeat(sizes, sizes) > high)[on]
-
-
-def _small(k, b0, b1, number, alone, probe, low: int, high: int) -> Iterator[tuple[np.ndarray, ...]]:
-    """(row, number of an earlier set, whether there are more) in groups of rows sorted by k, but for rows that are `alone`."""
-    kn = k >> 12
-    top = np.minimum(5 * (kn & TOP) // 4, TOP)
-    count = np.searchsorted(kn, (kn & ~np.int64(TOP)) | top, side="right") - np.arange(len(k)) - 1
+class _Rows:
+    """Rows of keys, sorted by k, as columns; the tests of two rows of one key."""
+
+    def __init__(self, k: np.ndarray, b0: np.ndarray, b1: np.ndarray, number: np.ndarray):
+        self.k, self.b0, self.b1, self.number = k, b0.view(np.uint64), b1.view(np.uint64), number  # bits of signed numbers would be counted without the sign
+        self.n, self.at = (k >> 12) & TOP, k & TOP
+        self.open = self.n == TOP if self.n.max() == TOP else None
+
+    def near(self, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The pairs that may be near by their sizes, positions and parity bits, and how far their bits are apart for their size.
+
+        Sizes from TOP on aren't known, nor are positions there: these tests are left out for them.
+        """
+        x0, both = self.b0[i] ^ self.b0[j], self.n[i] + self.n[j]
+        on = 9 * np.bitwise_count(x0).astype(np.int64) <= both
+        if self.open is not None:
+            on |= self.open[i] | self.open[j]
+        i, j, x0, both = i[on], j[on], x0[on], both[on]
+        x1 = self.b1[i] ^ self.b1[j]
+        off = np.bitwise_count(x0 ^ x1).astype(np.int64) + np.bitwise_count(x1)
+        ni, nj, ai, aj = self.n[i], self.n[j], self.at[i], self.at[j]
+        on = (9 * off <= both) & (9 * (np.minimum(ai, aj) + np.minimum(ni - ai, nj - aj)) >= 4 * both)
+        if self.open is not None:
+            on |= self.open[i] | self.open[j]
+        on &= (5 * ni >= 4 * nj) & (5 * nj >= 4 * ni) & (self.number[i] != self.number[j])
+        return i[on], j[on], (off[on] << 20) // both[on]
+
+
+def _small(rows: _Rows, alone: np.ndarray, probe, low: int, high: int) -> Iterator[tuple[np.ndarray, ...]]:
+    """(row, number of an earlier set, whether there are more) of rank low to high, the nearest bits first, in groups of at most BIG rows; not for rows that are `alone`."""
+    kn = rows.k >> 12
+    top = np.minimum(5 * rows.n // 4, TOP)
+    count = np.searchsorted(kn, (kn & ~np.int64(TOP)) | top, side="right") - np.arange(len(kn)) - 1
     count[alone] = 0
     group = np.flatnonzero(np.concatenate(([True], (kn >> 12)[1:] != (kn >> 12)[:-1], [True])))
     done = np.concatenate(([0], np.cumsum(count)))
     at = 0
-    while at < len(group) - 1:
-        to = max(at + 1, int(np.searchsorted(done[group], done[group[at]] + PAIRS, side="right")) - 1)
-        s, e = group[at], group[to]
-        at = to
-        if done[e] == done[s]:
-            continue
-        c = count[s:e]
-        i = np.repeat(np.arange(s, e), c)
-        j = i + 1 + np.arange(len(i)) - np.repeat(done[s:e] - done[s], c)
-        swap = number[i] > number[j]
-        near = _pass(k, b0, b1, i, j) & (number[i] != number[j])
-        later, earlier = np.where(swap, i, j)[near], np.where(swap, j, i)[near]
-        if probe is not None:
-            on = probe[later]
-            later, earlier = later[on], earlier[on]
-        if len(later):
-            yield _ranked(later, number[earlier], low, high)
-
-
-def _big(k, b0, b1, number, probe, low: int, high: int) -> Iterator[tuple[np.ndarray, ...]]:
-    """As _small, for one large group: earlier sets in blocks by number; a set with its partners isn't compared any more."""
-    order = np.argsort(number, kind="stable")
-    rank, number_of = np.arange(len(order)), number[order]
-    todo = rank if probe is None else rank[probe[order]]
+    while at < len(group) - 1:  # whole groups of together at most HELD pairs, or one
+        to = max(at + 1, int(np.searchsorted(done[group], done[group[at]] + HELD, side="right")) - 1)
+        s, e = int(group[at]), int(group[to])
+        at, found = to, []
+        while done[e] > done[s]:  # some rows' pairs
+            f = min(e, max(s + 1, int(np.searchsorted(done, done[s] + PAIRS, side="right")) - 1))
+            c = count[s:f]
+            i = np.repeat(np.arange(s, f), c)
+            i, j, off = rows.near(i, i + 1 + np.arange(len(i)) - np.repeat(done[s:f] - done[s], c))
+            swap = rows.number[i] > rows.number[j]
+            later, earlier = np.where(swap, i, j), np.where(swap, j, i)
+            on = slice(None) if probe is None else probe[later]
+            found.append((later[on], off[on], rows.number[earlier[on]]))
+            s = f
+        if sum(len(x[0]) for x in found):
+            later, off, earlier = map(np.concatenate, zip(*found, strict=True))
+            order = np.lexsort((earlier, off, later))
+            later, earlier = later[order], earlier[order]
+            head = np.flatnonzero(np.concatenate(([True], later[1:] != later[:-1])))
+            sizes = np.diff(np.concatenate((head, [len(later)])))
+            rank = np.arange(len(later)) - np.repeat(head, sizes)
+            on = (rank >= low) & (rank < high)
+            yield later[on], earlier[on], (np.repeat(sizes, sizes) > high)[on]
+
+
+def _big(rows: _Rows, probe, low: int, high: int) -> Iterator[tuple[np.ndarray, ...]]:
+    """As _small, for one large group, by place: earlier sets in blocks; a set that has its partners isn't compared any more."""
+    order = np.argsort(rows.number, kind="stable")
+    number = rows.number[order]
+    todo = np.arange(len(order)) if probe is None else np.flatnonzero(probe[order])
     seen = np.zeros(len(order), np.int64)
     begin, width = 0, 64
     while begin < len(order) and len(todo):
@@ -255,21 +265,21 @@ def _big(k, b0, b1, number, probe, low: int, high: int) -> Iterator[tuple[np.nda
         todo = todo[todo > block[0]]
         step = max(1, PAIRS // len(block))
         for s in range(0, len(todo), step):
-            rows = todo[s : s + step]
-            i, j = np.repeat(rows, len(block)), np.tile(block, len(rows))
-            on = number_of[j] < number_of[i]
-            i, j = i[on], j[on]
-            on = _pass(k, b0, b1, order[i], order[j])
-            i, j = i[on], j[on]  # by row, then place
-            if not len(i):
+            some = todo[s : s + step]
+            i, j = np.repeat(some, len(block)), np.tile(block, len(some))
+            on = number[j] < number[i]
+            at, to, _ = rows.near(order[i[on]], order[j[on]])
+            if not len(at):
                 continue
-            who, first, n = np.unique(i, return_index=True, return_counts=True)
-            place = seen[i] + np.arange(len(i)) - np.repeat(first, n)
+            who, first, n = np.unique(at, return_index=True, return_counts=True)  # a row's pairs stand together, by place
+            by = np.argsort(first)
+            who, first, n = who[by], first[by], n[by]
+            place = np.repeat(seen[who], n) + np.arange(len(at)) - np.repeat(first, n)
             seen[who] += n
             kept = (place >= low) & (place < high)
-            # whether more follow isn't known yet where the block ends first; a row that has its partners is done with and may have more
-            yield order[i[kept]], number_of[j[kept]], (seen[i] >= high)[kept]
-        todo = todo[seen[todo] < high]
+            # a set with all its partners isn't followed to its end, so it may have more
+            yield at[kept], rows.number[to[kept]], (seen[at] >= high)[kept]
+        todo = todo[seen[order[todo]] < high]
 
 
 def _met(probes, low: int, high: int):
@@ -279,19 +289,21 @@ def _met(probes, low: int, high: int):
     """
     names = ["b", "a", "key", "more"]
 
-    def found(k, b0, b1, number) -> Iterator[pa.RecordBatch]:
-        key = k >> 24
+    def found(*columns: np.ndarray) -> Iterator[pa.RecordBatch]:
+        rows = _Rows(*columns)
+        key = rows.k >> 24
         head = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
         size = np.diff(np.concatenate((head, [len(key)])))
-        probe = None if probes is None else may_hold(probes.value, number)
-        large = np.repeat(size, size) > BIG
-        out = list(_small(k, b0, b1, number, large, probe, low, high)) if not large.all() else []
+        probe = None if probes is None else may_hold(probes.value, rows.number)
+
+        def out(rows: _Rows, pairs) -> Iterator[pa.RecordBatch]:
+            for at, earlier, more in pairs:
+                yield pa.RecordBatch.from_arrays([pa.array(rows.number[at]), pa.array(earlier), pa.array(rows.k[at] >> 24), pa.array(more)], names=names)
+
+        yield from out(rows, _small(rows, np.repeat(size, size) > BIG, probe, low, high))
         for s, n in zip(head[size > BIG].tolist(), size[size > BIG].tolist(), strict=True):
-            part = slice(s, s + n)
-            for rows, earlier, more in _big(k[part], b0[part], b1[part], number[part], None if probe is None else probe[part], low, high):
-                out.append((rows + s, earlier, more))
-        for rows, earlier, more in out:
-            yield pa.RecordBatch.from_arrays([pa.array(number[rows]), pa.array(earlier), pa.array(key[rows]), pa.array(more)], names=names)
+            one = _Rows(*[c[s : s + n] for c in columns])
+            yield from out(one, _big(one, None if probe is None else probe[s : s + n], low, high))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[list[np.ndarray]] = []
@@ -406,7 +418,7 @@ def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tup
     long = sets.where("n > 3").select("ord", "n", "b0", "b1", "prefix")  # with 3 tokens or fewer only an equal set is near
     hot_keys = spark.sparkContext.broadcast(_hot_keys(long, hot, sampled))
     gone = wanted = probes = None
-    low, high = 0, 1
+    low, high = 0, FIRST
     # stated, as work for each byte is large: merging small partitions would leave few tasks
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
     while True:

@@ -78,6 +78,63 @@ def test_lines(docs):
     assert sorted(r.text for r in twice) == ["", "a b c d e f", "a b c d e f"]
 
 
+def test_lines_in_groups_of_near_copies(docs):
+    """Groups whose members differ in a word or three, of short and long lines, with every key hot."""
+    rng = random.Random(33)
+    texts = []
+    for g in range(12):
+        base = [f"g{g % 5}w{i}" for i in range((4, 6, 9, 20, 40, 90)[g % 6])]
+        for _ in range(14):
+            w = list(base)
+            for _ in range(rng.randrange(0, 1 + len(w) // 8)):
+                w[rng.randrange(len(w))] = f"x{rng.randrange(30)}"
+            texts.append(" ".join(w))
+    rng.shuffle(texts)
+    texts = list(enumerate(texts)) + [(500, " ".join(f"z{i}" for i in range(5000))), (501, " ".join(f"z{i}" for i in range(600, 5300))), (502, " ".join(f"z{i}" for i in range(2000)))]
+    want = brute_lines(texts)
+    for hot, sampled in ((lines.HOT, lines.SAMPLED), (3, 1)):
+        sets, _ = lines.removed_sets(docs(*texts), hot, sampled)
+        first = {r["first"]["d"] for r in sets.where("near").collect()}
+        equal, seen = set(), {}
+        for d, t in texts:
+            if seen.setdefault(frozenset(t.split()), d) != d:
+                equal.add(d)
+        assert first == {d for d in want if want[d]} - equal
+
+
+@pytest.mark.parametrize("probes", [False, True])
+def test_line_partners_by_rank(probes):
+    """Windows of ranks together give every pair of a key that may be near, in small groups and in large ones."""
+    rng = np.random.default_rng(30)
+    n, key = rng.integers(4, 14, 400), np.sort(rng.integers(0, 30, 400))
+    order = np.lexsort((n, key))
+    bits = rng.integers(-(1 << 63), 1 << 63) ^ np.concatenate(([0, 0, 0], 1 << np.arange(8, 64, 14, dtype=np.int64)))
+    rows = lines._Rows((key[order] << 24) | (n[order] << 12) | rng.integers(0, 3, 400), *(bits[rng.integers(0, len(bits), 400)] for _ in (0, 1)), rng.permutation(400))
+    probe = rng.random(400) < 0.5 if probes else None
+    i, j = np.array([(a, b) for a in range(400) for b in range(400) if rows.k[a] >> 24 == rows.k[b] >> 24 and rows.number[b] < rows.number[a]]).T
+    i, j, _ = rows.near(i, j)
+    want = {(int(a), int(rows.number[b])) for a, b in zip(i, j, strict=True) if probe is None or probe[a]}
+    assert len(want) > 100
+
+    def large(low, high):
+        for k in np.unique(key):
+            at = np.flatnonzero(rows.k >> 24 == k)
+            one = lines._Rows(rows.k[at], rows.b0[at], rows.b1[at], rows.number[at])
+            for a, b, more in lines._big(one, None if probe is None else probe[at], low, high):
+                yield at[a], b, more
+
+    for run in (lambda low, high: lines._small(rows, np.zeros(400, bool), probe, low, high), large):
+        got, low, high = [], 0, 2
+        open_ = None
+        while low < 400:
+            now = [(int(a), int(b), bool(m)) for x in run(low, high) for a, b, m in zip(*x, strict=True)]
+            assert open_ is None or {a for a, _, _ in now} <= open_  # none but those told to have more
+            got += [(a, b) for a, b, _ in now]
+            open_ = {a for a, _, m in now if m}
+            low, high = high, high + 8
+        assert len(got) == len(set(got)) and set(got) == want and not open_
+
+
 def test_lines_of_texts_that_share_a_doc_id(spark, docs, tmp_path):
     """A line that goes from one text stays in another text of the same doc_id, or of no doc_id."""
     old = "one two three four five"
