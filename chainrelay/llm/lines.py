@@ -9,8 +9,8 @@ parity bits and number. A key is a token; where a token has more than HOT sets,
 share that one too, up to LEVELS tokens, and what is still hot is dealt over a grid of cells. Which keys are lengthened has no part in the result.
 
 A set goes as soon as one earlier near set is known, so a round hands on no more than the next few earlier sets of each key that pass the length, positional
-and parity filters, those whose parity bits are nearest first: FIRST in the first round, STEP times as many in each later one. They are verified, the sets
-that went are dropped, and the next round has the keys of those alone that have more partners to try. So g near copies cost g pairs and not g^2, and no partner of a set that stays is left out.
+and parity filters, those whose parity bits are nearest first: the first round tries one, over all keys, later rounds NEXT of each key and
+ever more. They are verified, the sets that went are dropped, and the next round has the keys of those alone that have more partners to try. So g near copies cost g pairs and not g^2, and no partner of a set that stays is left out.
 
 Null text has no lines. Null doc_ids come after all others. Rows with equal doc_id have equal order: of their lines those of smaller number are
 earlier, those of equal number aren't later than each other. A row is known by (doc_id, hash of text), so a line goes from its own text alone. An
@@ -37,8 +37,8 @@ HOT, LEVELS = 4096, 4
 CELLS = 8
 #: Keys are counted on one in SAMPLED sets, which is enough to see the hot ones.
 SAMPLED = 16
-#: The first round tries so many earlier sets of each key, a later one STEP times as many as the one before.
-FIRST, STEP = 2, 16
+#: After the first round, which tries one earlier set, a round tries up to so many of each key, and each later one STEP times as many as the one before.
+NEXT, STEP = 16, 16
 #: Groups of more sets are compared in blocks of earlier sets, so that a set is done with once it has its partners.
 BIG = 2048
 #: Pairs whose bits are compared at once, and of groups that are ranked at once.
@@ -219,7 +219,7 @@ class _Rows:
 
 
 def _small(rows: _Rows, alone: np.ndarray, probe, low: int, high: int) -> Iterator[tuple[np.ndarray, ...]]:
-    """(row, number of an earlier set, whether there are more) of rank low to high, the nearest bits first, in groups of at most BIG rows; not for rows that are `alone`."""
+    """(row, number of an earlier set, how far off, whether there are more) of rank low to high, the nearest bits first, in groups of at most BIG rows; not for rows that are `alone`."""
     kn = rows.k >> 12
     top = np.minimum(5 * rows.n // 4, TOP)
     count = np.searchsorted(kn, (kn & ~np.int64(TOP)) | top, side="right") - np.arange(len(kn)) - 1
@@ -244,12 +244,12 @@ def _small(rows: _Rows, alone: np.ndarray, probe, low: int, high: int) -> Iterat
         if sum(len(x[0]) for x in found):
             later, off, earlier = map(np.concatenate, zip(*found, strict=True))
             order = np.lexsort((earlier, off, later))
-            later, earlier = later[order], earlier[order]
+            later, off, earlier = later[order], off[order], earlier[order]
             head = np.flatnonzero(np.concatenate(([True], later[1:] != later[:-1])))
             sizes = np.diff(np.concatenate((head, [len(later)])))
             rank = np.arange(len(later)) - np.repeat(head, sizes)
             on = (rank >= low) & (rank < high)
-            yield later[on], earlier[on], (np.repeat(sizes, sizes) > high)[on]
+            yield later[on], earlier[on], off[on], (np.repeat(sizes, sizes) > high)[on]
 
 
 def _big(rows: _Rows, probe, low: int, high: int) -> Iterator[tuple[np.ndarray, ...]]:
@@ -268,7 +268,7 @@ def _big(rows: _Rows, probe, low: int, high: int) -> Iterator[tuple[np.ndarray,
             some = todo[s : s + step]
             i, j = np.repeat(some, len(block)), np.tile(block, len(some))
             on = number[j] < number[i]
-            at, to, _ = rows.near(order[i[on]], order[j[on]])
+            at, to, off = rows.near(order[i[on]], order[j[on]])
             if not len(at):
                 continue
             who, first, n = np.unique(at, return_index=True, return_counts=True)  # a row's pairs stand together, by place
@@ -278,16 +278,16 @@ def _big(rows: _Rows, probe, low: int, high: int) -> Iterator[tuple[np.ndarray,
             seen[who] += n
             kept = (place >= low) & (place < high)
             # a set with all its partners isn't followed to its end, so it may have more
-            yield at[kept], rows.number[to[kept]], (seen[at] >= high)[kept]
+            yield at[kept], rows.number[to[kept]], off[kept], (seen[at] >= high)[kept]
         todo = todo[seen[order[todo]] < high]
 
 
 def _met(probes, low: int, high: int):
-    """(b, a, key, more) for each set b of a key and its earlier sets a that pass the filters, of rank low to high by place; more: there may be others.
+    """(b, a, off, key, more) for each set b of a key and its earlier sets a that pass the filters, of rank low to high; off: how far their bits are apart; more: there may be others.
 
     The rows of a key come together; groups of up to BIG rows are held several at a time, a larger one (HOT bounds it, but for keys that are hot at full length) alone.
     """
-    names = ["b", "a", "key", "more"]
+    names = ["b", "a", "off", "key", "more"]
 
     def found(*columns: np.ndarray) -> Iterator[pa.RecordBatch]:
         rows = _Rows(*columns)
@@ -297,8 +297,8 @@ def _met(probes, low: int, high: int):
         probe = None if probes is None else may_hold(probes.value, rows.number)
 
         def out(rows: _Rows, pairs) -> Iterator[pa.RecordBatch]:
-            for at, earlier, more in pairs:
-                yield pa.RecordBatch.from_arrays([pa.array(rows.number[at]), pa.array(earlier), pa.array(rows.k[at] >> 24), pa.array(more)], names=names)
+            for at, earlier, off, more in pairs:
+                yield pa.RecordBatch.from_arrays([pa.array(rows.number[at]), pa.array(earlier), pa.array(off), pa.array(rows.k[at] >> 24), pa.array(more)], names=names)
 
         yield from out(rows, _small(rows, np.repeat(size, size) > BIG, probe, low, high))
         for s, n in zip(head[size > BIG].tolist(), size[size > BIG].tolist(), strict=True):
@@ -418,22 +418,27 @@ def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tup
     long = sets.where("n > 3").select("ord", "n", "b0", "b1", "prefix")  # with 3 tokens or fewer only an equal set is near
     hot_keys = spark.sparkContext.broadcast(_hot_keys(long, hot, sampled))
     gone = wanted = probes = None
-    low, high = 0, FIRST
     # stated, as work for each byte is large: merging small partitions would leave few tasks
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    low, high = 0, 1
     while True:
         rows = long.mapInArrow(_spread(hot_keys, wanted), "k long, b0 long, b1 long, ord long")
         dealt = rows.repartition(tasks, F.shiftright("k", 24)).sortWithinPartitions("k")
-        met = tables.kept(f"met{low}", dealt.mapInArrow(_met(probes, low, high), "b long, a long, key long, more boolean"))
-        near = tables.kept(f"near{low}", _near(texts, tables.kept(f"pairs{low}", met.select("b", "a").distinct()), sets, tables))
+        met = tables.kept("met", dealt.mapInArrow(_met(probes, low, high), "b long, a long, off long, key long, more boolean"))
+        if probes is None:  # the nearest of all keys; what the keys have besides is met again
+            best = tables.kept("best", met.groupBy("b").agg(F.min_by("a", "off").alias("a"), (F.max("more") | (F.min("a") < F.max("a"))).alias("more")))
+            pairs, open_ = best.select("b", "a"), met.join(best.where("more").select("b"), "b", "left_semi")
+        else:
+            pairs, open_ = tables.kept("pairs", met.select("b", "a").distinct()), met.where("more")
+        near = tables.kept(f"near{low}-{high}", _near(texts, pairs, sets, tables))
         gone = near if gone is None else gone.union(near)
-        more = tables.kept("more", met.where("more").select("b", "key").distinct().join(near, "b", "left_anti"))
-        for name in (f"met{low}", f"pairs{low}", "used", "tokens"):
-            tables.drop(name)
+        more = tables.kept("more", open_.select("b", "key").distinct().join(near, "b", "left_anti"))
         if more.isEmpty():
             break
+        low, high = (0, NEXT) if probes is None else (high, high + STEP * (high - low))
         wanted, probes = send(more.select("key").distinct()), send(more.select("b").distinct())
-        low, high = high, high + STEP * (high - low)
+    for name in ("met", "best", "pairs", "used", "tokens", "more"):
+        tables.drop(name)
     marked = sets.select("ord", "id", "id2", "first", "many").join(gone.select(F.col("b").alias("ord")).distinct().withColumn("near", F.lit(True)), "ord", "left")
     out = tables.kept("marked", marked.where("near OR many").select("id", "id2", "first", F.coalesce("near", F.lit(False)).alias("near")))
     tables.drop("sets")

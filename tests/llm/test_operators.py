@@ -120,14 +120,14 @@ def test_line_partners_by_rank(probes):
         for k in np.unique(key):
             at = np.flatnonzero(rows.k >> 24 == k)
             one = lines._Rows(rows.k[at], rows.b0[at], rows.b1[at], rows.number[at])
-            for a, b, more in lines._big(one, None if probe is None else probe[at], low, high):
-                yield at[a], b, more
+            for a, b, off, more in lines._big(one, None if probe is None else probe[at], low, high):
+                yield at[a], b, off, more
 
     for run in (lambda low, high: lines._small(rows, np.zeros(400, bool), probe, low, high), large):
         got, low, high = [], 0, 2
         open_ = None
         while low < 400:
-            now = [(int(a), int(b), bool(m)) for x in run(low, high) for a, b, m in zip(*x, strict=True)]
+            now = [(int(a), int(b), bool(m)) for x in run(low, high) for a, b, _, m in zip(*x, strict=True)]
             assert open_ is None or {a for a, _, _ in now} <= open_  # none but those told to have more
             got += [(a, b) for a, b, _ in now]
             open_ = {a for a, _, m in now if m}
