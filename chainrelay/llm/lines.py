@@ -38,7 +38,7 @@ CELLS = 8
 #: Keys are counted on one in SAMPLED sets, which is enough to see the hot ones.
 SAMPLED = 16
 #: After the first round, which tries one earlier set, a round tries up to so many of each key, and each later one STEP times as many as the one before.
-NEXT, STEP = 16, 16
+NEXT, STEP = 16, 64
 #: Groups of more sets are compared in blocks of earlier sets, so that a set is done with once it has its partners.
 BIG = 2048
 #: Pairs whose bits are compared at once, and of groups that are ranked at once.
