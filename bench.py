@@ -15,6 +15,7 @@ os.environ["PYTHONPATH"] = os.pathsep.join(filter(None, [ROOT, os.environ.get("P
 
 
 def main() -> None:
+    from chainrelay.baselines import hub, search
     from chainrelay.chains.build import chains_greedy
     from chainrelay.index import store
     from chainrelay.metrics import size
@@ -37,8 +38,8 @@ def main() -> None:
 
     done = lambda df: df.write.format("noop").mode("overwrite").save()
     sizes: dict[str, float] = {}
-    # 100,000 pairs on a graph of events with its natural chains, as many as the paper's batches
-    f = sources.event_lag(200)
+    # 100,000 pairs on the lattice of all parts, as many as the published batches
+    f = sources.part_lattice()
     x = Setting(spark, sf_dir, f, "bench")
     edges, vertices = x.edges, x.vertices
     chain = timed("chains_greedy", lambda: cut(chains_greedy(vertices, edges)))
@@ -47,6 +48,9 @@ def main() -> None:
     for name, run in {"reach_scan_100k": answer.reach_scan, "reach_segment_100k": answer.reach_segment}.items():
         timed(name, lambda run=run: done(run(pairs, index)))
     timed("reach_contour_100k", lambda: done(answer.reach_by_contour(pairs, index.contour, index.chain)))
+    timed("reach_bfs_100k", lambda: done(search.reach_bfs(pairs, edges)))
+    hubs = timed("build_hub", lambda: tuple(map(cut, hub.hub_pruned(edges, vertices))))
+    timed("reach_hub_100k", lambda: done(hub.reach_hub(pairs, hubs)))
     for frame in (size.size_scan(index), size.size_segment(index)):
         row = frame.first()
         sizes[row["metric"]] = row["value"]
@@ -57,7 +61,7 @@ def main() -> None:
     except ImportError:
         more = dict
     for name, run in more().items():
-        if name in ("op2_substrings", "op5_simhash", "op6_decontaminate", "op8_licences", "op9_mix", "op10_pii"):
+        if name.startswith("op"):
             timed(name, lambda run=run: done(run(spark, sf_dir)))
     print(json.dumps({"metric": "total_seconds", "value": round(sum(found.values()), 3), "unit": "sec", "queries": found, "sizes": sizes, "sf": sf_dir.rpartition("sf")[2]}))
 

@@ -41,3 +41,12 @@ def ancestors(ends: DataFrame, contour: DataFrame, chain: DataFrame) -> DataFram
     best = points.join(contour.select(F.col("q_cid").alias("cid"), "q_oid", F.col("p_cid").alias("other"), "p_oid"), "cid").where("q_oid <= oid").groupBy("end", "other").agg(F.max("p_oid").alias("hi"))
     best = best.select("end", F.col("other").alias("cid"), "hi").union(points.select("end", "cid", F.col("oid") - 1))
     return best.join(chain.select(F.col("vid").alias("ancestor"), "cid", "oid"), "cid").where("oid <= hi").select(F.col("end").alias("vid"), "ancestor")
+
+
+def descendant_counts(starts: DataFrame, contour: DataFrame, chain: DataFrame) -> DataFrame:
+    """(vid, descendants): how many vertices each reaches, itself left out, from entries and chain lengths without listing them."""
+    points = starts.select("vid").distinct().join(chain, "vid").select(F.col("vid").alias("start"), "cid", "oid")
+    on = contour_lookup(points, contour).select("start", F.col("relay").alias("cid"), F.col("entry_oid").alias("lo"))
+    on = on.union(points.select("start", "cid", F.col("oid") + 1))
+    size = chain.groupBy("cid").agg(F.max("oid").alias("size"))
+    return on.join(size, "cid").groupBy(F.col("start").alias("vid")).agg(F.sum(F.col("size") - F.col("lo") + 1).cast("long").alias("descendants"))

@@ -29,10 +29,10 @@ from chainrelay.sources import edges as sources
 from chainrelay.sources import queries as batches
 from chainrelay.streaming import streams
 
-#: The index queries use the first events, as their oracle is the full closure; the methods take the whole table alike.
-EVENTS = 200
-SMALL = 60
+#: Pairs of a batch.
 PAIRS = 2000
+#: Orders from this year on arrive later, for the index that grows.
+LATE = 1999
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
 
@@ -63,7 +63,11 @@ class Setting:
 
     @property
     def tree(self) -> covers.PathTree:
-        return self._once("tree", lambda: covers.pathtree_build(self.edges, cut(chains.chains_min(self.vertices, self.edges)), self.closure))
+        return self._once("tree", lambda: covers.pathtree_build(self.edges, self.chain if self.natural else cut(chains.chains_min(self.vertices, self.edges)), self.closure))
+
+    @property
+    def pruned(self) -> tuple[DataFrame, DataFrame]:
+        return self._once("pruned", lambda: tuple(map(cut, hub.hub_pruned(self.edges, self.vertices))))
 
     @property
     def hubs(self) -> tuple[DataFrame, DataFrame]:
@@ -76,12 +80,9 @@ class Setting:
         return both.where(F.col("reachable") != (F.coalesce("t", F.lit(False)) | (F.col("u") == F.col("v"))))
 
 
-def events(spark, sf) -> Setting:
-    return Setting(spark, sf, sources.event_lag(EVENTS), f"event_lag_{EVENTS}")
-
-
 def small(spark, sf) -> Setting:
-    return Setting(spark, sf, sources.event_lag(SMALL), f"event_lag_{SMALL}", natural=True)
+    """Classes of all orders: few vertices however many orders, for methods that are quadratic or worse."""
+    return Setting(spark, sf, sources.order_classes(), "order_classes", natural=True)
 
 
 def turns(spark, sf) -> Setting:
@@ -92,7 +93,11 @@ def lattice(spark, sf) -> Setting:
     return Setting(spark, sf, sources.part_lattice(), "part_lattice")
 
 
-E_F, S_F, T_F, L_F = sources.event_lag(EVENTS), sources.event_lag(SMALL), sources.conv_turns(), sources.part_lattice()
+def documents(spark, sf) -> Setting:
+    return Setting(spark, sf, sources.doc_lag(), "doc_lag", natural=True)
+
+
+S_F, T_F, L_F, D_F = sources.order_classes(), sources.conv_turns(), sources.part_lattice(), sources.doc_lag()
 
 
 def register(name: str, run: Callable, sql: str | None = None) -> None:
@@ -161,7 +166,7 @@ register("dag_of_scc", lambda s, d: _hrefs(s, d)[1], f"{H_SQL} SELECT DISTINCT a
 
 # ---- chains
 CHAIN_CHECKS = ("disjoint", "covering", "gap_free", "reachable")
-register("chains_greedy", lambda s, d: chains.check_chains(events(s, d).chain, events(s, d).vertices, events(s, d).closure), checks(*CHAIN_CHECKS))
+register("chains_greedy", lambda s, d: chains.check_chains(chains.chains_greedy(turns(s, d).vertices, turns(s, d).edges), turns(s, d).vertices, turns(s, d).closure), checks(*CHAIN_CHECKS))
 register("chains_closure", lambda s, d: chains.check_chains(chains.chains_greedy(small(s, d).vertices, small(s, d).closure), small(s, d).vertices, small(s, d).closure), checks(*CHAIN_CHECKS))
 
 
@@ -172,13 +177,13 @@ def _narrower(one: DataFrame, other: DataFrame) -> DataFrame:
 
 
 def _min_path(s, d):
-    x = small(s, d)
+    x = lattice(s, d)
     got = once(s, (d, "min_path"), lambda: cut(chains.chains_min(x.vertices, x.edges)))
     return chains.check_chains(got, x.vertices, x.closure).union(counted(("no_wider_than_greedy", _narrower(got, chains.chains_greedy(x.vertices, x.edges)))))
 
 
 def _min_chain(s, d):
-    x = small(s, d)
+    x = lattice(s, d)
     got = once(s, (d, "min_chain"), lambda: cut(chains.chains_min(x.vertices, x.closure)))
     anti = once(s, (d, "antichain"), lambda: cut(chains.largest_antichain(x.vertices, x.closure)))
     inside = x.closure.join(anti.select(F.col("vid").alias("src")), "src", "left_semi").join(anti.select(F.col("vid").alias("dst")), "dst", "left_semi")
@@ -228,8 +233,8 @@ register("contour_incremental", lambda s, d: _incremental(s, d), f"{CON_S} SELEC
 
 
 def _incremental(s, d):
-    """The last third of the events arrives later; the grown contour is that of all."""
-    x, last = small(s, d), 2 * SMALL // 3
+    """The classes of the last years arrive later; the grown contour is that of all."""
+    x, last = small(s, d), (LATE - 1990) * 100_000
     old_e, new_e = x.edges.where(F.col("dst") < last), x.edges.where(F.col("dst") >= last)
     old_c, new_c = x.chain.where(F.col("vid") < last), x.chain.where(F.col("vid") >= last)
     return streams.grow_contour(contours.contour_squaring(old_e, old_c), old_c, new_c, new_e)
@@ -255,14 +260,14 @@ def _sound(setting, kind):
     return run
 
 
-register("labels_sound", _sound(events, "ranked"), checks(*LABEL_CHECKS))
+register("labels_sound", _sound(turns, "ranked"), checks(*LABEL_CHECKS))
 register("cover_ranked", _sound(small, "ranked"), checks(*LABEL_CHECKS))
 register("cover_batched", _sound(small, "batched"), checks(*LABEL_CHECKS))
 register("cover_basic", _sound(small, "basic-peel"), checks(*LABEL_CHECKS))
 register("cover_basic_exact", _sound(small, "basic-exact"), checks(*LABEL_CHECKS))
 register("cover_basic_core", _sound(small, "basic-core"), checks(*LABEL_CHECKS))
-register("cover_complete", lambda s, d: counted(("covered", emit.uncovered(events(s, d).contour, events(s, d).index().label_out, events(s, d).index().label_in, events(s, d).chain))), checks("covered"))
-register("label_unique", lambda s, d: counted(*[(k, x.groupBy("vid", "relay").count().where("count > 1")) for k, x in (("out", events(s, d).index().label_out), ("in", events(s, d).index().label_in))]), checks("out", "in"))
+register("cover_complete", lambda s, d: counted(("covered", emit.uncovered(turns(s, d).contour, turns(s, d).index().label_out, turns(s, d).index().label_in, turns(s, d).chain))), checks("covered"))
+register("label_unique", lambda s, d: counted(*[(k, x.groupBy("vid", "relay").count().where("count > 1")) for k, x in (("out", turns(s, d).index().label_out), ("in", turns(s, d).index().label_in))]), checks("out", "in"))
 
 
 def _densities(edges: DataFrame) -> DataFrame:
@@ -324,7 +329,7 @@ def _half_all(s, d):
 
 
 register("half_density_all", _half_all, checks("half_of_all"))
-register("cover_bound", lambda s, d: size.cover_bound(events(s, d).index()))
+register("cover_bound", lambda s, d: size.cover_bound(turns(s, d).index()))
 register(
     "single_chain_labels", lambda s, d: emit.label_single_chain(small(s, d).closure, small(s, d).chain.where(F.col("cid") == _first_chain(s, d)).select("vid", "oid")),
     f"""{CON_S}, m AS (SELECT vid, oid FROM c WHERE cid = (SELECT min(cid) FROM c))
@@ -338,7 +343,7 @@ def _first_chain(s, d) -> int:
 
 def _cost_equal(s, d):
     """Stored labels are the ends of the chosen pairs that aren't on the relay, and no more than the weighted cost."""
-    i = events(s, d).index()
+    i = turns(s, d).index()
     at = i.chain.select("vid", "cid")
     ends = i.selection.select(F.explode(F.array(F.struct(F.lit(0).alias("side"), F.col("p_vid").alias("vid")), F.struct(F.lit(1).alias("side"), F.col("q_vid").alias("vid")))).alias("x"), "relay").select("x.side", "x.vid", "relay").distinct().join(at, "vid").where("cid <> relay").select("side", "vid", "relay")
     kept = i.label_out.select(F.lit(0).alias("side"), "vid", "relay").union(i.label_in.select(F.lit(1), "vid", "relay"))
@@ -350,19 +355,17 @@ register("label_cost_equal", _cost_equal, checks("stored_is_chosen", "explicit_a
 
 # ---- answers
 for _name, _run in {
-    "reach_scan_events": lambda s, d: answer.reach_scan(events(s, d).batch, events(s, d).index()),
-    "reach_segment_events": lambda s, d: answer.reach_segment(events(s, d).batch, events(s, d).index()),
-    "reach_segment_udf": lambda s, d: answer.reach_segment_sorted(events(s, d).batch, events(s, d).index()),
-    "reach_prefilter": lambda s, d: answer.reach_scan(events(s, d).batch, events(s, d).index(), events(s, d).topo),
-    "reach_auto": lambda s, d: answer.chosen(events(s, d).batch, events(s, d).index()),
-    "reach_bfs": lambda s, d: search.reach_bfs(events(s, d).batch, events(s, d).edges),
-    "reach_dfs": lambda s, d: search.reach_dfs(events(s, d).batch, events(s, d).edges),
-    "reach_hub_fast": lambda s, d: hub.reach_hub(events(s, d).batch, hub.hub_pruned(events(s, d).edges, events(s, d).vertices)),
-    "reach_chaincover": lambda s, d: covers.reach_chaincover(events(s, d).batch, covers.chaincover_build(events(s, d).closure, events(s, d).chain), events(s, d).chain),
-    "reach_treecover": lambda s, d: covers.reach_treecover(events(s, d).batch, covers.treecover_build(events(s, d).edges, events(s, d).vertices)),
-    "stream_reach": lambda s, d: streams.stream_reach(events(s, d).batch, events(s, d).index(), shared_dir(s)),
+    "reach_scan_turns": lambda s, d: answer.reach_scan(turns(s, d).batch, turns(s, d).index()),
+    "reach_segment_turns": lambda s, d: answer.reach_segment(turns(s, d).batch, turns(s, d).index()),
+    "reach_segment_udf": lambda s, d: answer.reach_segment_sorted(turns(s, d).batch, turns(s, d).index()),
+    "reach_auto": lambda s, d: answer.chosen(turns(s, d).batch, turns(s, d).index()),
+    "reach_dfs": lambda s, d: search.reach_dfs(turns(s, d).batch, turns(s, d).edges),
+    "reach_hub_fast": lambda s, d: hub.reach_hub(turns(s, d).batch, hub.hub_pruned(turns(s, d).edges, turns(s, d).vertices)),
+    "reach_chaincover": lambda s, d: covers.reach_chaincover(turns(s, d).batch, covers.chaincover_build(turns(s, d).closure, turns(s, d).chain), turns(s, d).chain),
+    "reach_treecover": lambda s, d: covers.reach_treecover(turns(s, d).batch, covers.treecover_build(turns(s, d).edges, turns(s, d).vertices)),
+    "stream_reach": lambda s, d: streams.stream_reach(turns(s, d).batch, turns(s, d).index(), shared_dir(s)),
 }.items():
-    register(_name, _run, answers_sql(E_F))
+    register(_name, _run, answers_sql(T_F))
 for _name, _run in {
     "reach_hub": lambda s, d: hub.reach_hub(small(s, d).batch, small(s, d).hubs),
     "reach_pathtree": lambda s, d: covers.reach_pathtree(small(s, d).batch, small(s, d).tree),
@@ -372,8 +375,21 @@ for _name, _run in {
     "reach_scan_trivial": lambda s, d: answer.reach_scan(small(s, d).batch, once(s, (d, "trivial"), lambda: store.build(small(s, d).edges, chains.chains_trivial(small(s, d).vertices)))),
 }.items():
     register(_name, _run, answers_sql(S_F))
-register("reach_scan_lattice", lambda s, d: answer.reach_scan(lattice(s, d).batch, lattice(s, d).index()), answers_sql(L_F))
-register("reach_segment_lattice", lambda s, d: answer.reach_segment(lattice(s, d).batch, lattice(s, d).index()), answers_sql(L_F))
+#: The six methods of the comparison and the contour itself, on the lattice of all parts.
+METHODS = {
+    "scan": lambda x: answer.reach_scan(x.batch, x.index()),
+    "segment": lambda x: answer.reach_segment(x.batch, x.index()),
+    "contour": lambda x: answer.reach_by_contour(x.batch, x.contour, x.chain),
+    "pathtree": lambda x: covers.reach_pathtree(x.batch, x.tree),
+    "hub": lambda x: hub.reach_hub(x.batch, x.pruned),
+    "bfs": lambda x: search.reach_bfs(x.batch, x.edges),
+    "dfs": lambda x: search.reach_dfs(x.batch, x.edges),
+}
+for _name, _run in METHODS.items():
+    register(f"reach_{_name}_lattice", lambda s, d, run=_run: run(lattice(s, d)), answers_sql(L_F))
+register("reach_prefilter", lambda s, d: answer.reach_scan(lattice(s, d).batch, lattice(s, d).index(), lattice(s, d).topo), answers_sql(L_F))
+for _name in ("scan", "segment"):
+    register(f"reach_{_name}_documents", lambda s, d, run=METHODS[_name]: run(documents(s, d)), answers_sql(D_F))
 for _d in (2, 4):
     _f = sources.rand_part(_d)
     register(f"reach_contour_rand_{_d}", lambda s, d, f=_f: (lambda x: answer.reach_by_contour(x.batch, x.contour, x.chain))(Setting(s, d, f, f.name)), answers_sql(_f))
@@ -383,9 +399,9 @@ register(
 )
 for _name, _mode, _set, _f in (("closure_seminaive", "seminaive", small, S_F), ("closure_squaring", "squaring", turns, T_F)):
     register(_name, lambda s, d, m=_mode, x=_set: closure(x(s, d).edges, m), f"{sources.closure_cte(_f)} SELECT src, dst FROM t")
-register("segments_out_shape", lambda s, d: _segments(events(s, d).index().seg_out, events(s, d).index().label_out, "entry_oid"), checks("disjoint", "labels_kept"))
-register("segments_in_shape", lambda s, d: _segments(events(s, d).index().seg_in, events(s, d).index().label_in, "exit_oid"), checks("disjoint", "labels_kept"))
-register("segments_merged", lambda s, d: counted(("distinct_ranges", events(s, d).index().seg_out.groupBy("cid", "lo", "hi").count().where("count > 1")), ("positive", events(s, d).index().seg_in.where("lo > hi"))), checks("distinct_ranges", "positive"))
+register("segments_out_shape", lambda s, d: _segments(turns(s, d).index().seg_out, turns(s, d).index().label_out, "entry_oid"), checks("disjoint", "labels_kept"))
+register("segments_in_shape", lambda s, d: _segments(turns(s, d).index().seg_in, turns(s, d).index().label_in, "exit_oid"), checks("disjoint", "labels_kept"))
+register("segments_merged", lambda s, d: counted(("distinct_ranges", turns(s, d).index().seg_out.groupBy("cid", "lo", "hi").count().where("count > 1")), ("positive", turns(s, d).index().seg_in.where("lo > hi"))), checks("distinct_ranges", "positive"))
 
 
 def _segments(segments: DataFrame, labels: DataFrame, value: str) -> DataFrame:
@@ -405,13 +421,14 @@ def _tagged(s, d, tag):
 
 register("reach_join_sets", lambda s, d: sets.reach_join(_tagged(s, d, "b"), _tagged(s, d, "tbs"), lattice(s, d).index()), f"{sources.closure_cte(L_F)}, v AS ({L_F.vertex_sql}) SELECT src AS u, dst AS v FROM t JOIN v a ON a.vid = src AND a.tag = 'b' JOIN v b ON b.vid = dst AND b.tag = 'tbs'")
 register("descendant_path", lambda s, d: sets.descendant_path(["t", "tb", "p"], lattice(s, d).vertices, lattice(s, d).index()), f"{sources.closure_cte(L_F)}, v AS ({L_F.vertex_sql}) SELECT DISTINCT y.dst AS vid FROM t x JOIN v a ON a.vid = x.src AND a.tag = 't' JOIN v b ON b.vid = x.dst AND b.tag = 'tb' JOIN t y ON y.src = x.dst JOIN v c ON c.vid = y.dst AND c.tag = 'p'")
-register("descendants_of", lambda s, d: sets.descendants(turns(s, d).vertices.where("vid < 1000"), turns(s, d).contour, turns(s, d).chain), f"{sources.closure_cte(T_F)} SELECT src AS vid, dst AS descendant FROM t WHERE src < 1000")
-register("ancestors_of", lambda s, d: sets.ancestors(turns(s, d).vertices.where("vid < 1000"), turns(s, d).contour, turns(s, d).chain), f"{sources.closure_cte(T_F)} SELECT dst AS vid, src AS ancestor FROM t WHERE dst < 1000")
+register("descendant_counts", lambda s, d: sets.descendant_counts(turns(s, d).vertices, turns(s, d).contour, turns(s, d).chain), f"{sources.closure_cte(T_F)} SELECT vid, count(t.src) AS descendants FROM ({T_F.vertex_sql}) LEFT JOIN t ON t.src = vid GROUP BY vid")
+register("descendants_of", lambda s, d: sets.descendants(turns(s, d).vertices, turns(s, d).contour, turns(s, d).chain), f"{sources.closure_cte(T_F)} SELECT src AS vid, dst AS descendant FROM t")
+register("ancestors_of", lambda s, d: sets.ancestors(turns(s, d).vertices, turns(s, d).contour, turns(s, d).chain), f"{sources.closure_cte(T_F)} SELECT dst AS vid, src AS ancestor FROM t")
 
 
 def _witness(s, d):
     """Every reachable pair has a witness, no other pair has one, and a witness's entry isn't after its exit."""
-    x = events(s, d)
+    x = turns(s, d)
     w = answer.witness(x.batch, x.index())
     got = answer.reach_scan(x.batch, x.index())
     return counted(("some", got.where("reachable").join(w, "qid", "left_anti")), ("only", w.join(got.where("reachable"), "qid", "left_anti")), ("ordered", w.where("entry > leave")))
@@ -423,15 +440,31 @@ register("reach_witness", _witness, checks("some", "only", "ordered"))
 register("hub_cover", lambda s, d: counted(("answers", small(s, d).differing(hub.reach_hub(small(s, d).batch, small(s, d).hubs)))), checks("answers"))
 register("pathtree_sound", lambda s, d: counted(("implied_only_reachable", covers.pathtree_unsound(small(s, d).tree, small(s, d).closure))), checks("implied_only_reachable"))
 register("chain_cover_closure", lambda s, d: covers.chaincover_build(small(s, d).closure, small(s, d).chain), f"{CON_S} SELECT p_vid AS vid, q_cid AS relay, q_oid AS entry_oid FROM r")
-register("size_relay_scan", lambda s, d: size.size_scan(events(s, d).index()))
-register("size_relay_segment", lambda s, d: size.size_segment(events(s, d).index()))
+register("size_relay_scan", lambda s, d: size.size_scan(turns(s, d).index()))
+register("size_relay_segment", lambda s, d: size.size_segment(turns(s, d).index()))
 register("size_pathtree", lambda s, d: size.size_pathtree(small(s, d).tree))
 register("size_hub", lambda s, d: size.size_hub(small(s, d).hubs))
 register("size_chaincover", lambda s, d: size.size_chaincover(staircase.first_reach(small(s, d).closure, small(s, d).chain), small(s, d).chain), f"{CON_S} SELECT 'size_chaincover' AS metric, CAST((SELECT count(*) FROM r) + 2 * (SELECT count(*) FROM c) AS DOUBLE) AS value")
 register("contour_vs_closure", lambda s, d: size.contour_vs_closure(turns(s, d).contour, staircase.first_reach(turns(s, d).closure, turns(s, d).chain), turns(s, d).closure), f"{CON_T} SELECT 'contour' AS metric, CAST(count(*) AS DOUBLE) AS value FROM con UNION ALL SELECT 'frontier', CAST(count(*) AS DOUBLE) FROM r UNION ALL SELECT 'closure', CAST(count(*) AS DOUBLE) FROM t")
-register("build_profile", lambda s, d: size.build_profile(events(s, d).index(), events(s, d).vertices, events(s, d).edges))
-register("touched_rows", lambda s, d: answer.touched_rows(events(s, d).batch, events(s, d).index()))
-register("answers_vs_closure", lambda s, d: counted(*[(n, events(s, d).differing(f(events(s, d).batch, events(s, d).index()))) for n, f in (("scan", answer.reach_scan), ("segment", answer.reach_segment))]), checks("scan", "segment"))
+register("build_profile", lambda s, d: size.build_profile(turns(s, d).index(), turns(s, d).vertices, turns(s, d).edges))
+register("touched_rows", lambda s, d: answer.touched_rows(turns(s, d).batch, turns(s, d).index()))
+register("answers_vs_closure", lambda s, d: counted(*[(n, turns(s, d).differing(f(turns(s, d).batch, turns(s, d).index()))) for n, f in (("scan", answer.reach_scan), ("segment", answer.reach_segment))]), checks("scan", "segment"))
+
+
+def _evaluated(s, d):
+    """dataset, method, metric, value: index sizes of all methods on whole graphs, and each over that of scanned and of segmented labels."""
+    out = None
+    for x in (small(s, d), turns(s, d), lattice(s, d)):
+        i = x.index()
+        sizes = {"relay_scan": size.size_scan(i), "relay_segment": size.size_segment(i), "pathtree": size.size_pathtree(x.tree), "hub": size.size_hub(x.pruned), "chaincover": size.size_chaincover(staircase.first_reach(x.closure, x.chain), x.chain)}
+        rows = cut(reduce(DataFrame.union, [df.select(F.lit(m).alias("method"), F.lit("size").alias("metric"), "value") for m, df in sizes.items()]))
+        over = [rows.alias("a").join(F.broadcast(rows.where(F.col("method") == m).select(F.col("value").alias("base"))), F.col("method") != m).select("method", F.lit(f"size_over_{m}").alias("metric"), F.round(F.col("value") / F.col("base"), 6).alias("value")) for m in ("relay_scan", "relay_segment")]
+        one = reduce(DataFrame.union, [rows, *over]).select(F.lit(x.f.name).alias("dataset"), "method", "metric", "value")
+        out = one if out is None else out.union(one)
+    return out
+
+
+register("index_sizes", _evaluated)
 
 
 def _sizes(s, d):
@@ -450,14 +483,14 @@ register("sweep_rand_part", _sizes)
 
 def _reloaded(s, d):
     path = f"{shared_dir(s).rstrip('/')}/index-{uuid.uuid4().hex}"
-    store.write(events(s, d).index(), path)
-    return answer.reach_scan(events(s, d).batch, store.read(s, path))
+    store.write(turns(s, d).index(), path)
+    return answer.reach_scan(turns(s, d).batch, store.read(s, path))
 
 
-register("index_reload", _reloaded, answers_sql(E_F))
+register("index_reload", _reloaded, answers_sql(T_F))
 
 # ---- fixtures as edge lists, and what surrounds the methods
-for _f in (sources.rand_part(4), sources.rand_events(2), sources.event_lag(None), sources.doc_lag(), T_F, L_F, sources.commerce_layers(), sources.bench_passages()):
+for _f in (sources.rand_part(4), sources.rand_events(2), sources.event_lag(None), D_F, T_F, S_F, L_F, sources.commerce_layers(), sources.bench_passages()):
     register(f"edges_{_f.name}", _f.edges, f"SELECT src, dst FROM ({_f.sql})")
 register("edges_embed_knn", sources.embed_knn().edges)
 register("query_batch", lambda s, d: batches.query_batch(T_F.vertices(s, d), PAIRS), batches.batch_sql(T_F.vertex_sql, PAIRS))
@@ -470,6 +503,6 @@ for _name, _run in streams.registered().items():
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A batch of pairs over the first events, answered by scanning relay labels."""
-    x = events(spark, sf_dir)
+    """A batch of pairs of turns of all conversations, answered by scanning relay labels."""
+    x = turns(spark, sf_dir)
     return answer.reach_scan(x.batch, x.index())

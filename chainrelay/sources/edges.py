@@ -56,7 +56,7 @@ def _lags(df: DataFrame, vid: str, order: list, keys: list[list]) -> DataFrame:
     return out.where("src <> dst").distinct()
 
 
-def event_lag(limit: int | None = 1000) -> Fixture:
+def event_lag(limit: int | None = None) -> Fixture:
     """limit: events of smaller id only, where a full closure is wanted as truth; None: all."""
     cond = "true" if limit is None else f"event_id < {limit}"
     k_spark, k_duck = "get_json_object(props, '$.k')", "json_extract_string(props, '$.k')"
@@ -101,6 +101,28 @@ def conv_turns() -> Fixture:
     return Fixture("conv_turns", edges, lambda s, sf: base(s, sf).select("vid", F.col("role").alias("tag")), sql, f"SELECT {vid} AS vid, role AS tag FROM conversations", chain_sql, chains)
 
 
+def order_classes() -> Fixture:
+    """Classes of all orders by priority, status and year, each from the one before it in its priority and status, in its priority, and in its status.
+
+    The chains are those of one priority and status. The graph has a few hundred vertices whatever the number of orders.
+    """
+    year, place = "year(o_orderdate) - 1990", "CAST(left(o_orderpriority, 1) AS BIGINT) * 1000 + ascii(o_orderstatus)"
+
+    def base(spark, sf):
+        orders = table(spark, sf, "orders").select(F.expr(f"CAST({year} AS BIGINT)").alias("y"), F.expr(place).alias("cid"), "o_orderpriority", "o_orderstatus").distinct()
+        return orders.withColumn("vid", F.expr("y * 100000 + cid"))
+
+    def edges(spark, sf):
+        return _lags(base(spark, sf), "vid", ["vid"], [["cid"], ["o_orderpriority"], ["o_orderstatus"]])
+
+    cte = f"WITH b AS (SELECT y * 100000 + cid AS vid, * FROM (SELECT DISTINCT CAST({year} AS BIGINT) AS y, {place} AS cid, o_orderpriority, o_orderstatus FROM orders))"
+    lag = lambda by: f"SELECT lag(vid) OVER (PARTITION BY {by} ORDER BY vid) AS src, vid AS dst FROM b"
+    sql = f"{cte} SELECT DISTINCT src, dst FROM ({' UNION ALL '.join(map(lag, ('cid', 'o_orderpriority', 'o_orderstatus')))}) WHERE src IS NOT NULL"
+    chains = lambda s, sf: base(s, sf).select("vid", "cid", F.row_number().over(Window.partitionBy("cid").orderBy("y")).alias("oid"))
+    chain_sql = f"{cte} SELECT vid, cid, CAST(row_number() OVER (PARTITION BY cid ORDER BY y) AS INTEGER) AS oid FROM b"
+    return Fixture("order_classes", edges, lambda s, sf: base(s, sf).select("vid", F.col("o_orderstatus").alias("tag")), sql, f"{cte} SELECT vid, o_orderstatus AS tag FROM b", chain_sql, chains)
+
+
 _LATTICE = [("t", "tb"), ("b", "tb"), ("b", "bs"), ("s", "bs"), ("tb", "tbs"), ("bs", "tbs"), ("tbs", "p")]
 
 
@@ -238,4 +260,4 @@ def by_name(name: str) -> Fixture:
     if name.startswith("rand_"):
         _, which, d = name.split("_")
         return (rand_part if which == "part" else rand_events)(int(d))
-    return {"conv_turns": conv_turns, "event_lag": event_lag, "doc_lag": doc_lag, "part_lattice": part_lattice, "commerce_layers": commerce_layers, "href_digraph": href_digraph, "embed_knn": embed_knn, "bench_passages": bench_passages}[name]()
+    return {"conv_turns": conv_turns, "order_classes": order_classes, "event_lag": event_lag, "doc_lag": doc_lag, "part_lattice": part_lattice, "commerce_layers": commerce_layers, "href_digraph": href_digraph, "embed_knn": embed_knn, "bench_passages": bench_passages}[name]()
