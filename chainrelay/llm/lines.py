@@ -190,6 +190,14 @@ def _spread(hot, wanted):
     return run
 
 
+#: A set's number has its partition in the high bits and its row in the low ones: both are needed in the slot of a filter.
+SLOT = "(b & 8589934591) + shiftright(b, 33) * 1000003"
+
+
+def _slot(number: np.ndarray) -> np.ndarray:
+    return (number & ((1 << 33) - 1)) + (number >> 33) * 1_000_003
+
+
 class _Rows:
     """Rows of keys, sorted by k, as columns; the tests of two rows of one key."""
 
@@ -294,7 +302,7 @@ def _met(probes, low: int, high: int):
         key = rows.k >> 24
         head = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
         size = np.diff(np.concatenate((head, [len(key)])))
-        probe = None if probes is None else may_hold(probes.value, rows.number)
+        probe = None if probes is None else may_hold(probes.value, _slot(rows.number))
 
         def out(rows: _Rows, pairs) -> Iterator[pa.RecordBatch]:
             for at, earlier, off, more in pairs:
@@ -436,7 +444,7 @@ def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tup
         if more.isEmpty():
             break
         low, high = (0, NEXT) if probes is None else (high, high + STEP * (high - low))
-        wanted, probes = send(more.select("key").distinct()), send(more.select("b").distinct())
+        wanted, probes = send(more.select("key").distinct()), send(more.select(F.expr(SLOT).alias("slot")).distinct())
     for name in ("met", "best", "pairs", "used", "tokens", "more"):
         tables.drop(name)
     marked = sets.select("ord", "id", "id2", "first", "many").join(gone.select(F.col("b").alias("ord")).distinct().withColumn("near", F.lit(True)), "ord", "left")
