@@ -32,7 +32,8 @@ THRESHOLD = 0.5
 SECOND = frozenset(w.encode() for w in "you your yours yourself yourselves u ur tu te toi ton ta tes vous votre vos du dich dir dein deine deinen deiner ihr euch euer eure sie usted ustedes ti tuyo vosotros os su sus".split())
 _PLAIN = bytes.maketrans(bytes(range(128)), bytes(c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 else 32 for c in range(128)))
 _LEET = bytes.maketrans(b"0134578@$!|+", b"oieastbasiit")
-_MASKED = re.compile(rb"[A-Za-z\x80-\xff]+(?:[0-9@$*!|+_.~^-]+[A-Za-z\x80-\xff]+)+|(?<![A-Za-z\x80-\xff0-9])[0-9@$]+[A-Za-z\x80-\xff]+(?:[0-9@$!]+[A-Za-z\x80-\xff]*)*")
+#: Runs start where none stands before and are taken whole, so that long ones stay linear.
+_MASKED = re.compile(rb"(?<![A-Za-z\x80-\xff])[A-Za-z\x80-\xff]++(?:[0-9@$*!|+_.~^-]++[A-Za-z\x80-\xff]++)+|(?<![A-Za-z\x80-\xff0-9@$])[0-9@$]++[A-Za-z\x80-\xff]++(?:[0-9@$!]++[A-Za-z\x80-\xff]*+)*")
 _SPACED = re.compile(rb"(?<![^\s])(?:[A-Za-z][ .*_-]){3,}[A-Za-z](?![^\s])")
 _CAPITALS = bytes(range(65, 91))
 _PUNCTUATION = bytes(c for c in range(33, 127) if not chr(c).isalnum())

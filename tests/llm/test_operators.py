@@ -416,6 +416,20 @@ def test_toxicity(spark, docs):
     assert {r["p"] for r in toxicity.with_score(df, none, "p").collect()} == {0.0} and toxicity.with_score(docs(), model, "p").count() == 0
 
 
+def test_toxicity_features_of_long_runs_are_linear():
+    import time
+
+    older = re.compile(rb"[A-Za-z\x80-\xff]+(?:[0-9@$*!|+_.~^-]+[A-Za-z\x80-\xff]+)+|(?<![A-Za-z\x80-\xff0-9])[0-9@$]+[A-Za-z\x80-\xff]+(?:[0-9@$!]+[A-Za-z\x80-\xff]*)*")
+    rng = random.Random(11)
+    for _ in range(4000):  # the plain form of the pattern finds the same
+        text = "".join(rng.choice("abé01@$!*. ") for _ in range(rng.randrange(25))).encode()
+        assert toxicity._MASKED.findall(text) == older.findall(text), text
+    for run in (b"a", b"@", b"1", b"!", b"a a ", b"A", b"a."):
+        began = time.time()
+        toxicity.features(run * (1_000_000 // len(run)), {b"zorgle": 1.0})
+        assert time.time() - began < 10, run
+
+
 def test_isotonic_pools():
     knots, values = toxicity.isotonic(np.array([3.0, 1.0, 2.0, 4.0, 2.0]), np.array([1.0, 0.0, 1.0, 0.0, 0.0]))
     assert list(values) == sorted(values) and knots[0] == 1.0 and values[-1] == pytest.approx(0.5)
