@@ -9,8 +9,8 @@ parity bits and number. A key is a token; where a token has more than HOT sets,
 share that one too, up to LEVELS tokens, and what is still hot is dealt over a grid of cells. Which keys are lengthened has no part in the result.
 
 A set goes as soon as one earlier near set is known, so a round hands on no more than the next few earlier sets of each key that pass the length, positional
-and parity filters, those whose parity bits are nearest first: the first round tries one, over all keys, later rounds NEXT of each key and
-ever more. They are verified, the sets that went are dropped, and the next round has the keys of those alone that have more partners to try. So g near copies cost g pairs and not g^2, and no partner of a set that stays is left out.
+and parity filters, those whose parity bits are nearest first: the first round tries the nearest of the FIRST that each key hands on, the second the others
+of these and NEXT more of the keys that have more, later rounds ever more. They are verified, the sets that went are dropped, and the next round has the keys of those alone that have more partners to try. So g near copies cost g pairs and not g^2, and no partner of a set that stays is left out.
 
 Null text has no lines. Null doc_ids come after all others. Rows with equal doc_id have equal order: of their lines those of smaller number are
 earlier, those of equal number aren't later than each other. A row is known by (doc_id, hash of text), so a line goes from its own text alone. An
@@ -37,8 +37,10 @@ HOT, LEVELS = 4096, 4
 CELLS = 8
 #: Keys are counted on one in SAMPLED sets, which is enough to see the hot ones.
 SAMPLED = 16
-#: After the first round, which tries one earlier set, a round tries up to so many of each key, and each later one STEP times as many as the one before.
-NEXT, STEP = 16, 64
+#: Earlier sets that each key hands on in the first round, that it adds in the second, and how many times as many as the one before in each later round.
+FIRST, NEXT, STEP = 4, 1024, 64
+#: Words of 64 parity bits that pairs of later rounds are tested on before their tokens are fetched.
+SKETCH = 16
 #: Groups of more sets are compared in blocks of earlier sets, so that a set is done with once it has its partners.
 BIG = 2048
 #: Pairs whose bits are compared at once, and of groups that are ranked at once.
@@ -91,6 +93,14 @@ class Sets:
         bit = _U(1) << ((self.h >> _U(55)) & _U(63))
         return [np.bitwise_xor.reduceat(bit, self.starts), np.bitwise_xor.reduceat(np.where(self.h >> _U(61) & _U(1) > 0, bit, _U(0)), self.starts)]
 
+    def sketches(self, which: np.ndarray) -> pa.ListArray:
+        """64 * SKETCH parity bits of some of the sets."""
+        size = self.n[which]
+        each = np.repeat(self.starts[which], size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
+        place = np.repeat(np.arange(len(which)), size) * (64 * SKETCH) + (self.h[each] >> _U(7) & _U(64 * SKETCH - 1)).astype(np.int64)
+        odd = np.bincount(place, minlength=len(which) * 64 * SKETCH).astype(np.uint8) & 1
+        return pa.ListArray.from_arrays(pa.array(np.arange(len(which) + 1, dtype=np.int32) * SKETCH), pa.array(np.packbits(odd).view(np.int64)))
+
     def prefixes(self, rarity: np.ndarray) -> pa.ListArray:
         """The rarest tokens of each set: those of its prefix and LEVELS - 1 more, as 32 bits."""
         owner = np.repeat(np.arange(len(self.n)), self.n)
@@ -359,8 +369,8 @@ def _places(held):
     return run
 
 
-def _tokens(held, first_docs):
-    """Sets that held lets through, of texts whose d first_docs lets through: a set's first place is enough."""
+def _tokens(held, first_docs, sketched: bool):
+    """Tokens, and if asked for parity bits, of the sets that held lets through, of texts whose d first_docs lets through: a set's first place is enough."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for sets, _ in _texts(b.filter(pa.array(may_hold(first_docs.value, b.column("d").to_numpy()))) for b in batches):
@@ -370,24 +380,37 @@ def _tokens(held, first_docs):
             size = sets.n[at]
             each = np.repeat(sets.starts[at], size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
             lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32)), pa.array(sets.h[each].view(np.int64)))
-            yield pa.RecordBatch.from_arrays([pa.array(a[at].view(np.int64)), lists], names=["id", "tokens"])
+            columns = {"id": pa.array(a[at].view(np.int64)), "tokens": lists} | ({"sketch": sets.sketches(at)} if sketched else {})
+            yield pa.RecordBatch.from_pydict(columns)
 
     return run
 
 
-def _near(texts: DataFrame, pairs: DataFrame, sets: DataFrame, tables: Scratch) -> DataFrame:
-    """Of pairs (b, a) of numbers, the b's of which some a is at an earlier place and has a Jaccard similarity of 0.8 or more."""
+def _with_ends(pairs: DataFrame, known: DataFrame, *columns: str) -> DataFrame:
+    """Pairs (b, a) with the given columns of both sets as structs x (of a) and y (of b)."""
+    for end, name in (("a", "x"), ("b", "y")):
+        pairs = pairs.join(known.select(F.col("ord").alias(end), F.struct(*columns).alias(name)), end)
+    return pairs
+
+
+def _near(texts: DataFrame, pairs: DataFrame, sets: DataFrame, tables: Scratch, sketched: bool) -> DataFrame:
+    """Of pairs (b, a) of numbers, the b's of which some a is at an earlier place and has a Jaccard similarity of 0.8 or more.
+
+    sketched: whether most pairs are expected to fall, so that a test of parity bits comes before tokens move.
+    """
     ends = pairs.select(F.explode(F.array("a", "b")).alias("ord")).distinct()
     used = tables.kept("used", sets.select("ord", "id", "first").join(ends, "ord"))
     send = lambda values: sets.sparkSession.sparkContext.broadcast(residue_filter(values, FILTER_BITS))
     held = [send(used.select("id")), send(used.select("first.d").distinct())]
-    tokens = texts.mapInArrow(_tokens(*held), "id long, tokens array<long>").groupBy("id").agg(F.first("tokens").alias("tokens"))
-    known = tables.kept("tokens", used.join(tokens, "id").select("ord", "first", "tokens"))
+    found = texts.mapInArrow(_tokens(*held, sketched), "id long, tokens array<long>" + ", sketch array<long>" * sketched)
+    tokens = found.groupBy("id").agg(*[F.first(c).alias(c) for c in found.columns[1:]])
+    known = tables.kept("tokens", used.join(tokens, "id").select("ord", "first", F.size("tokens").alias("n"), *found.columns[1:]))
     for filled in held:  # every executor holds a copy on disk for Python
         filled.destroy()
-    both = pairs
-    for end, name in (("a", "x"), ("b", "y")):
-        both = both.join(known.select(F.col("ord").alias(end), F.struct("first", "tokens").alias(name)), end)
+    if sketched:
+        apart = F.expr("aggregate(zip_with(x.sketch, y.sketch, (p, q) -> bit_count(p ^ q)), 0, (s, w) -> s + w)")  # a symmetric difference has this many tokens at least
+        pairs = tables.kept("alike", _with_ends(pairs, known, "n", "sketch").where(9 * apart <= F.expr("x.n + y.n")).select("b", "a"))
+    both = _with_ends(pairs, known, "first", "tokens")
     shared = F.size(F.array_intersect("x.tokens", "y.tokens"))
     return both.where(F.expr("x.first < y.first")).where(9 * shared >= 4 * (F.size("x.tokens") + F.size("y.tokens"))).select("b").distinct()  # shared / (x + y - shared) >= 4 / 5
 
@@ -425,27 +448,32 @@ def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tup
     tables.drop("one")
     long = sets.where("n > 3").select("ord", "n", "b0", "b1", "prefix")  # with 3 tokens or fewer only an equal set is near
     hot_keys = spark.sparkContext.broadcast(_hot_keys(long, hot, sampled))
-    gone = wanted = probes = None
+    gone = wanted = probes = left = None
     # stated, as work for each byte is large: merging small partitions would leave few tasks
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    low, high = 0, 1
+    low, high = 0, FIRST
     while True:
         rows = long.mapInArrow(_spread(hot_keys, wanted), "k long, b0 long, b1 long, ord long")
         dealt = rows.repartition(tasks, F.shiftright("k", 24)).sortWithinPartitions("k")
         met = tables.kept("met", dealt.mapInArrow(_met(probes, low, high), "b long, a long, off long, key long, more boolean"))
-        if probes is None:  # the nearest of all keys; what the keys have besides is met again
-            best = tables.kept("best", met.groupBy("b").agg(F.min_by("a", "off").alias("a"), (F.max("more") | (F.min("a") < F.max("a"))).alias("more")))
-            pairs, open_ = best.select("b", "a"), met.join(best.where("more").select("b"), "b", "left_semi")
+        if probes is None:  # the nearest of all keys; the others wait in left
+            best = tables.kept("best", met.groupBy("b").agg(F.min_by("a", "off").alias("a"), (F.max("more") | (F.min("a") < F.max("a"))).alias("several")))
+            pairs = best.select("b", "a")
         else:
-            pairs, open_ = tables.kept("pairs", met.select("b", "a").distinct()), met.where("more")
-        near = tables.kept(f"near{low}-{high}", _near(texts, pairs, sets, tables))
+            pairs = met.select("b", "a")
+            pairs = tables.kept("pairs", (pairs if left is None else pairs.union(left)).distinct())
+        near = tables.kept(f"near{low}-{high}", _near(texts, pairs, sets, tables, probes is not None))
         gone = near if gone is None else gone.union(near)
-        more = tables.kept("more", open_.select("b", "key").distinct().join(near, "b", "left_anti"))
-        if more.isEmpty():
+        more = tables.kept("more", met.where("more").select("b", "key").distinct().join(near, "b", "left_anti"))
+        left = None
+        if probes is None:
+            undone = best.where("several").select("b").join(near, "b", "left_anti")
+            left = tables.kept("left", met.join(undone, "b", "left_semi").select("b", "a").distinct().join(pairs, ["b", "a"], "left_anti"))
+        if more.isEmpty() and (left is None or left.isEmpty()):
             break
-        low, high = (0, NEXT) if probes is None else (high, high + STEP * (high - low))
+        low, high = (high, high + NEXT) if probes is None else (high, high + STEP * (high - low))
         wanted, probes = send(more.select("key").distinct()), send(more.select(F.expr(SLOT).alias("slot")).distinct())
-    for name in ("met", "best", "pairs", "used", "tokens", "more"):
+    for name in ("met", "best", "left", "pairs", "alike", "used", "tokens", "more"):
         tables.drop(name)
     marked = sets.select("ord", "id", "id2", "first", "many").join(gone.select(F.col("b").alias("ord")).distinct().withColumn("near", F.lit(True)), "ord", "left")
     out = tables.kept("marked", marked.where("near OR many").select("id", "id2", "first", F.coalesce("near", F.lit(False)).alias("near")))
