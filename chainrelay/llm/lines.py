@@ -353,6 +353,21 @@ def _described(rarity):
     return run
 
 
+def _among(sets: DataFrame, numbers: DataFrame, *columns: str) -> DataFrame:
+    """ord and the columns of sets that may be among the numbers (b), and of those of several places if `many` is asked for: joins with few sets needn't move all."""
+    filled = sets.sparkSession.sparkContext.broadcast(residue_filter(numbers.select(F.expr(SLOT).alias("slot")), FILTER_BITS))
+    taken = sets.select("ord", *columns)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            on = may_hold(filled.value, _slot(batch.column("ord").to_numpy()))
+            if "many" in columns:
+                on = on | batch.column("many").to_numpy(zero_copy_only=False)
+            yield batch.filter(pa.array(on))
+
+    return taken.mapInArrow(run, taken.schema)
+
+
 def _places(held):
     """The places of lines whose set held lets through."""
 
@@ -398,8 +413,8 @@ def _near(texts: DataFrame, pairs: DataFrame, sets: DataFrame, tables: Scratch,
 
     sketched: whether most pairs are expected to fall, so that a test of parity bits comes before tokens move.
     """
-    ends = pairs.select(F.explode(F.array("a", "b")).alias("ord")).distinct()
-    used = tables.kept("used", sets.select("ord", "id", "first").join(ends, "ord"))
+    ends = tables.kept("ends", pairs.select(F.explode(F.array("a", "b")).alias("b")).distinct())
+    used = tables.kept("used", _among(sets, ends, "id", "first").join(ends.withColumnRenamed("b", "ord"), "ord"))
     send = lambda values: sets.sparkSession.sparkContext.broadcast(residue_filter(values, FILTER_BITS))
     held = [send(used.select("id")), send(used.select("first.d").distinct())]
     found = texts.mapInArrow(_tokens(*held, sketched), "id long, tokens array<long>" + ", sketch array<long>" * sketched)
@@ -473,9 +488,9 @@ def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tup
             break
         low, high = (high, high + NEXT) if probes is None else (high, high + STEP * (high - low))
         wanted, probes = send(more.select("key").distinct()), send(more.select(F.expr(SLOT).alias("slot")).distinct())
-    for name in ("met", "best", "left", "pairs", "alike", "used", "tokens", "more"):
+    for name in ("met", "best", "left", "pairs", "alike", "ends", "used", "tokens", "more"):
         tables.drop(name)
-    marked = sets.select("ord", "id", "id2", "first", "many").join(gone.select(F.col("b").alias("ord")).distinct().withColumn("near", F.lit(True)), "ord", "left")
+    marked = _among(sets, gone, "id", "id2", "first", "many").join(gone.select(F.col("b").alias("ord")).distinct().withColumn("near", F.lit(True)), "ord", "left")
     out = tables.kept("marked", marked.where("near OR many").select("id", "id2", "first", F.coalesce("near", F.lit(False)).alias("near")))
     tables.drop("sets")
     return out, texts
