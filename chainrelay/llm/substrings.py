@@ -18,6 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -30,9 +31,10 @@ SPAN = RUN - GRAM + 1
 CHUNK = 1 << 20
 _U = np.uint64
 _P, _Q = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
-_BYTE = mix64(np.arange(1, 257, dtype=np.uint64) * _U(0x2545F4914F6CDD1D))
-_SPACE = np.zeros(256, dtype=bool)
-_SPACE[[32, 9, 10, 11, 12, 13]] = True
+#: Bytes of the longest word that is hashed along with others.
+LONG = 64
+#: Masks of the first 0 to 8 bytes of a number.
+_FIRST = np.array([(1 << 8 * n) - 1 for n in range(9)], dtype=np.uint64)
 _powers: dict[int, np.ndarray] = {}
 
 
@@ -61,14 +63,37 @@ def _between(sums: np.ndarray, start: np.ndarray, end: np.ndarray, base: int) ->
 
 def chunk_words(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """Word hashes of all texts, and the index of each text's first word (one more at the end)."""
-    flat = np.frombuffer(b" ".join(texts) + b" ", dtype=np.uint8)
-    blank = _SPACE[flat]
-    edge = np.flatnonzero(np.diff(np.concatenate(([True], blank)).view(np.int8)))
+    hashes, starts = hashed_words(b" ".join(texts))
+    return hashes, np.searchsorted(starts, np.concatenate(([0], np.cumsum([len(t) + 1 for t in texts]))))
+
+
+def hashed_words(joined: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes and starts of the words of one text. A word is hashed by eight bytes at a time, words of over LONG bytes each by itself."""
+    joined += b" " * (16 - len(joined) % 8)  # whole numbers of 8 bytes, one of them beyond the last word
+    flat = np.frombuffer(joined, dtype=np.uint8)
+    blank = (flat - np.uint8(9) <= 4) | (flat == 32)
+    edge = np.flatnonzero(blank[1:] != blank[:-1]) + 1
+    if not blank[0]:
+        edge = np.concatenate(([0], edge))
     starts, ends = edge[0::2], edge[1::2]
-    begins = np.concatenate(([0], np.cumsum([len(t) + 1 for t in texts])))
-    bounds = np.searchsorted(starts, begins)
-    hashes = mix64(_between(_sums(_BYTE[flat], _P), starts, ends, _P) + (ends - starts).astype(np.uint64))
-    return hashes, bounds
+    size, eights = ends - starts, flat.view("<u8")
+    hashes = mix64(_eight(eights, starts, size) + size.astype(np.uint64) * _U(_Q))
+    row, at, rest = np.arange(len(size)), starts, size
+    for _ in range(8, LONG, 8):
+        on = rest > 8
+        row, at, rest = row[on], at[on] + 8, rest[on] - 8
+        if not len(row):
+            break
+        hashes[row] = mix64(hashes[row] * _U(_P) + _eight(eights, at, rest))
+    for i in np.flatnonzero(size > LONG).tolist():
+        hashes[i] = xxhash.xxh64_intdigest(joined[starts[i] : ends[i]])
+    return hashes, starts
+
+
+def _eight(eights: np.ndarray, at: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The 8 bytes from each place on as one number, those from `size` on as zero; eights are the bytes by eight."""
+    word, shift = at >> 3, ((at & 7) << 3).astype(np.uint64)
+    return (eights[word] >> shift | eights[word + 1] << (_U(63) - shift) << _U(1)) & _FIRST[np.minimum(size, 8)]
 
 
 class Runs:
