@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from chainrelay.llm.common import Scratch, may_hold, mix64, residue_filter, restored, set_aside
-from chainrelay.llm.substrings import _chunks, chunk_words
+from chainrelay.llm.substrings import _chunks, hashed_words
 
 COUNTERS = 1 << 16
 LAST = (1 << 63) - 1
@@ -66,20 +66,20 @@ class Sets:
     """Token sets of the lines of some texts: hashes sorted by line, one row for each distinct token of a line."""
 
     def __init__(self, texts: list[bytes]):
-        parts = [t.split(b"\n") for t in texts]
-        sizes = [len(p) for p in parts]
-        flat = [x for p in parts for x in p]
-        hashes, bounds = chunk_words(flat)
-        line = np.repeat(np.arange(len(flat)), np.diff(bounds))
+        joined = b"\n".join(texts)
+        hashes, starts = hashed_words(joined)
+        begins = np.concatenate(([0], np.flatnonzero(np.frombuffer(joined, np.uint8) == 10) + 1))
+        words = np.diff(np.append(np.searchsorted(starts, begins), len(starts)))
+        line = np.repeat(np.arange(len(begins)), words)
+        first_line = np.searchsorted(begins, np.cumsum([0] + [len(t) + 1 for t in texts[:-1]]))  # of each text
         order = _sorted(line, hashes >> _U(48), hashes << _U(16))
         h, line = hashes[order], line[order]
         fresh = np.ones(len(h), bool)
         fresh[1:] = (h[1:] != h[:-1]) | (line[1:] != line[:-1])
         self.h, line = h[fresh], line[fresh]
         self.line, self.starts, self.n = np.unique(line, return_index=True, return_counts=True)  # lines with tokens
-        text_of = np.repeat(np.arange(len(texts)), sizes)
-        self.text = text_of[self.line]
-        self.number = self.line - (np.cumsum(sizes) - sizes)[self.text]
+        self.text = np.searchsorted(first_line, self.line, side="right") - 1
+        self.number = self.line - first_line[self.text]
 
     def ids(self) -> tuple[np.ndarray, np.ndarray]:
         if not len(self.h):
@@ -127,14 +127,19 @@ def _row_key(doc_id: Column, text: Column) -> tuple[Column, Column]:
     return F.coalesce(doc_id.cast("long"), F.lit(LAST)).alias("d"), F.xxhash64(text).alias("t")
 
 
-def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    total = np.zeros(COUNTERS, np.int64)
+def _placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The places of all lines with tokens, with the ids of their sets; in rows of line -1 how many sets have a token of a counter (id, id2)."""
+    total, names = np.zeros(COUNTERS, np.int64), ["d", "t", "line", "id", "id2"]
     for batch in batches:
-        for (texts,) in _chunks(batch.column("text")):
-            hashes, _ = chunk_words(texts)
-            total += np.bincount((hashes & _U(COUNTERS - 1)).astype(np.int64), minlength=COUNTERS)
+        for texts, d, t in _chunks(batch.column("text"), batch.column("d"), batch.column("t")):
+            sets = Sets(texts)
+            total += np.bincount((sets.h & _U(COUNTERS - 1)).astype(np.int64), minlength=COUNTERS)
+            a, b = sets.ids()
+            cols = [np.array(d, np.int64)[sets.text], np.array(t, np.int64)[sets.text], sets.number.astype(np.int32), a.view(np.int64), b.view(np.int64)]
+            yield pa.RecordBatch.from_arrays([*map(pa.array, cols)], names=names)
     at = np.flatnonzero(total)
-    yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["bucket", "n"])
+    none = np.zeros(len(at), np.int64)
+    yield pa.RecordBatch.from_arrays([*map(pa.array, (none, none, np.full(len(at), -1, np.int32), at, total[at]))], names=names)
 
 
 def _keys(n: np.ndarray, sizes: np.ndarray, tokens: np.ndarray, number: np.ndarray, hot: list, level: int | None = None) -> tuple[np.ndarray, ...]:
@@ -368,18 +373,12 @@ def _among(sets: DataFrame, numbers: DataFrame, *columns: str) -> DataFrame:
     return taken.mapInArrow(run, taken.schema)
 
 
-def _places(held):
+def _held(held):
     """The places of lines whose set held lets through."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for texts, d, t in _chunks(batch.column("text"), batch.column("d"), batch.column("t")):
-                sets = Sets(texts)
-                a, b = sets.ids()
-                on = may_hold(held.value, a.view(np.int64))
-                text = sets.text[on]
-                cols = [np.array(d, np.int64)[text], np.array(t, np.int64)[text], sets.number[on].astype(np.int32), a[on].view(np.int64), b[on].view(np.int64)]
-                yield pa.RecordBatch.from_arrays([*map(pa.array, cols)], names=["d", "t", "line", "id", "id2"])
+            yield batch.filter(pa.array(may_hold(held.value, batch.column("id").to_numpy())))
 
     return run
 
@@ -444,12 +443,14 @@ def _hot_keys(long: DataFrame, hot: int, sampled: int) -> list:
 
 
 def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tuple[DataFrame, DataFrame]:
-    """(sets, texts): sets has id, id2, first place (d, line), whether an earlier set is near and whether it has several places, of those where either holds."""
+    """(sets, places): sets has id, id2, first place (d, line), whether an earlier set is near and whether it has several places, of those where either holds; places has d, t, line, id, id2 of all lines with tokens."""
     spark = docs.sparkSession
     send = lambda values, bits=FILTER_BITS: spark.sparkContext.broadcast(residue_filter(values, bits))
     tables = Scratch(spark)
     texts = docs.where("text IS NOT NULL").select(*_row_key(F.col("doc_id"), F.col("text")), "text")
-    counts = texts.mapInArrow(_counted, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n")).collect()  # COUNTERS rows at most
+    placed = tables.kept("places", texts.mapInArrow(_placed, "d long, t long, line int, id long, id2 long"))
+    places, texts = placed.where("line >= 0"), texts.select("d", "text")
+    counts = placed.where("line < 0").groupBy("id").agg(F.sum("id2").alias("n")).collect()  # COUNTERS rows at most
     rarity = np.zeros(COUNTERS, np.int64)
     for bucket, n in counts:
         rarity[bucket] = n
@@ -493,15 +494,14 @@ def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tup
     marked = _among(sets, gone, "id", "id2", "first", "many").join(gone.select(F.col("b").alias("ord")).distinct().withColumn("near", F.lit(True)), "ord", "left")
     out = tables.kept("marked", marked.where("near OR many").select("id", "id2", "first", F.coalesce("near", F.lit(False)).alias("near")))
     tables.drop("sets")
-    return out, texts
+    return out, places
 
 
 def removed_lines(docs: DataFrame) -> DataFrame:
     """d, t (see _row_key), lines: the sorted numbers of the lines that go; documents that lose none are left out."""
-    sets, texts = removed_sets(docs)
+    sets, places = removed_sets(docs)
     held = docs.sparkSession.sparkContext.broadcast(residue_filter(sets.select("id")))
-    places = texts.mapInArrow(_places(held), "d long, t long, line int, id long, id2 long")
-    gone = places.join(sets, ["id", "id2"]).where("near OR struct(d, line) > first").select("d", "t", "line")
+    gone = places.mapInArrow(_held(held), places.schema).join(sets, ["id", "id2"]).where("near OR struct(d, line) > first").select("d", "t", "line")
     return gone.groupBy("d", "t").agg(F.array_sort(F.collect_set("line")).alias("lines"))
 
 
@@ -531,6 +531,6 @@ def op3_lines(spark, sf_dir: str) -> DataFrame:
 
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     gone = removed_lines(docs)
-    n_lines = F.coalesce(F.size(F.filter(F.split("text", "\n", -1), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))).cast("long"), F.lit(0).cast("long"))
+    n_lines = F.coalesce(F.size(F.filter(F.split("text", "\n", -1), lambda x: F.ltrim(x, F.lit(" \t\n\x0b\x0c\r")) != "")).cast("long"), F.lit(0).cast("long"))
     both = docs.select("doc_id", n_lines.alias("n_lines"), *_row_key(F.col("doc_id"), F.col("text"))).join(gone, ["d", "t"], "left")
     return both.select("doc_id", "n_lines", F.coalesce(F.size("lines").cast("long"), F.lit(0).cast("long")).alias("n_removed"), F.coalesce(F.array_join("lines", ","), F.lit("")).alias("removed"))
