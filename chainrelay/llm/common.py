@@ -84,7 +84,7 @@ class Scratch:
         path, schema, before = f"{self.root}/{name}-{uuid.uuid4().hex}", df.schema, self.spark.conf.get(CLEAN, "false")
         self.spark.conf.set(CLEAN, "true")
         try:
-            df.write.parquet(path)
+            df.write.option("parquet.enable.dictionary", "false").parquet(path)  # most columns are hashes: no value comes often
         finally:
             self.spark.conf.set(CLEAN, before)
         self.drop(name)
