@@ -130,14 +130,14 @@ class Runs:
 def _chunks(*columns: pa.Array) -> Iterator[tuple[list, ...]]:
     """The columns (texts first) in runs of about CHUNK bytes, each with one text at least."""
     held, size = [], 0
-    for row in zip(*columns, strict=True):
-        row = [x.as_py() for x in row]
-        row[0] = row[0].encode()
-        held.append(row)
-        size += len(row[0])
-        if size >= CHUNK:
-            yield tuple(map(list, zip(*held, strict=True)))
-            held, size = [], 0
+    for i in range(0, len(columns[0]), 256):
+        texts, *others = (c.slice(i, 256) for c in columns)
+        for row in zip(texts.cast(pa.binary()).to_pylist(), *(c.to_pylist() for c in others), strict=True):
+            held.append(row)
+            size += len(row[0])
+            if size >= CHUNK:
+                yield tuple(map(list, zip(*held, strict=True)))
+                held, size = [], 0
     if held:
         yield tuple(map(list, zip(*held, strict=True)))
 
