@@ -45,6 +45,8 @@ SKETCH = 16
 BIG = 2048
 #: Pairs whose bits are compared at once, and of groups that are ranked at once.
 PAIRS, HELD = 1 << 18, 1 << 21
+#: Bytes of the row of a key. Rows are packed by bucket, of up to PACKED rows at once; a bucket has about HELD_ROWS rows, which one task holds.
+ROW, PACKED, HELD_ROWS = 32, 1 << 19, 1 << 18
 #: Bits of the filters of keys, sets and documents: 4 MB each.
 FILTER_BITS = 1 << 25
 TOP = 4095
@@ -185,10 +187,24 @@ def _counted_keys(hot, level: int):
     return run
 
 
-def _spread(hot, wanted):
-    """(k, b0, b1, ord): a row for each key of a set, only for keys that wanted lets through; k is 40 bits of the key, 12 of the size, 12 of the position."""
+def _spread(hot, wanted, buckets: int):
+    """(bucket, rows): the keys of sets, only those that wanted lets through, packed by bucket of the key, as rows of four numbers:
+
+    40 bits of the key, 12 of the size and 12 of the position; two words of parity bits; the set's number.
+    """
+
+    def packed(held: list[np.ndarray]) -> pa.RecordBatch:
+        rows = np.concatenate(held)
+        bucket = (rows[:, 0] >> 24 & (1 << 40) - 1) % buckets
+        order = np.argsort(bucket)
+        bucket = bucket[order]
+        head = np.flatnonzero(np.concatenate(([True], bucket[1:] != bucket[:-1])))
+        offsets = np.append(head, len(rows)).astype(np.int32) * ROW
+        blobs = pa.Array.from_buffers(pa.binary(), len(head), [None, pa.py_buffer(offsets), pa.py_buffer(rows[order])])
+        return pa.RecordBatch.from_arrays([pa.array(bucket[head].astype(np.int32)), blobs], names=["bucket", "rows"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, count = [], 0
         for batch in batches:
             for i in range(0, batch.num_rows, 1000):
                 part = batch.slice(i, 1000)
@@ -199,8 +215,13 @@ def _spread(hot, wanted):
                     on = may_hold(wanted.value, key.view(np.int64))
                     row, at, key = row[on], at[on], key[on]
                 k = key << _U(24) | (np.minimum(n, TOP)[row] << 12 | np.minimum(at, TOP)).astype(np.uint64)
-                at_row = pa.array(row)
-                yield pa.RecordBatch.from_arrays([pa.array(k.view(np.int64)), *[part.column(c).take(at_row) for c in ("b0", "b1", "ord")]], names=["k", "b0", "b1", "ord"])
+                held.append(np.stack((k.view(np.int64), *(part.column(c).to_numpy()[row] for c in ("b0", "b1", "ord"))), axis=1))
+                count += len(k)
+                if count >= PACKED:
+                    yield packed(held)
+                    held, count = [], 0
+        if count:
+            yield packed(held)
 
     return run
 
@@ -308,7 +329,7 @@ def _big(rows: _Rows, probe, low: int, high: int) -> Iterator[tuple[np.ndarray,
 def _met(probes, low: int, high: int):
     """(b, a, off, key, more) for each set b of a key and its earlier sets a that pass the filters, of rank low to high; off: how far their bits are apart; more: there may be others.
 
-    The rows of a key come together; groups of up to BIG rows are held several at a time, a larger one (HOT bounds it, but for keys that are hot at full length) alone.
+    The rows of a bucket come together and are sorted here; groups of up to BIG rows are held several at a time, a larger one (HOT bounds it, but for keys that are hot at full length) alone.
     """
     names = ["b", "a", "off", "key", "more"]
 
@@ -328,22 +349,24 @@ def _met(probes, low: int, high: int):
             one = _Rows(*[c[s : s + n] for c in columns])
             yield from out(one, _big(one, None if probe is None else probe[s : s + n], low, high))
 
+    def sorted_rows(held: list[np.ndarray]) -> list[np.ndarray]:
+        rows = np.concatenate(held).reshape(-1, ROW // 8)
+        order = np.argsort(rows[:, 0])
+        return [rows[order, c] for c in range(ROW // 8)]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[list[np.ndarray]] = []
-        rows = 0
+        held, count, last = [], 0, None
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            held.append([batch.column(c).to_numpy() for c in ("k", "b0", "b1", "ord")])
-            rows += batch.num_rows
-            if rows < 50_000 or held[0][0][0] >> 24 == held[-1][0][-1] >> 24:
-                continue
-            cols = [np.concatenate(c) for c in zip(*held, strict=True)]
-            cut = int(np.searchsorted(cols[0], cols[0][-1] >> 24 << 24))
-            yield from found(*[c[:cut] for c in cols])
-            held, rows = [[c[cut:].copy() for c in cols]], len(cols[0]) - cut
-        if rows:
-            yield from found(*[np.concatenate(c) for c in zip(*held, strict=True)])
+            bucket, column = batch.column("bucket").to_numpy(), batch.column("rows")
+            offsets, values = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1] // 8, np.frombuffer(column.buffers()[2], np.int64)
+            for i in range(len(bucket)):
+                if count >= 50_000 and bucket[i] != last:
+                    yield from found(*sorted_rows(held))
+                    held, count = [], 0
+                held.append(values[offsets[i] : offsets[i + 1]])
+                count, last = count + len(held[-1]) // (ROW // 8), bucket[i]
+        if count:
+            yield from found(*sorted_rows(held))
 
     return run
 
@@ -467,10 +490,12 @@ def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tup
     gone = wanted = probes = left = None
     # stated, as work for each byte is large: merging small partitions would leave few tasks
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    keys = long.agg(F.sum(F.expr("n - (4 * CAST(n AS LONG) + 4) div 5 + 1"))).first()[0] or 0
+    buckets = max(8 * tasks, keys // HELD_ROWS)
     low, high = 0, FIRST
     while True:
-        rows = long.mapInArrow(_spread(hot_keys, wanted), "k long, b0 long, b1 long, ord long")
-        dealt = rows.repartition(tasks, F.shiftright("k", 24)).sortWithinPartitions("k")
+        rows = long.mapInArrow(_spread(hot_keys, wanted, buckets), "bucket int, rows binary")
+        dealt = rows.repartition(tasks, "bucket").sortWithinPartitions("bucket")
         met = tables.kept("met", dealt.mapInArrow(_met(probes, low, high), "b long, a long, off long, key long, more boolean"))
         if probes is None:  # the nearest of all keys; the others wait in left
             best = tables.kept("best", met.groupBy("b").agg(F.min_by("a", "off").alias("a"), (F.max("more") | (F.min("a") < F.max("a"))).alias("several")))
