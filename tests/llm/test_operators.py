@@ -45,6 +45,19 @@ def test_substrings(docs):
     assert substrings.repeats_removed(docs()).count() == 0
 
 
+def test_word_hashes():
+    """Equal words have equal hashes wherever they stand, others have others: short, long, with zero bytes, of any alignment."""
+    rng, of_word, of_hash = random.Random(22), {}, {}
+    for _ in range(1500):
+        texts = ["".join(rng.choice(("a", "a", "b", "\x00", "é", " ", "\t", "\n", "\x0b", "\x1c", "z" * rng.randrange(90))) for _ in range(rng.randrange(60))).encode() for _ in range(rng.randrange(5))]
+        hashes, bounds = substrings.chunk_words(texts)
+        words = [re.findall(rb"[^\x20\x09-\x0D]+", t) for t in texts]
+        assert np.diff(bounds).tolist() == [len(w) for w in words]
+        for w, h in zip([x for ws in words for x in ws], hashes.tolist(), strict=True):
+            assert of_word.setdefault(w, h) == h and of_hash.setdefault(h, w) == w
+    assert max(map(len, of_word)) > substrings.LONG > 8
+
+
 # ---- 3
 def brute_lines(texts):
     seen, out = [], {}
