@@ -4,7 +4,8 @@ import pytest
 
 from chainrelay.chains import build as chains
 from chainrelay.contour import build as contours
-from chainrelay.contour import columns
+from chainrelay.contour import columns, staircase
+from chainrelay.contour.lookup import contour_lookup
 from chainrelay.sources import edges as sources
 from tests.test_graphs import GRAPHS, frames
 
@@ -25,6 +26,20 @@ def test_columns_agree_with_search_and_squaring(spark, monkeypatch, name, held):
     assert rows(columns.contour_columns(e, chain)) == rows(contours.contour_squaring(e, chain))
 
 
+@pytest.mark.parametrize(("name", "held"), [("dense", 1 << 22), ("dense", 40), ("parts", 64)])
+def test_scan_lookup_and_segments_by_columns_are_those_by_joins(spark, monkeypatch, name, held):
+    monkeypatch.setattr(columns, "HELD", held)
+    v, e, _ = frames(spark, name)
+    chain = chains.chains_greedy(v, e)
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    cells = columns.contour_columns(e, chain)
+    assert rows(cells) == rows(staircase.contour_from_frontier(columns.first_reach_columns(e, chain), chain))
+    looked = contour_lookup(chain, cells).select("vid", "relay", "entry_oid", "entry_vid")
+    assert rows(looked) and rows(columns.lookup_columns(e, chain)) == rows(looked)
+    segments = staircase.contour_segments(cells, chain)
+    assert columns.segments_columns(e, chain).dtypes == segments.dtypes and rows(columns.segments_columns(e, chain)) == rows(segments)
+
+
 def test_columns_refuse_a_cycle(spark):
     e = spark.createDataFrame([(1, 2), (2, 1)], "src long, dst long")
     with pytest.raises(Exception, match="cycle"):
