@@ -45,8 +45,14 @@ SKETCH = 16
 BIG = 2048
 #: Pairs whose bits are compared at once, and of groups that are ranked at once.
 PAIRS, HELD = 1 << 18, 1 << 21
+#: Groups with so many pairs to a row are compared as tables of TILE rows, the others pair by pair.
+WIDE, TILE = 32, 64
 #: Bytes of the row of a key. Rows are packed by bucket, of up to PACKED rows at once; a bucket has about HELD_ROWS rows, which one task holds.
 ROW, PACKED, HELD_ROWS = 32, 1 << 19, 1 << 18
+#: Numbers of a packed set: id, id2, first place (d, line), tokens, two words of parity bits, and twice the length of its list plus whether it has several places.
+SET = 8
+#: Sets that a task holds before it packs them, the ranges of first places for each task, and about how many places are looked at for the bounds of each.
+SETS_HELD, RANGES, LOOKED = 1 << 17, 2, 16
 #: Bits of the filters of keys, sets and documents: 4 MB each.
 FILTER_BITS = 1 << 25
 TOP = 4095
@@ -98,7 +104,7 @@ class Sets:
     def sketches(self, which: np.ndarray) -> pa.ListArray:
         """64 * SKETCH parity bits of some of the sets."""
         size = self.n[which]
-        each = np.repeat(self.starts[which], size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
+        each = _each(self.starts[which], size)
         place = np.repeat(np.arange(len(which)), size) * (64 * SKETCH) + (self.h[each] >> _U(7) & _U(64 * SKETCH - 1)).astype(np.int64)
         odd = np.bincount(place, minlength=len(which) * 64 * SKETCH).astype(np.uint8) & 1
         return pa.ListArray.from_arrays(pa.array(np.arange(len(which) + 1, dtype=np.int32) * SKETCH), pa.array(np.packbits(odd).view(np.int64)))
@@ -113,6 +119,11 @@ class Sets:
         return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(keep))).astype(np.int32)), pa.array((self.h[taken] >> _U(32)).astype(np.uint32).view(np.int32)))
 
 
+def _each(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The places of all members of lists, list by list."""
+    return np.repeat(starts - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())
+
+
 def _prefix(n: np.ndarray) -> np.ndarray:
     """Of the tokens by rarity so many must hold one of any near set's: 4/5 of the tokens are shared at least."""
     return n - (4 * n + 4) // 5 + 1
@@ -241,6 +252,12 @@ class _Rows:
         self.k, self.b0, self.b1, self.number = k, b0.view(np.uint64), b1.view(np.uint64), number  # bits of signed numbers would be counted without the sign
         self.n, self.at = (k >> 12) & TOP, k & TOP
         self.open = self.n == TOP if self.n.max() == TOP else None
+        self.most = np.where(self.n == TOP, 255, np.minimum((self.n + 5 * self.n // 4) // 9, 255)).astype(np.uint8)  # bits apart, whatever the partner's size
+
+    def alike(self, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Of all pairs of some rows with others those that may be near by the first parity bits: as a table, so that a pair costs a few bytes' work."""
+        at, to = np.nonzero(np.bitwise_count(self.b0[i][:, None] ^ self.b0[j]) <= self.most[i][:, None])
+        return i[at], j[to]
 
     def near(self, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """The pairs that may be near by their sizes, positions and parity bits, and how far their bits are apart for their size.
@@ -270,21 +287,38 @@ def _small(rows: _Rows, alone: np.ndarray, probe, low: int, high: int) -> Iterat
     count[alone] = 0
     group = np.flatnonzero(np.concatenate(([True], (kn >> 12)[1:] != (kn >> 12)[:-1], [True])))
     done = np.concatenate(([0], np.cumsum(count)))
+    wide = np.diff(done[group]) >= WIDE * np.diff(group)
+    thin = np.where(np.repeat(wide, np.diff(group)), 0, count)  # pairs that are listed one by one
+    listed = np.concatenate(([0], np.cumsum(thin)))
     at = 0
     while at < len(group) - 1:  # whole groups of together at most HELD pairs, or one
         to = max(at + 1, int(np.searchsorted(done[group], done[group[at]] + HELD, side="right")) - 1)
         s, e = int(group[at]), int(group[to])
-        at, found = to, []
-        while done[e] > done[s]:  # some rows' pairs
-            f = min(e, max(s + 1, int(np.searchsorted(done, done[s] + PAIRS, side="right")) - 1))
-            c = count[s:f]
-            i = np.repeat(np.arange(s, f), c)
-            i, j, off = rows.near(i, i + 1 + np.arange(len(i)) - np.repeat(done[s:f] - done[s], c))
+        tables, at, found = (at + np.flatnonzero(wide[at:to])).tolist(), to, []
+
+        def add(i: np.ndarray, j: np.ndarray, found: list = found) -> None:
+            i, j, off = rows.near(i, j)
             swap = rows.number[i] > rows.number[j]
             later, earlier = np.where(swap, i, j), np.where(swap, j, i)
             on = slice(None) if probe is None else probe[later]
             found.append((later[on], off[on], rows.number[earlier[on]]))
+
+        while listed[e] > listed[s]:  # some rows' pairs
+            f = min(e, max(s + 1, int(np.searchsorted(listed, listed[s] + PAIRS, side="right")) - 1))
+            c = thin[s:f]
+            i = np.repeat(np.arange(s, f), c)
+            add(i, i + 1 + np.arange(len(i)) - np.repeat(listed[s:f] - listed[s], c))
             s = f
+        some = []
+        for g in tables:
+            for s in range(int(group[g]), int(group[g + 1]), TILE):
+                f = min(int(group[g + 1]), s + TILE)
+                i, j = rows.alike(np.arange(s, f), np.arange(s + 1, f + count[f - 1]))
+                some.append((i, j))
+        if some:
+            i, j = map(np.concatenate, zip(*some, strict=True))
+            on = (i < j) & (j <= i + count[i])
+            add(i[on], j[on])
         if sum(len(x[0]) for x in found):
             later, off, earlier = map(np.concatenate, zip(*found, strict=True))
             order = np.lexsort((earlier, off, later))
@@ -299,7 +333,6 @@ def _small(rows: _Rows, alone: np.ndarray, probe, low: int, high: int) -> Iterat
 def _big(rows: _Rows, probe, low: int, high: int) -> Iterator[tuple[np.ndarray, ...]]:
     """As _small, for one large group, by place: earlier sets in blocks; a set that has its partners isn't compared any more."""
     order = np.argsort(rows.number, kind="stable")
-    number = rows.number[order]
     todo = np.arange(len(order)) if probe is None else np.flatnonzero(probe[order])
     seen = np.zeros(len(order), np.int64)
     begin, width = 0, 64
@@ -310,9 +343,9 @@ def _big(rows: _Rows, probe, low: int, high: int) -> Iterator[tuple[np.ndarray,
         step = max(1, PAIRS // len(block))
         for s in range(0, len(todo), step):
             some = todo[s : s + step]
-            i, j = np.repeat(some, len(block)), np.tile(block, len(some))
-            on = number[j] < number[i]
-            at, to, off = rows.near(order[i[on]], order[j[on]])
+            i, j = rows.alike(order[some], order[block])
+            on = rows.number[j] < rows.number[i]
+            at, to, off = rows.near(i[on], j[on])
             if not len(at):
                 continue
             who, first, n = np.unique(at, return_index=True, return_counts=True)  # a row's pairs stand together, by place
@@ -371,16 +404,121 @@ def _met(probes, low: int, high: int):
     return run
 
 
-def _described(rarity):
+class _Packed:
+    """Sets as rows of SET numbers with their lists of rarest tokens."""
+
+    def __init__(self, rows: np.ndarray, tokens: np.ndarray):
+        self.rows, self.tokens, self.sizes = rows, tokens, rows[:, 7] >> 1
+
+    @staticmethod
+    def joined(parts: list[tuple[np.ndarray, np.ndarray]]) -> _Packed:
+        rows, tokens = zip(*parts, strict=True)
+        return _Packed(np.concatenate(rows), np.concatenate(tokens))
+
+    def taken(self, order: np.ndarray) -> _Packed:
+        return _Packed(self.rows[order], self.tokens[_each((np.cumsum(self.sizes) - self.sizes)[order], self.sizes[order])])
+
+    def once(self) -> _Packed:
+        """Each set at its first place."""
+        order = np.lexsort((self.rows[:, 3], self.rows[:, 2], self.rows[:, 1], self.rows[:, 0]))
+        ids = self.rows[order, :2]
+        head = np.flatnonzero(np.concatenate(([True], (ids[1:] != ids[:-1]).any(axis=1))))
+        many = np.diff(np.append(head, len(ids))) > 1
+        many |= np.bitwise_or.reduceat(self.rows[order, 7] & 1, head) > 0
+        out = self.taken(order[head])
+        out.rows[:, 7] = out.sizes << 1 | many
+        return out
+
+    def dealt(self, bucket: np.ndarray) -> pa.RecordBatch:
+        """A row of bytes for each bucket."""
+        order = np.argsort(bucket, kind="stable")
+        bucket, one = bucket[order], self.taken(order)
+        head = np.flatnonzero(np.concatenate(([True], bucket[1:] != bucket[:-1])))
+        ends = np.append(head, len(bucket))
+        offsets = [ends * (8 * SET), np.concatenate(([0], np.cumsum(one.sizes)))[ends] * 4]
+        blobs = [pa.Array.from_buffers(pa.binary(), len(head), [None, pa.py_buffer(o.astype(np.int32)), pa.py_buffer(np.ascontiguousarray(x))]) for o, x in zip(offsets, (one.rows, one.tokens), strict=True)]
+        return pa.RecordBatch.from_arrays([pa.array(bucket[head].astype(np.int32)), *blobs], names=["bucket", "rows", "tokens"])
+
+
+PACKED_SETS = "bucket int, rows binary, tokens binary"
+
+
+def _by_bucket(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, _Packed]]:
+    """The sets of each bucket, of rows that are sorted by it."""
+    held, last = [], None
+    for batch in batches:
+        for bucket, rows, tokens in zip(*(batch.column(c) for c in ("bucket", "rows", "tokens")), strict=True):
+            if held and bucket.as_py() != last:
+                yield last, _Packed.joined(held)
+                held = []
+            last = bucket.as_py()
+            held.append((np.frombuffer(rows.as_buffer(), np.int64).reshape(-1, SET), np.frombuffer(tokens.as_buffer(), np.int32)))
+    if held:
+        yield last, _Packed.joined(held)
+
+
+def _described(rarity, buckets: int):
+    """The sets of the lines of some texts, packed by bucket of the id."""
+
+    def packed(held: list) -> pa.RecordBatch:
+        sets = _Packed.joined(held).once()
+        return sets.dealt((sets.rows[:, 0].view(np.uint64) % _U(buckets)).astype(np.int64))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, count = [], 0
         for sets, d in _texts(batches):
+            if not len(sets.n):
+                continue
             a, b = sets.ids()
-            cols = [d[sets.text], sets.number.astype(np.int32), a.view(np.int64), b.view(np.int64), sets.n.astype(np.int32), *(w.view(np.int64) for w in sets.parity())]
-            yield pa.RecordBatch.from_arrays([*map(pa.array, cols), sets.prefixes(rarity.value)], names=["d", "line", "id", "id2", "n", "b0", "b1", "prefix"])
+            prefix = sets.prefixes(rarity.value)
+            size = np.diff(prefix.offsets.to_numpy()).astype(np.int64)
+            rows = [a.view(np.int64), b.view(np.int64), d[sets.text], sets.number, sets.n, *(w.view(np.int64) for w in sets.parity()), size << 1]
+            held.append((np.stack(rows, axis=1).astype(np.int64, copy=False), prefix.values.to_numpy()))
+            count += len(size)
+            if count >= SETS_HELD:
+                yield packed(held)
+                held, count = [], 0
+        if held:
+            yield packed(held)
 
     return run
 
 
+def _ranged(bounds: np.ndarray):
+    """Each set of a bucket once, packed by the range of its first place: the number of bounds (d, line), sorted, up to it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, sets in _by_bucket(batches):
+            sets = sets.once()
+            d, line = (np.concatenate((bounds[:, i], sets.rows[:, 2 + i])) for i in (0, 1))
+            order = np.lexsort((np.arange(len(d)) >= len(bounds), line, d))
+            upto = np.empty(len(d), np.int64)
+            upto[order] = np.cumsum(order < len(bounds))
+            yield sets.dealt(upto[len(bounds) :])
+
+    return run
+
+
+def _numbered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The sets as columns, with numbers that grow with the first places: the range in the high bits, the row in the low ones."""
+    for bucket, sets in _by_bucket(batches):
+        sets = sets.taken(np.lexsort((sets.rows[:, 0], sets.rows[:, 3], sets.rows[:, 2])))
+        ids, ids2, d, line, n, b0, b1, _ = (np.ascontiguousarray(c) for c in sets.rows.T)
+        first = pa.StructArray.from_arrays([pa.array(d), pa.array(line.astype(np.int32))], names=["d", "line"])
+        prefix = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sets.sizes))).astype(np.int32)), pa.array(sets.tokens))
+        columns = {"id": ids, "id2": ids2, "first": first, "many": (sets.rows[:, 7] & 1) > 0, "n": n.astype(np.int32), "b0": b0, "b1": b1, "prefix": prefix, "ord": (bucket << 33) + np.arange(len(n))}
+        whole = pa.RecordBatch.from_pydict({c: x if isinstance(x, pa.Array) else pa.array(x) for c, x in columns.items()})
+        for i in range(0, len(n), 10_000):
+            yield whole.slice(i, 10_000)
+
+
+def _bounds(places: DataFrame, ranges: int) -> np.ndarray:
+    """Bounds (d, line) of ranges with about as many places each, from some of the places. Where they lie has no part in the result."""
+    step = max(1, places.count() // (LOOKED * ranges))
+    some = sorted({(r.d, r.line) for r in places.where(F.pmod(F.xxhash64("id", "d", "line"), F.lit(step)) == 0).select("d", "line").collect()})
+    return np.array([some[i * len(some) // ranges] for i in range(1, ranges)] if some else [], np.int64).reshape(-1, 2)
+
+
 def _among(sets: DataFrame, numbers: DataFrame, *columns: str) -> DataFrame:
     """ord and the columns of sets that may be among the numbers (b), and of those of several places if `many` is asked for: joins with few sets needn't move all."""
     filled = sets.sparkSession.sparkContext.broadcast(residue_filter(numbers.select(F.expr(SLOT).alias("slot")), FILTER_BITS))
@@ -415,7 +553,7 @@ def _tokens(held, first_docs, sketched: bool):
             at = np.flatnonzero(may_hold(held.value, a.view(np.int64)))
             at = at[np.unique(a[at], return_index=True)[1]]
             size = sets.n[at]
-            each = np.repeat(sets.starts[at], size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
+            each = _each(sets.starts[at], size)
             lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32)), pa.array(sets.h[each].view(np.int64)))
             columns = {"id": pa.array(a[at].view(np.int64)), "tokens": lists} | ({"sketch": sets.sketches(at)} if sketched else {})
             yield pa.RecordBatch.from_pydict(columns)
@@ -480,23 +618,22 @@ def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tup
     rank = np.empty(COUNTERS, np.uint16)
     rank[np.argsort(rarity, kind="stable")] = np.arange(COUNTERS)
     held = spark.sparkContext.broadcast(rank)
-    lines = texts.mapInArrow(_described(held), "d long, line int, id long, id2 long, n int, b0 long, b1 long, prefix array<int>")
-    one = tables.kept("one", lines.groupBy("id", "id2").agg(F.min(F.struct("d", "line")).alias("first"), (F.count("*") > 1).alias("many"), *[F.first(c).alias(c) for c in ("n", "b0", "b1", "prefix")]))
-    # numbers grow with the first places; they are fixed by being written
-    sets = tables.kept("sets", one.sort("first.d", "first.line").withColumn("ord", F.monotonically_increasing_id()))
-    tables.drop("one")
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    # stated, as work for each byte is large: merging small partitions would leave few tasks
+    dealt = lambda rows: rows.repartition(tasks, "bucket").sortWithinPartitions("bucket")
+    described = dealt(texts.mapInArrow(_described(held, 4 * tasks), PACKED_SETS))
+    ranged = dealt(described.mapInArrow(_ranged(_bounds(places, RANGES * tasks)), PACKED_SETS))
+    # numbers are fixed by being written
+    sets = tables.kept("sets", ranged.mapInArrow(_numbered, "id long, id2 long, first struct<d: long, line: int>, many boolean, n int, b0 long, b1 long, prefix array<int>, ord long"))
     long = sets.where("n > 3").select("ord", "n", "b0", "b1", "prefix")  # with 3 tokens or fewer only an equal set is near
     hot_keys = spark.sparkContext.broadcast(_hot_keys(long, hot, sampled))
     gone = wanted = probes = left = None
-    # stated, as work for each byte is large: merging small partitions would leave few tasks
-    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
     keys = long.agg(F.sum(F.expr("n - (4 * CAST(n AS LONG) + 4) div 5 + 1"))).first()[0] or 0
     buckets = max(8 * tasks, keys // HELD_ROWS)
     low, high = 0, FIRST
     while True:
         rows = long.mapInArrow(_spread(hot_keys, wanted, buckets), "bucket int, rows binary")
-        dealt = rows.repartition(tasks, "bucket").sortWithinPartitions("bucket")
-        met = tables.kept("met", dealt.mapInArrow(_met(probes, low, high), "b long, a long, off long, key long, more boolean"))
+        met = tables.kept("met", dealt(rows).mapInArrow(_met(probes, low, high), "b long, a long, off long, key long, more boolean"))
         if probes is None:  # the nearest of all keys; the others wait in left
             best = tables.kept("best", met.groupBy("b").agg(F.min_by("a", "off").alias("a"), (F.max("more") | (F.min("a") < F.max("a"))).alias("several")))
             pairs = best.select("b", "a")
@@ -556,6 +693,6 @@ def op3_lines(spark, sf_dir: str) -> DataFrame:
 
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     gone = removed_lines(docs)
-    n_lines = F.coalesce(F.size(F.filter(F.split("text", "\n", -1), lambda x: F.ltrim(x, F.lit(" \t\n\x0b\x0c\r")) != "")).cast("long"), F.lit(0).cast("long"))
+    n_lines = F.coalesce(F.regexp_count("text", F.lit("[^ \\t\\n\\x0b\\x0c\\r][^\\n]*")).cast("long"), F.lit(0).cast("long"))
     both = docs.select("doc_id", n_lines.alias("n_lines"), *_row_key(F.col("doc_id"), F.col("text"))).join(gone, ["d", "t"], "left")
     return both.select("doc_id", "n_lines", F.coalesce(F.size("lines").cast("long"), F.lit(0).cast("long")).alias("n_removed"), F.coalesce(F.array_join("lines", ","), F.lit("")).alias("removed"))
