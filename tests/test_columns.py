@@ -2,6 +2,7 @@
 
 import pytest
 
+from chainrelay.baselines import hub
 from chainrelay.chains import build as chains
 from chainrelay.contour import build as contours
 from chainrelay.contour import columns, staircase
@@ -40,6 +41,15 @@ def test_scan_lookup_and_segments_by_columns_are_those_by_joins(spark, monkeypat
     assert columns.segments_columns(e, chain).dtypes == segments.dtypes and rows(columns.segments_columns(e, chain)) == rows(segments)
 
 
+@pytest.mark.parametrize(("name", "held"), [("dense", 1 << 23), ("dense", 40), ("parts", 64)])
+def test_hubs_by_columns_are_those_of_pruned_searches(spark, monkeypatch, name, held):
+    monkeypatch.setattr(columns, "HUBS_HELD", held)
+    v, e, _ = frames(spark, name)
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    got, expected = columns.hub_columns(e, v), hub.hub_pruned(e, v)
+    assert rows(got[0]) and [rows(x) for x in got] == [rows(x) for x in expected]
+
+
 def test_columns_refuse_a_cycle(spark):
     e = spark.createDataFrame([(1, 2), (2, 1)], "src long, dst long")
     with pytest.raises(Exception, match="cycle"):
