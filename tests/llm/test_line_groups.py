@@ -1,6 +1,7 @@
 """Line dedup: comparing the sets of a large group as tables, and packing of sets."""
 
 import numpy as np
+import pyarrow as pa
 
 from chainrelay.llm import lines
 
@@ -46,3 +47,35 @@ def test_sets_are_packed_and_read_again():
     assert [b for b, _ in again] == [0, 1, 2]
     lists = lambda x: {tuple(r[:7]): x.tokens[e - n : e].tolist() for r, n, e in zip(x.rows.tolist(), x.sizes, np.cumsum(x.sizes), strict=True)}
     assert lists(once) == lists(_p := lines._Packed(rows, tokens)) == {k: v for _, x in again for k, v in lists(x).items()} and _p.sizes.sum() == len(tokens)
+
+
+def test_one_pass_takes_texts_apart_for_sets_places_documents_and_counters():
+    texts = ["b a a\n\nc d e f g", "", "a b\nc"]
+    batch = pa.RecordBatch.from_pydict({"text": texts, "d": [5, 6, 7], "t": [50, 60, 70], "known": [True, False, True]})
+    out = [r for x in lines._described(3)(iter([batch])) for r in x.to_pylist()]
+    of = lambda c, n: np.concatenate([np.frombuffer(r[c], np.int64).reshape(-1, n) for r in out if r[c] is not None])
+    assert of("docs", lines.DOC).tolist() == [[5, 50, 1, 2], [6, 60, 0, 0], [7, 70, 1, 2]]
+    places = of("places", lines.PLACE)
+    assert places[:, :3].tolist() == [[5, 50, 0], [5, 50, 2], [7, 70, 0], [7, 70, 1]]
+    assert len(set(places[:, 3].tolist())) == 3 and places[0, 3] == places[2, 3]
+    sets = np.concatenate([np.frombuffer(r["rows"], np.int64).reshape(-1, lines.SET) for r in out if r["rows"] is not None])
+    assert sorted(map(tuple, sets[:, [2, 3, 4, 7]].tolist())) == [(5, 0, 2, 5), (5, 2, 5, 10), (7, 1, 1, 2)]
+    assert sum(int(np.frombuffer(r["counts"], np.int64).sum()) for r in out if r["counts"] is not None) == 2 + 5 + 2 + 1
+    counted = next(lines._counted(iter([pa.RecordBatch.from_pylist([{"bucket": r["bucket"], "counts": r["counts"]} for r in out if r["counts"] is not None] * 2)])))
+    assert sum(int(np.frombuffer(x, np.int64).sum()) for x in counted.column("counts").to_pylist()) == 20
+
+
+def test_rarest_tokens_come_first_and_cover_the_prefix():
+    rng = np.random.default_rng(8)
+    n = rng.integers(1, 60, 70_000 // 20)
+    rows = np.zeros((len(n), lines.SET), np.int64)
+    rows[:, 4], rows[:, 7] = n, n << 1 | rng.integers(0, 2, len(n))
+    tokens = rng.integers(-(1 << 31), 1 << 31, n.sum()).astype(np.int32)
+    rank = rng.permutation(lines.COUNTERS).astype(np.uint16)
+    got, at, to = lines._Packed(rows, tokens).rarest(rank), 0, 0
+    for k, size, many in zip(n.tolist(), got.sizes.tolist(), (rows[:, 7] & 1).tolist(), strict=True):
+        own = sorted(tokens[at : at + k].view(np.uint32).tolist(), key=lambda x: (rank[x % lines.COUNTERS], x))
+        keep = min(k, k - (4 * k + 4) // 5 + lines.LEVELS)
+        assert size == keep and got.tokens[to : to + size].view(np.uint32).tolist() == own[:keep]
+        at, to = at + k, to + size
+    assert np.array_equal(got.rows[:, 7] & 1, rows[:, 7] & 1) and to == len(got.tokens)
