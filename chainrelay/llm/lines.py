@@ -7,6 +7,8 @@ Lines with equal token sets are one set with its first place, and a number that
 sketch of 2^16 counters over all lines, broadcast) and only the prefix that any match must share is emitted, as 32 bytes of key, size, position,
 parity bits and number. A key is a token; where a token has more than HOT sets, it is lengthened by each later token of the prefix, as near sets
 share that one too, up to LEVELS tokens, and what is still hot is dealt over a grid of cells. Which keys are lengthened has no part in the result.
+Large groups of near copies share very many keys that are hot at full length: before the first round each of their sets is tried against one partner
+of one such key, and those that go by it look for no other; all sets stay partners of the others.
 
 A set goes as soon as one earlier near set is known, so a round hands on no more than the next few earlier sets of each key that pass the length, positional
 and parity filters, those whose parity bits are nearest first: the first round tries the nearest of the FIRST that each key hands on, the second the others
@@ -47,6 +49,9 @@ BIG = 2048
 PAIRS, HELD = 1 << 18, 1 << 21
 #: Groups with so many pairs to a row are compared as tables of TILE rows, the others pair by pair.
 WIDE, TILE = 32, 64
+#: Groups of TILE rows or more in which less than one set in FEW looks for partners are compared from these sets alone, and with how many
+#: earlier sets those of a group of near copies are compared before the first round.
+FEW, EARLIER = 4, 4096
 #: Bytes of the row of a key. Rows are packed by bucket, of up to PACKED rows at once; a bucket has about HELD_ROWS rows, which one task holds.
 ROW, PACKED, HELD_ROWS = 32, 1 << 19, 1 << 18
 #: Numbers of a packed set: id, id2, first place (d, line), tokens, two words of parity bits, and twice the length of its list plus whether it has several places.
@@ -174,7 +179,17 @@ def _counted_keys(hot, level: int, sampled: int):
     return run
 
 
-def _spread(hot, wanted, buckets: int):
+def _least_full(n: np.ndarray, sizes: np.ndarray, tokens: np.ndarray, number: np.ndarray, hot: list) -> tuple[np.ndarray, ...]:
+    """(row, at, key) of one key of each set that has keys which are hot at full length: the least of these, which near copies mostly share."""
+    row, at, key = _keys(n, sizes, tokens, number, hot, LEVELS)
+    on = may_hold(hot[LEVELS - 1], key.view(np.int64))
+    row, at, key = row[on], at[on], key[on]
+    order = np.lexsort((key, row))
+    one = order[np.unique(row[order], return_index=True)[1]]
+    return row[one], at[one], key[one]
+
+
+def _spread(hot, wanted, buckets: int, keys=_keys):
     """(bucket, rows): the keys of sets, only those that wanted lets through, packed by bucket of the key, as rows of four numbers:
 
     40 bits of the key, 12 of the size and 12 of the position; two words of parity bits; the set's number.
@@ -197,7 +212,7 @@ def _spread(hot, wanted, buckets: int):
             for i in range(0, len(long), 1000):
                 part, number = sets.taken(long[i : i + 1000]), numbers[long[i : i + 1000]]
                 n, b0, b1 = part.rows[:, 4], part.rows[:, 5], part.rows[:, 6]
-                row, at, key = _keys(n, part.sizes, part.tokens, number, hot.value)
+                row, at, key = keys(n, part.sizes, part.tokens, number, hot.value)
                 key >>= _U(24)
                 if wanted is not None:
                     on = may_hold(wanted.value, key.view(np.int64))
@@ -307,13 +322,13 @@ def _small(rows: _Rows, alone: np.ndarray, probe, low: int, high: int) -> Iterat
             yield later[on], earlier[on], off[on], (np.repeat(sizes, sizes) > high)[on]
 
 
-def _big(rows: _Rows, probe, low: int, high: int) -> Iterator[tuple[np.ndarray, ...]]:
-    """As _small, for one large group, by place: earlier sets in blocks; a set that has its partners isn't compared any more."""
+def _big(rows: _Rows, probe, low: int, high: int, most: int | None = None) -> Iterator[tuple[np.ndarray, ...]]:
+    """As _small, for one large group, by place: earlier sets in blocks, or the first `most` of them; a set that has its partners isn't compared any more."""
     order = np.argsort(rows.number, kind="stable")
     todo = np.arange(len(order)) if probe is None else np.flatnonzero(probe[order])
     seen = np.zeros(len(order), np.int64)
     begin, width = 0, 64
-    while begin < len(order) and len(todo):
+    while begin < min(len(order), most or len(order)) and len(todo):
         block = np.arange(begin, min(len(order), begin + width))
         begin, width = begin + width, min(2 * width, 4096)
         todo = todo[todo > block[0]]
@@ -336,9 +351,10 @@ def _big(rows: _Rows, probe, low: int, high: int) -> Iterator[tuple[np.ndarray,
         todo = todo[seen[order[todo]] < high]
 
 
-def _met(probes, low: int, high: int):
+def _met(probes, low: int, high: int, went=None, most: int | None = None):
     """(b, a, off, key, more) for each set b of a key and its earlier sets a that pass the filters, of rank low to high; off: how far their bits are apart; more: there may be others.
 
+    went: the sets that went before the first round (see _numbers), which look for no partner; most: with how many earlier sets those of a large group are compared.
     The rows of a bucket come together and are sorted here; groups of up to BIG rows are held several at a time, a larger one (HOT bounds it, but for keys that are hot at full length) alone.
     """
     names = ["b", "a", "off", "key", "more"]
@@ -349,15 +365,24 @@ def _met(probes, low: int, high: int):
         head = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
         size = np.diff(np.concatenate((head, [len(key)])))
         probe = None if probes is None else may_hold(probes.value, _slot(rows.number))
+        if went is not None:
+            bits, firsts = went.value
+            stay = ~may_hold(bits, firsts[rows.number >> 33] + (rows.number & ((1 << 33) - 1)))
+            probe = stay if probe is None else probe & stay
+        asked = size if probe is None else np.add.reduceat(probe, head, dtype=np.int64)
+        large = size > BIG
+        if went is not None:  # the same groups in all rounds, as ranks are by place in large ones and by bits in the others
+            large |= (size >= TILE) & (FEW * np.add.reduceat(stay, head, dtype=np.int64) < size)
 
         def out(rows: _Rows, pairs) -> Iterator[pa.RecordBatch]:
             for at, earlier, off, more in pairs:
                 yield pa.RecordBatch.from_arrays([pa.array(rows.number[at]), pa.array(earlier), pa.array(off), pa.array(rows.k[at] >> 24), pa.array(more)], names=names)
 
-        yield from out(rows, _small(rows, np.repeat(size, size) > BIG, probe, low, high))
-        for s, n in zip(head[size > BIG].tolist(), size[size > BIG].tolist(), strict=True):
+        yield from out(rows, _small(rows, np.repeat(large | (asked == 0), size), probe, low, high))
+        large &= asked > 0
+        for s, n in zip(head[large].tolist(), size[large].tolist(), strict=True):
             one = _Rows(*[c[s : s + n] for c in columns])
-            yield from out(one, _big(one, None if probe is None else probe[s : s + n], low, high))
+            yield from out(one, _big(one, None if probe is None else probe[s : s + n], low, high, most))
 
     def sorted_rows(held: list[np.ndarray]) -> list[np.ndarray]:
         rows = np.concatenate(held).reshape(-1, ROW // 8)
@@ -681,6 +706,18 @@ def _hot_keys(sets: DataFrame, hot: int, sampled: int) -> list:
     return out
 
 
+def _numbers(sets: DataFrame, numbers: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Which sets are among the numbers (b), exactly: a bit for each set, and the place of the first set of each range among these bits."""
+    counts = sets.groupBy(F.shiftright("base", 33).alias("range")).agg(F.sum(F.length("rows")).alias("n")).collect()
+    firsts = np.zeros(max((r.range for r in counts), default=0) + 2, np.int64)
+    for r in counts:
+        firsts[r.range + 1] = r.n // (8 * SET)
+    firsts = np.cumsum(firsts)
+    at = sets.sparkSession.createDataFrame([(i, x) for i, x in enumerate(firsts.tolist())], "range long, first long")
+    slots = numbers.join(F.broadcast(at), F.shiftright("b", 33) == F.col("range")).select((F.col("first") + F.expr("b & 8589934591")).alias("slot"))
+    return residue_filter(slots, 1 << max(16, int(firsts[-1]).bit_length())), firsts
+
+
 def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tuple[DataFrame, DataFrame]:
     """(sets, described): sets has id, id2, first place (d, line), whether an earlier set is near and whether it has several places, of those where either holds; described has the places of all lines with tokens and all documents, packed."""
     spark = docs.sparkSession
@@ -708,10 +745,15 @@ def removed_sets(docs: DataFrame, hot: int = HOT, sampled: int = SAMPLED) -> tup
     gone = wanted = probes = left = None
     keys = sets.agg(F.sum("keys")).first()[0] or 0
     buckets = max(8 * tasks, keys // HELD_ROWS)
-    low, high = 0, FIRST
+    low, high, went = 0, FIRST, None
+    if len(hot_keys.value) == LEVELS:  # large groups of near copies: most go by one key each, so that their many keys are followed by few
+        rows = packed.mapInArrow(_spread(hot_keys, None, buckets, _least_full), "bucket int, rows binary")
+        met = tables.kept("met", dealt(rows).mapInArrow(_met(None, 0, 1, most=EARLIER), "b long, a long, off long, key long, more boolean"))
+        gone = tables.kept("near", _near(texts, met.select("b", "a"), sets, tables, False))
+        went = spark.sparkContext.broadcast(_numbers(sets, gone))
     while True:
         rows = packed.mapInArrow(_spread(hot_keys, wanted, buckets), "bucket int, rows binary")
-        met = tables.kept("met", dealt(rows).mapInArrow(_met(probes, low, high), "b long, a long, off long, key long, more boolean"))
+        met = tables.kept("met", dealt(rows).mapInArrow(_met(probes, low, high, went), "b long, a long, off long, key long, more boolean"))
         if probes is None:  # the nearest of all keys; the others wait in left
             best = tables.kept("best", met.groupBy("b").agg(F.min_by("a", "off").alias("a"), (F.max("more") | (F.min("a") < F.max("a"))).alias("several")))
             pairs = best.select("b", "a")

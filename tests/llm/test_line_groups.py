@@ -79,3 +79,45 @@ def test_rarest_tokens_come_first_and_cover_the_prefix():
         assert size == keep and got.tokens[to : to + size].view(np.uint32).tolist() == own[:keep]
         at, to = at + k, to + size
     assert np.array_equal(got.rows[:, 7] & 1, rows[:, 7] & 1) and to == len(got.tokens)
+
+
+def test_sets_that_went_look_for_no_partner_and_stay_partners(monkeypatch):
+    tested, near = [], lines._Rows.near
+    monkeypatch.setattr(lines._Rows, "near", lambda self, i, j: (tested.append(len(i)), near(self, i, j))[1])
+    k, b0, b1, number = _group(700)
+    batch = pa.RecordBatch.from_pydict({"bucket": pa.array([0], pa.int32()), "rows": [np.stack((k, b0, b1, number), axis=1).tobytes()]})
+
+    def pairs(went):
+        tested[:] = []
+        return {(b, a) for x in lines._met(None, 0, 1 << 40, went)(iter([batch])) for b, a in zip(x.column("b").to_pylist(), x.column("a").to_pylist(), strict=True)}
+
+    every, most = pairs(None), sum(tested)
+    stay = {b for b in range(700) if b % 10 == 0}
+    bits = np.packbits([b not in stay for b in range(700)] + [False] * ((1 << 16) - 700))
+    held = type("Held", (), {"value": (bits, np.array([0, 700]))})
+    got = pairs(held)
+    assert got == {(b, a) for b, a in every if b in stay} and any(a not in stay for _, a in got)
+    assert 4 * sum(tested) < most
+
+
+def test_windows_of_ranks_lose_no_pair_where_fewer_sets_look_each_round():
+    k, b0, b1, number = _group(900)
+    k[:300] += 1 << 24  # a second key
+    order = np.argsort(k)
+    rows = np.stack([c[order] for c in (k, b0, b1, number)], axis=1)
+    batch = pa.RecordBatch.from_pydict({"bucket": pa.array([0], pa.int32()), "rows": [rows.tobytes()]})
+    went = np.array([b % 3 > 0 for b in range(900)])
+    held = lambda *x: type("Held", (), {"value": x if len(x) > 1 else x[0]})
+    bits = lambda on: np.packbits(np.append(on, np.zeros((1 << 16) - 900, bool)))
+    for gone in (None, held(bits(went), np.array([0, 900])), held(bits(np.arange(900) % 9 > 0), np.array([0, 900]))):
+        run = lambda probes, low, high: [r for x in lines._met(probes, low, high, gone)(iter([batch])) for r in x.to_pylist()]  # noqa: E731, B023
+        every = {(r["b"], r["a"], r["key"]) for r in run(None, 0, 1 << 40)}
+        got, probes, low, high = set(), None, 0, 1
+        while True:
+            now = run(probes, low, high)
+            got |= {(r["b"], r["a"], r["key"]) for r in now}
+            more = {r["b"] for r in now if r["more"]}
+            if not more:
+                break
+            probes, low, high = held(bits(np.array([b in more for b in range(900)]))), high, high + 8
+        assert every and got == every
